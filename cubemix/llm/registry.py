@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+from cubemix.llm.near_dup import op3_near_dup
+from cubemix.llm.packing import op2_packing
 from cubemix.llm.secrets import op1_secrets
 from cubemix.llm.substring_dedup import op7_substring_dedup
 
+_QUERIES = (op1_secrets, op2_packing, op3_near_dup, op7_substring_dedup)
+
 
 def queries():
-    return {"op1_secrets": op1_secrets, "op7_substring_dedup": op7_substring_dedup}
+    return {f.__name__: f for f in _QUERIES}
 
 
 def oracle_sql():
