@@ -167,8 +167,14 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
         name="nodes",
     )
     spread = nodes.select("node", "n", F.posexplode("keys").alias("band", "h"))
-    shared = spread.groupBy("band", "h").agg(F.min("node").alias("least"), F.max("node").alias("most")).where("least != most")
-    members = settle(spread.join(shared.select("band", "h", "least"), ["band", "h"]), name="members")
+    shared = settle(  # written, so that both sides of the join are shuffled and a hot bucket can be split
+        spread.groupBy("band", "h")
+        .agg(F.min("node").alias("least"), F.max("node").alias("most"))
+        .where("least != most")
+        .select("band", "h", "least"),
+        name="shared",
+    )
+    members = settle(spread.join(shared, ["band", "h"]), name="members")
     sized = nodes.groupBy("node").agg(F.max("n").alias("least_n"))
     stars = settle(
         members.where("node != least")
@@ -192,8 +198,14 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
         members.join(labels.withColumnRenamed("id", "node"), "node", "left")
         .select("band", "h", "node", "n", F.coalesce("root", "node").alias("root"))
     )
-    open_ = labelled.groupBy("band", "h").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 != r1")
-    rest = settle(labelled.join(open_.select("band", "h"), ["band", "h"]), name="rest")
+    open_ = settle(
+        labelled.groupBy("band", "h")
+        .agg(F.min("root").alias("r0"), F.max("root").alias("r1"))
+        .where("r0 != r1")
+        .select("band", "h"),
+        name="open",
+    )
+    rest = settle(labelled.join(open_, ["band", "h"]), name="rest")
     left = rest.select("band", "h", F.col("node").alias("a"), F.col("n").alias("na"), F.col("root").alias("ra"))
     right = rest.select("band", "h", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("root").alias("rb"))
     across = (
@@ -205,8 +217,11 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
     )
     more = settle(_verified(across, texts), name="links")
     final = connected(links.unionByName(more)) if more.limit(1).count() else labels
-    named = nodes.join(final.withColumnRenamed("id", "node"), "node", "left").select(
-        "digest", F.coalesce("root", "node").alias("component")
+    named = settle(
+        nodes.join(final.withColumnRenamed("id", "node"), "node", "left").select(
+            "digest", F.coalesce("root", "node").alias("component")
+        ),
+        name="named",
     )
     none = F.col("n_shingles") == 0
     return (

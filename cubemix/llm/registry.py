@@ -6,8 +6,9 @@ from cubemix.llm.near_dup import op3_near_dup
 from cubemix.llm.packing import op2_packing
 from cubemix.llm.secrets import op1_secrets
 from cubemix.llm.substring_dedup import op7_substring_dedup
+from cubemix.llm.toxicity import op10_toxicity
 
-_QUERIES = (op1_secrets, op2_packing, op3_near_dup, op7_substring_dedup)
+_QUERIES = (op1_secrets, op2_packing, op3_near_dup, op7_substring_dedup, op10_toxicity)
 
 
 def queries():
