@@ -2,13 +2,25 @@
 
 from __future__ import annotations
 
+from cubemix.llm.chat import op4_chat
+from cubemix.llm.media import op5_media
 from cubemix.llm.near_dup import op3_near_dup
 from cubemix.llm.packing import op2_packing
+from cubemix.llm.recurrent_lm import op8_recurrent_lm
 from cubemix.llm.secrets import op1_secrets
 from cubemix.llm.substring_dedup import op7_substring_dedup
 from cubemix.llm.toxicity import op10_toxicity
 
-_QUERIES = (op1_secrets, op2_packing, op3_near_dup, op7_substring_dedup, op10_toxicity)
+_QUERIES = (
+    op1_secrets,
+    op2_packing,
+    op3_near_dup,
+    op4_chat,
+    op5_media,
+    op7_substring_dedup,
+    op8_recurrent_lm,
+    op10_toxicity,
+)
 
 
 def queries():
