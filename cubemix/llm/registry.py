@@ -9,6 +9,7 @@ from cubemix.llm.packing import op2_packing
 from cubemix.llm.recurrent_lm import op8_recurrent_lm
 from cubemix.llm.secrets import op1_secrets
 from cubemix.llm.substring_dedup import op7_substring_dedup
+from cubemix.llm.topk import OP6_SQL, op6_exact_topk
 from cubemix.llm.toxicity import op10_toxicity
 
 _QUERIES = (
@@ -17,6 +18,7 @@ _QUERIES = (
     op3_near_dup,
     op4_chat,
     op5_media,
+    op6_exact_topk,
     op7_substring_dedup,
     op8_recurrent_lm,
     op10_toxicity,
@@ -28,4 +30,4 @@ def queries():
 
 
 def oracle_sql():
-    return {}
+    return {"op6_exact_topk": OP6_SQL}
