@@ -11,10 +11,11 @@ probability (1 - 0.85**5)**20 < 1e-5.
 
 Groups.  Documents with equal shingle sets are one node (its least doc_id), found by a partial
 aggregation on the set's digest, so copies never meet in one task.  Of each bucket every member is
-verified against the bucket's least member only; components follow.  Where a bucket then still holds
-more than one component, all its pairs across components are verified, so no candidate link that could
-join two components is missed, and pairs inside a component, which cannot change it, are never made.
-Verification computes both full sets from the texts.
+verified against the bucket's least member only; components follow.  The documents of buckets that then
+still hold more than one component are compared across components behind an exact prefix and position
+filter (``_across``), so no link that could join two components is missed, pairs inside a component, which
+cannot change it, are never made, and a large group costs what it links, not its square.  Verification
+computes both full sets from the texts.
 
 Defined cases: null and empty texts and texts without words have an empty set, link with nothing and are
 kept; rows with null doc_id take no part (component_id null, kept); repeated rows are copies of one
@@ -41,6 +42,8 @@ _U = np.uint64
 _GOLDEN = 0x9E3779B97F4A7C15
 _LOW = _U((1 << 56) - 1)
 _BAND = stream(ROWS, 71) | _U(1)
+SLOT_BITS = 20  # of the table of shingle counts that orders the prefixes
+SLOT_CHUNK = 1 << 14
 CHUNK = 150_000  # shingles whose permutations are held at once
 
 
@@ -145,7 +148,7 @@ def _verify(batches):
 def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     mine = texts.select(F.col("doc_id").alias("a"), F.col("packed").alias("pa"))
     other = texts.select(F.col("doc_id").alias("b"), F.col("packed").alias("pb"))
-    joined = pairs.select("a", "b").join(mine, "a").join(other, "b").select("a", "b", "pa", "pb")
+    joined = pairs.select("a", "b").join(mine.hint("merge"), "a").join(other.hint("merge"), "b").select("a", "b", "pa", "pb")
     return joined.mapInArrow(_verify, "a long, b long, linked boolean").where("linked").select("a", "b")
 
 
@@ -154,6 +157,101 @@ def _close_in_size(x: str, y: str):
     return F.least(x, y) * 100 >= F.greatest(x, y) * PERCENT
 
 
+def _ordered(shingles: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The shingles, rarest slot first, and their slots' counts: one order for all documents."""
+    seen = counts[(shingles >> _U(64 - SLOT_BITS)).astype(np.int64)]
+    order = np.lexsort((shingles, seen))
+    return shingles[order], seen[order]
+
+
+def _slot_counts(batches):
+    unpack = zstandard.ZstdDecompressor()
+    counts = np.zeros(1 << SLOT_BITS, dtype=np.int64)
+    for batch in batches:
+        for at in range(0, batch.num_rows, 256):
+            for s in shingle_sets([unpack.decompress(x.as_py()).decode("utf-8", "surrogatepass") for x in batch.column(0).slice(at, 256)]):
+                np.add.at(counts, (s >> _U(64 - SLOT_BITS)).astype(np.int64), 1)
+    yield _chunked({i: c for i, c in enumerate(np.minimum(counts, 0xFFFF).astype(np.uint16).reshape(-1, SLOT_CHUNK))})
+
+
+def _chunked(parts: dict[int, np.ndarray]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays(
+        [pa.array(list(parts), pa.int32()), pa.array([c.tobytes() for c in parts.values()], pa.binary())],
+        names=["chunk", "counts"],
+    )
+
+
+def _slot_sums(batches):
+    """One row per chunk of slots: the sums over the tasks, held one array per chunk."""
+    sums: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for chunk, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            add = np.frombuffer(raw, dtype=np.uint16).astype(np.int64)
+            sums[chunk] = sums[chunk] + add if chunk in sums else add
+    yield _chunked({k: np.minimum(v, 0xFFFF).astype(np.uint16) for k, v in sums.items()})
+
+
+def _across(rest: DataFrame) -> DataFrame:
+    """a > b: the pairs of ``rest`` (node, n, root, packed) of different roots that may be linked.
+
+    Exact prefix filter: with all sets in one order, rare shingles first, linked sets share one of the first
+    ``n - 0.85 n + 1`` shingles; where their first common shingle stands bounds what they can share at all.
+    The order comes from the counts of ``2**SLOT_BITS`` slots, an array of fixed size.  Documents that differ
+    from a large group in rare shingles of their own meet nobody here.  On each shingle only the rows
+    outside its most frequent root are joined with the others."""
+    spark = rest.sparkSession
+    tally = (
+        rest.select("packed").mapInArrow(_slot_counts, "chunk int, counts binary")
+        .repartition("chunk").mapInArrow(_slot_sums, "chunk int, counts binary")
+    )
+    counts = np.zeros((1 << SLOT_BITS) // SLOT_CHUNK * SLOT_CHUNK, dtype=np.uint16).reshape(-1, SLOT_CHUNK)
+    for r in tally.collect():  # 2**SLOT_BITS counts of two bytes
+        counts[r.chunk] = np.frombuffer(r.counts, dtype=np.uint16)
+    counts = counts.reshape(-1)
+    shared = spark.sparkContext.broadcast(counts)
+
+    def prefixes(batches):
+        unpack, counts = zstandard.ZstdDecompressor(), shared.value
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                sets = shingle_sets([unpack.decompress(x.as_py()).decode("utf-8", "surrogatepass") for x in part.column(2)])
+                out: list[list] = [[], [], [], [], []]
+                for node, root, s in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), sets):
+                    n = len(s)
+                    first, seen = _ordered(s, counts)
+                    last = n - -(-PERCENT * n // 100) + 1
+                    at_ = np.flatnonzero(seen[:last] > 1)
+                    for column, values in zip(out, (first[at_].astype(np.int64), at_, np.full(len(at_), node), np.full(len(at_), n), np.full(len(at_), root))):
+                        column.append(values)
+                if any(map(len, out[0])):
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(np.concatenate(c), pa.int64()) for c in out], names=["h", "at", "node", "n", "root"]
+                    )
+
+    rows = settle(
+        rest.select("node", "root", "packed").mapInArrow(prefixes, "h long, at long, node long, n long, root long"),
+        name="prefixes",
+    )
+    per_root = rows.groupBy("h", "root").agg(F.count(F.lit(1)).alias("n"))
+    mixed = settle(
+        per_root.groupBy("h")
+        .agg(F.max(F.struct("n", "root")).alias("top"), F.count(F.lit(1)).alias("roots"))
+        .where("roots > 1")
+        .select("h", F.col("top.root").alias("top")),
+        name="mixed",
+    )
+    held = settle(rows.join(mixed, "h"), name="held")
+    minor = held.where("root != top").select("h", F.col("at").alias("i"), F.col("node").alias("x"), F.col("n").alias("nx"), F.col("root").alias("rx"))
+    room = F.least(F.col("nx") - F.col("i"), F.col("n") - F.col("at"))
+    return (
+        held.join(minor, "h")
+        .where((F.col("root") != F.col("rx")) & (room * (100 + PERCENT) >= (F.col("nx") + F.col("n")) * PERCENT))
+        .select(F.greatest("x", "node").alias("a"), F.least("x", "node").alias("b"))
+        .distinct()
+    )
+
+
 def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of ``docs``."""
     plain = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
@@ -174,7 +272,7 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
         .select("band", "h", "least"),
         name="shared",
     )
-    members = settle(spread.join(shared, ["band", "h"]), name="members")
+    members = settle(spread.join(shared.hint("merge"), ["band", "h"]), name="members")
     sized = nodes.groupBy("node").agg(F.max("n").alias("least_n"))
     stars = settle(
         members.where("node != least")
@@ -188,7 +286,7 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
     involved = members.select(F.col("node").alias("doc_id")).distinct()
     texts = settle(
         plain.where("doc_id IS NOT NULL").mapInArrow(_pack, "doc_id long, packed binary")
-        .join(involved, "doc_id", "left_semi")
+        .join(involved.hint("merge"), "doc_id", "left_semi")
         .dropDuplicates(["doc_id"]),
         name="texts",
     )
@@ -205,17 +303,9 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
         .select("band", "h"),
         name="open",
     )
-    rest = settle(labelled.join(open_, ["band", "h"]), name="rest")
-    left = rest.select("band", "h", F.col("node").alias("a"), F.col("n").alias("na"), F.col("root").alias("ra"))
-    right = rest.select("band", "h", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("root").alias("rb"))
-    across = (
-        left.join(right, ["band", "h"])
-        .where((F.col("a") > F.col("b")) & (F.col("ra") != F.col("rb")) & _close_in_size("na", "nb"))
-        .select("a", "b")
-        .distinct()
-        .join(stars, ["a", "b"], "left_anti")
-    )
-    more = settle(_verified(across, texts), name="links")
+    rest = labelled.join(open_, ["band", "h"]).groupBy("node").agg(F.max("n").alias("n"), F.first("root").alias("root"))
+    across = _across(settle(texts.withColumnRenamed("doc_id", "node").join(rest, "node"), name="rest"))
+    more = settle(_verified(across.join(stars, ["a", "b"], "left_anti"), texts), name="links")
     final = connected(links.unionByName(more)) if more.limit(1).count() else labels
     named = settle(
         nodes.join(final.withColumnRenamed("id", "node"), "node", "left").select(
