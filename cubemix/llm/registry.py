@@ -6,6 +6,7 @@ from cubemix.llm.chat import op4_chat
 from cubemix.llm.media import op5_media
 from cubemix.llm.near_dup import op3_near_dup
 from cubemix.llm.packing import op2_packing
+from cubemix.llm.piece_sampling import op9_piece_sampling
 from cubemix.llm.recurrent_lm import op8_recurrent_lm
 from cubemix.llm.secrets import op1_secrets
 from cubemix.llm.substring_dedup import op7_substring_dedup
@@ -21,6 +22,7 @@ _QUERIES = (
     op6_exact_topk,
     op7_substring_dedup,
     op8_recurrent_lm,
+    op9_piece_sampling,
     op10_toxicity,
 )
 
