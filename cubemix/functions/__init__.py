@@ -1 +1 @@
-"""Placeholder."""
+"""Scalar functions: on columns, on numbers, and as user-defined functions."""

@@ -1 +1 @@
-"""Placeholder."""
+"""Operators on cubes: construction, exact queries, models, model-side queries, measures."""

@@ -1 +1 @@
-"""Placeholder."""
+"""Tables, stored cubes and models."""
