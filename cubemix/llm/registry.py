@@ -8,6 +8,7 @@ from cubemix.llm.near_dup import op3_near_dup
 from cubemix.llm.packing import op2_packing
 from cubemix.llm.piece_sampling import op9_piece_sampling
 from cubemix.llm.recurrent_lm import op8_recurrent_lm
+from cubemix.llm.reference_sql import NEAR_DUP_SQL, secrets_sql
 from cubemix.llm.secrets import op1_secrets
 from cubemix.llm.substring_dedup import op7_substring_dedup
 from cubemix.llm.topk import OP6_SQL, op6_exact_topk
@@ -32,4 +33,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op6_exact_topk": OP6_SQL}
+    return {"op1_secrets": secrets_sql(), "op3_near_dup": NEAR_DUP_SQL, "op6_exact_topk": OP6_SQL}
