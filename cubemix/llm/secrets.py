@@ -10,7 +10,8 @@ Entropy is compared in whole thousandths (``SUM_LIMIT``), so every engine reache
 
 Defined cases: null or empty text has no spans; rows are independent, so repeated rows give repeated
 results; positions count code points, ends are exclusive; other columns of the input are kept by
-``scan`` under their own names (its result columns replace columns of the same name).
+``scan`` under their own names (its two result columns, whose names can be chosen, replace columns of the
+same name) and by ``redact`` without exception.
 """
 
 from __future__ import annotations
@@ -187,26 +188,26 @@ def joined(spans: Column) -> Column:
     )
 
 
-def scan(docs: DataFrame, *, text: str = "text", allow: tuple[str, ...] = ALLOW) -> DataFrame:
-    """``docs`` with ``base`` and ``found``: arrays of struct<start, kind, end>, by start and kind.
-
-    An entropy span that overlaps a base span is the same secret and is not listed again."""
+def scan(
+    docs: DataFrame, *, text: str = "text", allow: tuple[str, ...] = ALLOW, base: str = "base", found: str = "found"
+) -> DataFrame:
+    """``docs`` with two columns more, arrays of struct<start, kind, end> by start and kind: the base spans
+    and all spans.  An entropy span that overlaps a base span is the same secret and is not listed again."""
     whole = F.coalesce(F.col(text), F.lit(""))
-    out = docs.withColumn("base", base_spans(whole))
-    extra = F.concat(*[entropy_spans(whole, cls, allow) for cls in CLASSES])
-    out = out.withColumn("extra", extra)
+    out = docs.withColumn(base, base_spans(whole))
+    out = out.withColumn("__extra", F.concat(*[entropy_spans(whole, cls, allow) for cls in CLASSES]))
     fresh = F.filter(
-        "extra", lambda e: ~F.exists("base", lambda b: (b["start"] < e["end"]) & (e["start"] < b["end"]))
+        "__extra", lambda e: ~F.exists(base, lambda b: (b["start"] < e["end"]) & (e["start"] < b["end"]))
     )
-    return out.withColumn("found", F.array_sort(F.concat("base", fresh))).drop("extra")
+    return out.withColumn(found, F.array_sort(F.concat(F.col(base), fresh))).drop("__extra")
 
 
 def redact(docs: DataFrame, *, text: str = "text", mask: str = "[SECRET]") -> DataFrame:
     """``docs`` with every found span of ``text`` replaced by ``mask``; texts without spans stay as they are."""
-    found = scan(docs.select("*"), text=text)
+    found = scan(docs, text=text, base="__base", found="__found")
     whole = F.coalesce(F.col(text), F.lit(""))
     rebuilt = F.aggregate(
-        "found",
+        "__found",
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
         lambda st, s: F.struct(
             F.greatest(st["at"], s["end"]).cast("int").alias("at"),
@@ -219,7 +220,7 @@ def redact(docs: DataFrame, *, text: str = "text", mask: str = "[SECRET]") -> Da
         ),
         lambda st: F.concat(st["out"], F.substring(whole, st["at"] + 1, F.length(whole))),
     )
-    cleaned = F.when(F.size("found") > 0, rebuilt).otherwise(F.col(text))
+    cleaned = F.when(F.size("__found") > 0, rebuilt).otherwise(F.col(text))
     return found.withColumn(text, cleaned).select(*docs.columns)
 
 
