@@ -1,7 +1,8 @@
 """Sampled SentencePiece segmentations without replacement, and decoding.
 
 A normalised text (space as the mark, one mark in front) is cut into units that no piece crosses: marks
-and what follows them.  The lattice of a unit has an edge for every piece of the vocabulary and, where a
+and what follows them, and, where no piece of the vocabulary joins the two, signs behind letters.  The
+lattice of a unit has an edge for every piece of the vocabulary and, where a
 character is no piece, one edge of its byte pieces.  Pieces get chances from the rank of their merge
 (proportional to 1 / (rank + 2)); backward sums over the lattice turn them into the chance of each
 edge given its place, so a whole text's segmentation is a product of such choices.
@@ -40,7 +41,11 @@ from cubemix.llm.shingles import mix
 MARK = "▁"
 SAMPLES = 2
 GROUP_CHARS = 6_000_000
-UNIT = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
+BLOCK = 6_000  # units whose lattices are built at once: their arrays stay in the processor's cache
+PART_UNITS = 60_000  # units of texts that are drawn at once
+TABLE_BITS = 18
+UNIT = f"{MARK}*[^{MARK}]+|{MARK}+"
+LETTERS, SIGNS = "A-Za-zÀ-ÖØ-öø-ÿ", ".,!?;:\"%|()"
 _U = np.uint64
 
 OUT = (
@@ -54,12 +59,31 @@ class Vocabulary:
     pieces: list[str]
     logs: np.ndarray  # log chance of each id
     chars: np.ndarray  # sorted code points of pieces
-    keys: np.ndarray  # trie: node * (len(chars) + 1) + char, sorted
+    keys: np.ndarray  # trie as an open hash table: node * (len(chars) + 1) + char, or -1
     nodes: np.ndarray  # the node each key leads to
     accept: np.ndarray  # node -> id or -1
     depth: int
     bytes_at: int  # id of the piece of byte 0
-    words: list[str]  # id -> what it decodes to; bytes are marked by None
+    flat: np.ndarray  # what all pieces decode to, as bytes
+    begins: np.ndarray  # id -> its first byte there
+    sizes: np.ndarray  # id -> number of its bytes
+    unit: re.Pattern  # cuts a normalised text into units
+
+
+def _slot(key: np.ndarray) -> np.ndarray:
+    return ((key.astype(_U) * _U(0x9E3779B97F4A7C15)) >> _U(64 - TABLE_BITS)).astype(np.int64)
+
+
+def _lookup(v: Vocabulary, key: np.ndarray) -> np.ndarray:
+    """The node that each key leads to, or -1."""
+    at = _slot(key)
+    there = v.keys[at]
+    open_ = np.flatnonzero((there != key) & (there >= 0))
+    while len(open_):
+        at[open_] = (at[open_] + 1) & (len(v.keys) - 1)
+        there = v.keys[at[open_]]
+        open_ = open_[(there != key[open_]) & (there >= 0)]
+    return np.where(v.keys[at] == key, v.nodes[at], -1)
 
 
 @functools.lru_cache(maxsize=2)
@@ -94,11 +118,23 @@ def vocabulary(path: str | None = None) -> Vocabulary:
                 accept.append(-1)
             node = children[key]
         accept[node] = i
-    keys = np.array(sorted(children), dtype=np.int64)
-    nodes = np.array([children[int(k)] for k in keys], dtype=np.int64)
+    keys = np.full(1 << TABLE_BITS, -1, dtype=np.int64)
+    nodes = np.zeros(1 << TABLE_BITS, dtype=np.int32)
+    for key, node in children.items():
+        at = int(_slot(np.array([key]))[0])
+        while keys[at] >= 0:
+            at = (at + 1) & ((1 << TABLE_BITS) - 1)
+        keys[at], nodes[at] = key, node
+    raw = [p.replace(MARK, " ").encode() for p in pieces]
+    for k, i in enumerate(byte_ids):
+        raw[i] = bytes([k])
+    across = re.compile(f"[{LETTERS}][{SIGNS}]")
+    apart = not any(across.search(pieces[i]) for i in plain)  # then a sign behind a letter starts a unit
+    sizes = np.array([len(r) for r in raw])
     return Vocabulary(
         pieces, logs, chars, keys, nodes, np.array(accept), max(len(pieces[i]) for i in plain), byte_ids[0],
-        [p.replace(MARK, " ") for p in pieces],
+        np.frombuffer(b"".join(raw), dtype=np.uint8), np.cumsum(sizes) - sizes, sizes,
+        re.compile(f"{MARK}*[{LETTERS}]+(?=[{SIGNS}])|{UNIT}" if apart else UNIT),
     )
 
 
@@ -113,6 +149,21 @@ class Lattice:
 
 
 def lattice(units: list[str], v: Vocabulary) -> Lattice:
+    """Lattices of all units, block by block, as one."""
+    parts = [_block(units[at : at + BLOCK], v) for at in range(0, len(units), BLOCK)]
+    states = np.cumsum([0, *[len(p.start) - 1 for p in parts]])
+    edges = np.cumsum([0, *[len(p.piece) for p in parts]])
+    return Lattice(
+        np.concatenate([p.first + n for p, n in zip(parts, states)]),
+        np.concatenate([*[p.start[:-1] + n for p, n in zip(parts, edges)], edges[-1:]]),
+        np.concatenate([p.piece for p in parts]),
+        np.concatenate([np.where(p.follow >= 0, p.follow + n, -1) for p, n in zip(parts, states)]),
+        np.concatenate([p.log for p in parts]),
+        np.concatenate([p.reach + n for p, n in zip(parts, states)]),
+    )
+
+
+def _block(units: list[str], v: Vocabulary) -> Lattice:
     text = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), dtype=np.uint32).astype(np.int64)
     sizes = np.array([len(u) for u in units], dtype=np.int64)
     ends = np.cumsum(sizes)
@@ -127,9 +178,9 @@ def lattice(units: list[str], v: Vocabulary) -> Lattice:
         inside = at + length <= end_of[at]
         at, node = at[inside], node[inside]
         key = node * wide + code[at + length - 1]
-        k = np.minimum(np.searchsorted(v.keys, key), len(v.keys) - 1)
-        live = v.keys[k] == key
-        at, node = at[live], v.nodes[k[live]]
+        node = _lookup(v, key)
+        live = node >= 0
+        at, node = at[live], node[live].astype(np.int64)
         ids = v.accept[node]
         hit = ids >= 0
         found_at.append(at[hit])
@@ -153,8 +204,11 @@ def lattice(units: list[str], v: Vocabulary) -> Lattice:
     for at, sizes_, found in zip(found_at, found_len, found_id):  # shorter edges of a place come first
         length[free[at]], ids[free[at]] = sizes_, found
         free[at] += 1
-    width = 1 + (text[place] > 0x7F) + (text[place] > 0x7FF) + (text[place] > 0xFFFF)
-    log = np.where(ids >= 0, v.logs[np.maximum(ids, 0)], width * v.logs[v.bytes_at])
+    log = v.logs[np.maximum(ids, 0)]
+    lone = np.flatnonzero(ids < 0)
+    if len(lone):
+        point = text[place[lone]]
+        log[lone] = (1 + (point > 0x7F) + (point > 0x7FF) + (point > 0xFFFF)) * v.logs[v.bytes_at]
     back = np.zeros(n + 1)
     goal = place + length
     inner = goal < end_of[place]
@@ -178,7 +232,7 @@ def lattice(units: list[str], v: Vocabulary) -> Lattice:
 
 def _uniform(key: np.ndarray, place: np.ndarray, salt: int) -> np.ndarray:
     """In (0, 1), from the row's key and a place."""
-    h = mix(key + mix(place.astype(_U) + _U(salt * 0x9E3779B97F4A7C15 % (1 << 64))))
+    h = mix(key + (place.astype(_U) * _U(4096) + _U(salt)) * _U(0x9E3779B97F4A7C15))
     return ((h >> _U(12)).astype(np.float64) + 0.5) / 2.0**52
 
 
@@ -221,10 +275,29 @@ def _rest(log: np.ndarray) -> np.ndarray:
 
 
 class _Path:
-    __slots__ = ("edges", "before", "values", "perturbed", "own")
+    """One sampled segmentation and the nodes that it left in the queue.
+
+    ``drawn`` holds, per decision from ``own`` on, the Gumbel draw of the edges not taken.  Cut off at the
+    path's value, all of them keep their order, so only the best one's cut value is ever computed; a
+    node that was opened keeps the value of what is still left of it in ``again``."""
+
+    __slots__ = ("edges", "before", "drawn", "perturbed", "own", "again")
+
+    def __init__(self, edges, before, drawn, perturbed, own):
+        self.edges, self.before, self.drawn, self.perturbed, self.own = edges, before, drawn, perturbed, own
+        self.again: dict[int, float] = {}
 
-    def __init__(self, edges, before, values, perturbed, own):
-        self.edges, self.before, self.values, self.perturbed, self.own = edges, before, values, perturbed, own
+    def best(self) -> tuple[float, int]:
+        """Value and decision of the best node left, or (-inf, -1)."""
+        top, at = -np.inf, -1
+        if len(self.drawn):
+            k = int(self.drawn.argmax())
+            if self.drawn[k] > -np.inf:
+                top, at = -float(np.logaddexp(-self.perturbed, -self.drawn[k])), k
+        for k, value in self.again.items():
+            if value > top:
+                top, at = value, k
+        return top, at
 
 
 class _Numbers(dict):
@@ -242,13 +315,24 @@ def sample(texts: list[str | None], keys: list, samples: int = SAMPLES, path: st
     owner, which = [], []
     for i, text in enumerate(texts):
         if text:
-            units = UNIT.findall(MARK + text.replace(" ", MARK))
+            units = v.unit.findall(MARK + text.replace(" ", MARK))
             which.append(np.array(list(map(index.__getitem__, units)), dtype=np.int64))
             owner.append(i)
     out: list[list[tuple]] = [[(np.empty(0, dtype=np.uint32), 0.0, 0.0, 1.0)] for _ in texts]
     if not owner:
         return out
     net = lattice(list(index), v)
+    begin = load = 0
+    for d, units in enumerate(which):  # a part of the group at a time: its arrays stay in the cache
+        load += len(units)
+        if load >= PART_UNITS or d == len(which) - 1:
+            _draw(net, v, owner[begin : d + 1], which[begin : d + 1], keys, samples, out)
+            begin, load = d + 1, 0
+    return out
+
+
+def _draw(net: Lattice, v: Vocabulary, owner: list[int], which: list[np.ndarray], keys: list, samples: int, out: list) -> None:
+    """The samples of some texts, given their units, into ``out``."""
     seeds = np.array([xxhash.xxh64_intdigest(f"{keys[i]}") for i in owner], dtype=_U)
     sizes = np.array([len(w) for w in which])
     unit_at = np.concatenate([[0], np.cumsum(sizes)])
@@ -262,23 +346,22 @@ def sample(texts: list[str | None], keys: list, samples: int = SAMPLES, path: st
     total = np.concatenate([[0.0], np.cumsum(log)])
     before = total[:-1] - np.repeat(total[doc_bounds[:-1]], counts)
     seat = np.arange(len(edges)) - np.repeat(doc_bounds[:-1], counts)
-    values = below(before + _rest(log), np.repeat(root, counts), _uniform(np.repeat(seeds, counts), seat, 3))
+    drawn = before + _rest(log) - np.log(-np.log(_uniform(np.repeat(seeds, counts), seat, 3)))
     paths: list[list[_Path]] = []
     for d in range(len(owner)):
         a, b = doc_bounds[d], doc_bounds[d + 1]
-        paths.append([_Path(edges[a:b], before[a:b], values[a:b], float(root[d]), 0)])
+        paths.append([_Path(edges[a:b], before[a:b], drawn[a:b], float(root[d]), 0)])
     left_out: list[dict] = [{} for _ in owner]  # (path, decision) -> edges already opened there
     for turn in range(1, samples):
         starts, begins, opened = [], [], []
         for d, mine in enumerate(paths):
             if len(mine) < turn:
                 continue
-            tops = [int(p.values.argmax()) if len(p.values) else -1 for p in mine]
-            best = max(range(len(mine)), key=lambda j: mine[j].values[tops[j]] if tops[j] >= 0 else -np.inf)
-            p, at = mine[best], tops[best]
-            if at < 0 or not np.isfinite(p.values[at]):
+            tops = [p.best() for p in mine]
+            best = max(range(len(mine)), key=lambda j: tops[j][0])
+            p, (value, at) = mine[best], tops[best]
+            if at < 0:
                 continue
-            value = float(p.values[at])
             edge = int(p.edges[p.own + at])
             state = int(np.searchsorted(net.start, edge, side="right") - 1)
             gone = left_out[d].setdefault((best, at), [edge])
@@ -289,9 +372,10 @@ def sample(texts: list[str | None], keys: list, samples: int = SAMPLES, path: st
             gone.append(pick)
             rest = float(np.exp(net.log[[e for e in others if e != pick]]).sum())
             w = _uniform(seeds[d : d + 1], np.array([p.own + at]), 10 * turn + 5)
-            with np.errstate(divide="ignore"):
-                p.values = p.values.copy()
-                p.values[at] = below(p.before[p.own + at] + np.log(np.array([rest])), np.array([value]), w)[0] if len(others) > 1 else -np.inf
+            if len(p.again) == 0:
+                p.drawn = p.drawn.copy()
+            p.drawn[at] = -np.inf
+            p.again[at] = float(below(p.before[p.own + at] + np.log(np.array([rest])), np.array([value]), w)[0]) if len(others) > 1 else -np.inf
             # the unit of this decision goes on from the picked edge; later units are drawn anew
             done = int((net.follow[p.edges[: p.own + at]] < 0).sum())
             begin = [int(net.follow[pick])] if net.follow[pick] >= 0 else []
@@ -311,18 +395,17 @@ def sample(texts: list[str | None], keys: list, samples: int = SAMPLES, path: st
             head = p.before[at] + net.log[pick]
             before = head + np.concatenate([[0.0], np.cumsum(log)])[:-1] if len(tail) else np.empty(0)
             u = _uniform(np.full(len(tail), seeds[d]), np.arange(len(tail)), 10 * turn + 7)
-            values = below(before + _rest(log), np.full(len(tail), value), u)
+            drawn = before + _rest(log) - np.log(-np.log(u))
             paths[d].append(
-                _Path(np.concatenate([p.edges[:at], [pick], tail]), np.concatenate([p.before[: at + 1], before]), values, value, at + 1)
+                _Path(np.concatenate([p.edges[:at], [pick], tail]), np.concatenate([p.before[: at + 1], before]), drawn, value, at + 1)
             )
     for d, i in enumerate(owner):
-        threshold = max(float(p.values.max(initial=-np.inf)) for p in paths[d])
+        threshold = max(p.best()[0] for p in paths[d])
         out[i] = []
         for p in paths[d]:
             log_chance = float(p.before[-1] + net.log[p.edges[-1]])
             inclusion = 1.0 if threshold == -np.inf else float(-np.expm1(-np.exp(min(700.0, log_chance - threshold))))
             out[i].append((_ids(net.piece[p.edges], v), log_chance, p.perturbed, inclusion))
-    return out
 
 
 def _ids(pieces: np.ndarray, v: Vocabulary) -> np.ndarray:
@@ -338,17 +421,19 @@ def _ids(pieces: np.ndarray, v: Vocabulary) -> np.ndarray:
     return np.concatenate([*parts, pieces[last:]]).astype(np.uint32)
 
 
+def decode_bytes(ids: np.ndarray, path: str | None = None) -> np.ndarray:
+    """UTF-8 bytes of the text of a segmentation, without the mark in front."""
+    v = vocabulary(path)
+    sizes = v.sizes[ids]
+    ends = np.cumsum(sizes)
+    at = np.repeat(v.begins[ids] - (ends - sizes), sizes)
+    at += np.arange(len(at))
+    return v.flat[at][1:]
+
+
 def decode(ids: np.ndarray, path: str | None = None) -> str:
     """The text of a segmentation, without the mark in front."""
-    v = vocabulary(path)
-    is_byte = (ids >= v.bytes_at) & (ids < v.bytes_at + 256)
-    if not is_byte.any():
-        return "".join(map(v.words.__getitem__, ids.tolist()))[1:]
-    raw = b"".join(
-        bytes([i - v.bytes_at]) if b else v.words[i].encode("utf-8", "surrogatepass")
-        for i, b in zip(ids.tolist(), is_byte.tolist())
-    )
-    return raw.decode("utf-8", "surrogatepass")[1:]
+    return decode_bytes(ids, path).tobytes().decode("utf-8", "surrogatepass")
 
 
 def segmentations(
@@ -371,9 +456,9 @@ def segmentations(
                     end += 1
                 rows = []
                 for k, t, found in zip(keys[at:end], texts[at:end], sample(texts[at:end], keys[at:end], samples, path)):
-                    whole = (t or "").replace(MARK, " ")
+                    whole = (t or "").replace(MARK, " ").encode("utf-8", "surrogatepass")
                     for rank, (got, log, value, share) in enumerate(found, 1):
-                        rows.append((k, rank, len(got), log, value, share, zlib.crc32(got.astype("<u4").tobytes()), decode(got, path) == whole, got))
+                        rows.append((k, rank, len(got), log, value, share, zlib.crc32(got.astype("<u4").tobytes()), decode_bytes(got, path).tobytes() == whole, got))
                 columns = list(zip(*rows))
                 arrays = [pa.array(c, t) for c, t in zip(columns, types)]
                 if ids:
