@@ -216,6 +216,9 @@ class LocalKernel:
     def __call__(self, models: list[MixtureModel]):
         return [_accumulate(self.codes, self.n, model) for model in models]
 
+    def close(self) -> None:
+        pass
+
 
 class ExprKernel:
     """Grouping sets over one projection of the shares."""
@@ -256,6 +259,9 @@ class ExprKernel:
             out.append((sums, ll or 0.0))
         return out
 
+    def close(self) -> None:
+        self.cells.unpersist()
+
 
 class ArrowKernel:
     """Partial sums by task; every model of the pack in the same scan."""
@@ -310,6 +316,9 @@ class ArrowKernel:
         shared.unpersist()
         return out
 
+    def close(self) -> None:
+        self.cells.unpersist()
+
 
 def shuffle_pass(cube: Cube, model: MixtureModel, long_dim: int, profiles: DataFrame) -> tuple[MixtureModel, DataFrame, float]:
     """One EM pass with the profiles of ``long_dim`` as a table (c{long_dim}, p0 ..): cells meet them by a
@@ -367,7 +376,9 @@ def update(model: MixtureModel, sums: list[np.ndarray], total: float) -> Mixture
 
 def em_step(cube: Cube, model: MixtureModel, kernel: str = "local") -> tuple[MixtureModel, float]:
     """The next model and the log-likelihood of the given one."""
-    ((sums, ll),) = KERNELS[kernel](cube)([model])
+    run = KERNELS[kernel](cube)
+    ((sums, ll),) = run([model])
+    run.close()
     return update(model, sums, cube.total), ll
 
 
@@ -376,6 +387,7 @@ def em_steps(cube: Cube, model: MixtureModel, steps: int, kernel: str = "local")
     for _ in range(steps):
         ((sums, _),) = run([model])
         model = update(model, sums, cube.total)
+    run.close()
     model.names = cube.names
     return model
 
@@ -412,6 +424,7 @@ def fit_pack(
                 live[k] = update(live[k], sums, cube.total)
         if not live:
             break
+    run.close()
     return [done[k] for k in range(len(starts))]
 
 

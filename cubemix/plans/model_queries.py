@@ -440,6 +440,14 @@ def incremental_orders(spark, sf):
     return grow(spark, sf, cube)
 
 
+@query("incremental_events")
+def incremental_events(spark, sf):
+    """A model fed by a stream of daily files: total mass and weights after every micro-batch."""
+    from cubemix.streaming.incremental import grow_from_stream
+
+    return grow_from_stream(spark, sf)
+
+
 @query("sampled_start_cust5")
 def sampled_start_cust5(spark, sf):
     """Passes over the full cube from a sampled start and from the perturbed start."""

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 import numpy as np
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from cubemix.functions.columns import any_member
 from cubemix.operators.cube import Cube
 from cubemix.operators.mixture import MixtureModel, fit_pack, init_random, update_model
-from cubemix.operators.storage import settled
+from cubemix.operators.storage import settled, shared_dir
 
 
 @dataclass
@@ -91,3 +92,36 @@ def grow(spark, sf: str, cube: Cube, *, m: int = 2) -> DataFrame:
     return spark.createDataFrame(rows, "year int, mass double, loglik_per_record double")
 
 
+
+
+def grow_from_stream(spark, sf: str, *, m: int = 2) -> DataFrame:
+    """events as daily files, streamed file by file into a growing model: one row per version."""
+    folder = f"{shared_dir(spark)}/cubemix/stream-{uuid.uuid4().hex}"
+    _daily(spark, sf).repartition("day").write.partitionBy("day").parquet(f"{folder}/in")
+    growing = Growing(("event_type", "hour", "value_band"), [[], [], []])
+    rows: list[tuple] = []
+
+    def absorb(batch: DataFrame, number: int) -> None:
+        growing.absorb(batch, m=m)
+        if growing.model is not None:
+            rows.append((int(number), float(growing.mass), [float(w) for w in sorted(growing.model.weights)]))
+
+    stream = (
+        spark.readStream.schema("event_type string, hour int, value_band int, day date")
+        .option("maxFilesPerTrigger", 10)
+        .parquet(f"{folder}/in")
+    )
+    query = (
+        stream.writeStream.foreachBatch(absorb).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
+    )
+    query.awaitTermination()
+    return spark.createDataFrame(rows, "batch int, mass double, weights array<double>")
+
+
+def _daily(spark, sf: str) -> DataFrame:
+    from cubemix.sources.tables import load
+
+    value = F.when(F.col("value") < 10, 0).when(F.col("value") < 30, 1).when(F.col("value") < 70, 2).otherwise(3)
+    return load(spark, sf, "events").select(
+        "event_type", F.hour("ts").alias("hour"), value.alias("value_band"), F.to_date("ts").alias("day")
+    )
