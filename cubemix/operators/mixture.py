@@ -354,6 +354,35 @@ def shuffle_pass(cube: Cube, model: MixtureModel, long_dim: int, profiles: DataF
     return MixtureModel(weights / weights.sum(), factors, model.names), long_sums.select(code, *ratio), ll
 
 
+def long_start(cube: Cube, m: int, long_dim: int, perturb: float = 0.1, seed: int = 42) -> DataFrame:
+    """The perturbed uniform profiles of a long dimension as a table: the same noise, made where the rows are."""
+    columns = []
+    for k in range(m):
+        text = F.concat_ws(":", F.lit(seed), F.lit(long_dim), F.col("code"), F.lit(k))
+        unit = F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("double") / F.lit(2.0**32)
+        columns.append((1 + F.lit(perturb) * unit).alias(f"p{k}"))
+    raw = cube.dictionaries[long_dim].select(F.col("code").alias(f"c{long_dim}"), *columns)
+    sums = raw.agg(*[F.sum(f"p{k}").alias(f"p{k}") for k in range(m)]).first()
+    return raw.select(f"c{long_dim}", *[(F.col(f"p{k}") / F.lit(sums[k])).alias(f"p{k}") for k in range(m)])
+
+
+def fit_long(
+    cube: Cube, m: int, long_dim: int, *, tol: float = 1e-6, max_iter: int = 50, seed: int = 42
+) -> tuple[MixtureModel, DataFrame, list[float]]:
+    """EM with the profiles of one long dimension kept as a table throughout: the model of the other
+    dimensions, that table, and the trace of log-likelihoods."""
+    short = [1 if d == long_dim else c for d, c in enumerate(cube.cards)]
+    model = init_uniform_perturbed(short, m, seed=seed)
+    table, trace = long_start(cube, m, long_dim, seed=seed), []
+    for _ in range(max_iter):
+        model, table, ll = shuffle_pass(cube, model, long_dim, table)
+        trace.append(ll)
+        if len(trace) > 1 and trace[-1] - trace[-2] < tol:
+            break
+    model.names = cube.names
+    return model, table, trace
+
+
 KERNELS = {"local": LocalKernel, "expr": ExprKernel, "arrow": ArrowKernel}
 
 

@@ -64,14 +64,11 @@ def em_arrow_kernel_cust5(spark, sf):
     return _profile_rows(spark, cube, M.em_steps(cube, M.init_uniform_perturbed(cube.cards, 3), 2, kernel="arrow"))
 
 
-@query("em_shuffle_kernel_text2", _profiles_sql(_TEXT2, 2, 2).replace("UNION ALL SELECT p.m::INTEGER AS comp, 'token'", "UNION ALL SELECT p.m::INTEGER AS comp, 'token'"))
+@query("em_shuffle_kernel_text2", _profiles_sql(_TEXT2, 2, 2))
 def em_shuffle_kernel_text2(spark, sf):
     """The token dimension stays a table; only the languages' profiles travel."""
     cube = _TEXT2.cube(spark, sf)
-    model = M.init_uniform_perturbed(cube.cards, 2)
-    table = model.wide(spark, 1).toDF("c1", "p0", "p1")
-    for _ in range(2):
-        model, table, _ = M.shuffle_pass(cube, model, 1, table)
+    model, table, _ = M.fit_long(cube, 2, 1, max_iter=2)
     names = cube.dictionaries[1].select(F.col("code").alias("c1"), F.col("member").cast("string").alias("member"))
     weights = [float(w) for w in model.weights]
     long = table.join(names, "c1").select(
@@ -142,7 +139,7 @@ def params_rc_table(spark, sf):
 _STEPS, _M = 4, 2
 
 
-def paper_queries(cube: C.Cube) -> dict[str, O.CubeQuery]:
+def query_shapes(cube: C.Cube) -> dict[str, O.CubeQuery]:
     """The four query shapes: one slice, one dice, two roll-ups."""
     return {
         "slice": O.CubeQuery.of(["big", "inc", "cnt", "region"], {"segment": ["BUILDING"]}),
@@ -185,7 +182,7 @@ def _register_approx():
     for key, text in _APPROX.items():
         def run(spark, sf, key=key):
             cube = _CUST.cube(spark, sf)
-            out = O.answer(paper_queries(cube)[key], cube, fixed_steps(cube, _M, _STEPS), pruning=False)
+            out = O.answer(query_shapes(cube)[key], cube, fixed_steps(cube, _M, _STEPS), pruning=False)
             return out.withColumn("approx", F.round("approx", 4))
 
         QUERIES[f"approx_{key}"] = run
@@ -218,7 +215,7 @@ def cost_counts(spark, sf):
     model = M.init_uniform_perturbed(cube.cards, 2)
     model.names = cube.names
     rows = []
-    for name, q in paper_queries(cube).items():
+    for name, q in query_shapes(cube).items():
         plan = O.plan_query(q, cube, model, pruning=False)
         rows.append((name, O.cost_materialise(cube.cards, model.m), plan.operations))
     return spark.createDataFrame(rows, "query string, materialise_ops long, model_ops long")
@@ -335,7 +332,7 @@ def table5(spark, sf):
     cube = _CUST.cube(spark, sf)
     model = M.fit_mixture(cube, 2, n_starts=5, init="random", max_iter=400)
     out = None
-    for name, q in paper_queries(cube).items():
+    for name, q in query_shapes(cube).items():
         row = measures.query_error(O.compare(q, cube, model)).select(F.lit(name).alias("query"), "*")
         out = row if out is None else out.unionByName(row)
     return out

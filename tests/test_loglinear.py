@@ -43,7 +43,7 @@ def test_goldens(spark, text, g2, df):
     assert abs(measures.deviance(model, gov(spark)) - model.g2) < 1e-5
 
 
-def test_printed_model(spark):
+def test_scores_of_the_golden_model(spark):
     model = L.fit_loglinear(gov(spark), "{qi*size*ussx, qi*duality}")
     s = model.scores()
     assert model.f == 26 and abs(s["rc"] - 0.4583) < 1e-4 and abs(model.p_value() - 0.3408) < 1e-4 and round(model.g2, 2) == 23.06

@@ -38,6 +38,16 @@ def test_shuffle_pass_equals_local(spark):
     assert all(np.allclose(got[c], want.factors[1][c]) for c in range(4))
 
 
+def test_long_fit_equals_local_steps(spark):
+    cube = gov(spark)
+    model, table, trace = M.fit_long(cube, 2, 1, max_iter=4)
+    want = M.em_steps(cube, M.init_uniform_perturbed(cube.cards, 2), 4)
+    assert np.allclose(model.weights, want.weights) and np.allclose(model.factors[3], want.factors[3])
+    got = {r.c1: (r.p0, r.p1) for r in table.collect()}
+    assert all(np.allclose(got[c], want.factors[1][c]) for c in range(4))
+    assert all(b >= a for a, b in zip(trace, trace[1:]))
+
+
 def test_goldens_of_the_worked_cube(spark):
     rows, models = M.select_components(gov(spark), 5, n_starts=30, init="random", max_iter=3000)
     by = {r["m"]: r for r in rows}
@@ -79,7 +89,7 @@ def test_deviance_two_ways_and_errors(spark):
     assert abs(got["mean_empty"] - e[n == 0].mean()) < 1e-9 and abs(got["stdev_empty"] - e[n == 0].std()) < 1e-6
 
 
-def test_parameter_counts_of_the_published_table():
+def test_parameter_counts_and_rates():
     f = measures.mixture_params
     assert [f((3, 4, 2, 2), 2), f((3, 4, 2, 2), 3), f((2, 8, 6, 5, 5), 5), f((2, 8, 6, 5, 5), 6), f((44, 4, 3), 8)] == [16, 24, 110, 132, 392]
     assert f((2, 8, 6, 5, 5), 5, "exact") == 109
