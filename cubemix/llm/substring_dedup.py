@@ -4,9 +4,10 @@ A text is cut into units that together are the whole text.  A unit is normalised
 white space, white space at both ends); its key is a 64-bit hash with its normalised length.  Keys are
 grouped over all documents; the earliest occurrence, by (doc_id, unit number), stays, and every other
 occurrence is a repeat.  Runs of neighbouring repeats with ``min_words`` words or more go, with their
-original offsets kept; shorter ones (headings, licence lines, chance sentences) stay.  With sentences as
-units a passage is found wherever it stands in a line: a cut falls behind each sentence end, behind each
-line end and before each capital letter that follows white space.
+original offsets kept; shorter ones (headings, licence lines, chance sentences) stay.  Units of fewer than
+``UNIT_WORDS`` words repeat by chance: they may stand inside a run but do not count towards its words.  With sentences as
+units a passage is found wherever it stands in a line: a cut falls behind each sentence end and each comma,
+behind each line end, and before each capital letter that follows white space.
 
 Only keys and positions are shuffled for the grouping, with a partial minimum per key before the shuffle,
 so a unit that a third of all documents hold costs one row per task.  The join back to the occurrences is
@@ -15,7 +16,8 @@ its id; their number is bounded by its own length.
 
 Defined cases: null text stays null and has no units; empty text has none; rows that share a doc_id (null
 ids included) and a unit number count as one occurrence, so a row repeated as a whole keeps what its first
-copy keeps; other columns pass through (a column named ``removed`` is replaced).
+copy keeps; other columns pass through (one with the name chosen for ``removed`` is
+replaced).
 """
 
 from __future__ import annotations
@@ -23,13 +25,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import let
+from cubemix.llm.common import let, settle
 
 LINE = r"(?<=\n)(?!\s)"
 PARAGRAPH = r"(?<=\n\s{0,9}\n)(?!\s)"
-SENTENCE = r"(?<=\n)(?!\s)|(?<=[.!?]\s)(?!\s)|(?<=[\x20\t])(?=\p{Lu})"
+SENTENCE = r"(?<=\n)(?!\s)|(?<=[.!?,]\s)(?!\s)|(?<=[\x20\t])(?=\p{Lu})"
 
 MIN_WORDS = 30
+UNIT_WORDS = 3  # words that a unit needs to count towards a run
 
 
 def _cut(text: Column, pattern: str) -> Column:
@@ -40,6 +43,7 @@ def units(docs: DataFrame, *, key: str, text: str, pattern: str) -> DataFrame:
     """key, at (unit number), h and size (the unit's key), words."""
     cut = docs.select(F.col(key).alias("k"), F.posexplode(_cut(F.col(text), pattern)).alias("at", "unit"))
     norm = F.trim(F.regexp_replace(F.lower("unit"), r"\s+", " "))
+    words = F.length("norm") - F.length(F.translate("norm", " ", "")) + 1
     return (
         cut.select("k", "at", norm.alias("norm"))
         .where("norm != ''")
@@ -48,7 +52,7 @@ def units(docs: DataFrame, *, key: str, text: str, pattern: str) -> DataFrame:
             "at",
             F.xxhash64("norm").alias("h"),
             F.length("norm").alias("size"),
-            (F.length("norm") - F.length(F.translate("norm", " ", "")) + 1).alias("words"),
+            F.when(words >= UNIT_WORDS, words).otherwise(0).alias("words"),
         )
     )
 
@@ -57,14 +61,15 @@ def repeats(docs: DataFrame, *, key: str, text: str, pattern: str) -> DataFrame:
     """k, at, words: the occurrences of units that are not the earliest of their kind."""
     found = units(docs, key=key, text=text, pattern=pattern)
     rank = F.struct(F.col("k").isNull().alias("absent"), F.col("k").alias("k"), F.col("at").alias("at"))
-    first = (
+    first = settle(  # written, so that both sides of the join are shuffled and a hot key can be split
         found.groupBy("h", "size")
         .agg(F.min(rank).alias("lo"), F.max(rank).alias("hi"))
         .where("lo != hi")
-        .select("h", "size", F.col("lo.k").alias("lo_k"), F.col("lo.at").alias("lo_at"))
+        .select("h", "size", F.col("lo.k").alias("lo_k"), F.col("lo.at").alias("lo_at")),
+        name="first",
     )
     return (
-        found.join(first, ["h", "size"])
+        found.join(first.hint("merge"), ["h", "size"])
         .where(~(F.col("k").eqNullSafe(F.col("lo_k")) & (F.col("at") == F.col("lo_at"))))
         .select("k", "at", "words")
     )
@@ -123,9 +128,10 @@ def dedup(
     text: str = "text",
     pattern: str = SENTENCE,
     min_words: int = MIN_WORDS,
+    removed: str = "removed",
 ) -> DataFrame:
-    """``docs`` with the repeated runs taken out of ``text``; ``removed`` lists their code point offsets
-    in the original text as array<struct<start, end>>."""
+    """``docs`` with the repeated runs taken out of ``text``; the column ``removed`` lists their code point
+    offsets in the original text as array<struct<start, end>>."""
     lost = repeated_runs(docs, key=key, text=text, pattern=pattern, min_words=min_words).select(
         F.col("k").alias("__lost_k"), F.col("runs").alias("__runs")
     )
@@ -145,8 +151,8 @@ def dedup(
     none = F.expr("cast(array() as array<struct<start:int,end:int>>)")
     hit = F.col("__runs").isNotNull()
     return both.select(
-        *[F.when(hit, kept).otherwise(F.col(text)).alias(c) if c == text else F.col(c) for c in docs.columns if c != "removed"],
-        F.when(hit, spans).otherwise(none).alias("removed"),
+        *[F.when(hit, kept).otherwise(F.col(text)).alias(c) if c == text else F.col(c) for c in docs.columns if c != removed],
+        F.when(hit, spans).otherwise(none).alias(removed),
     )
 
 

@@ -2,7 +2,7 @@ import re
 
 from cubemix.llm import substring_dedup as D
 
-CUT = re.compile(r"(?<=\n)(?!\s)|(?<=[.!?]\s)(?!\s)|(?<=[ \t])(?=[A-ZÀ-Þ])")
+CUT = re.compile(r"(?<=\n)(?!\s)|(?<=[.!?,]\s)(?!\s)|(?<=[ \t])(?=[A-ZÀ-Þ])")
 
 
 def brute(rows, min_words):
@@ -22,7 +22,8 @@ def brute(rows, min_words):
             if not (n := norm(u)):
                 continue
             if n in seen:
-                gone.setdefault(k, []).append((i, n.count(" ") + 1))
+                w = n.count(" ") + 1
+                gone.setdefault(k, []).append((i, w if w >= D.UNIT_WORDS else 0))
             seen.add(n)
     out = {}
     for k, parts in cut.items():
@@ -50,6 +51,12 @@ ROWS = [
 ]
 
 
+def test_single_words_are_no_passage(spark):
+    rows = [(1, "OF!! FOR!! WAS!! THE!! " * 20), (2, "THE!! WAS!! FOR!! OF!! " * 20), (3, "Que " * 200)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.text for r in D.dedup(frame).collect()} == dict(rows)
+
+
 def test_equals_brute_force(spark):
     frame = spark.createDataFrame(ROWS, "doc_id long, text string")
     got = {r.doc_id: r for r in D.dedup(frame).collect()}
