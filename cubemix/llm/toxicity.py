@@ -5,8 +5,8 @@ Voters.  Lexicons of insults that are fixed below, lexicons that are learned fro
 patterns (shouting, exclamation, second person).  A voter says 1 or 0 for every document.
 
 Label model.  A latent class per document with, for every voter, the chance of its vote in each class
-(its accuracies), estimated by expectation maximisation; the row's own label is one more voter there, so
-wrong labels are outvoted.  Correlations between voters within a class are estimated from the posterior
+(its accuracies), estimated by expectation maximisation; the row's own label is one more voter there.  The
+posterior joins its weight to the voters' joint log odds, so doubtful labels teach less.  Correlations between voters within a class are estimated from the posterior
 residuals; a voter's log odds are divided by its number of effective copies, ``1 + sum r**2``.
 
 Classifier.  A linear (logistic) model over lexicon counts, single lexicon entries and pattern rates,
@@ -33,6 +33,8 @@ from pyspark.sql import functions as F
 
 SAMPLE = 4000  # labelled rows per class
 THRESHOLD = 0.7
+LABEL_WEIGHT, VOTERS_MOST = 4.0, 3.0  # log odds of a row's own label, and the most that its voters add
+DOUBT = 2.5  # standard errors that a learned entry's log odds are lowered by
 FOLDS, HELD_OUT = 3, 1
 
 # General insults, by theme, in the corpus's languages.
@@ -108,7 +110,8 @@ def learn_entries(texts: list[str], toxic: np.ndarray, *, most: int = 240) -> li
     for entry, hits in seen[1].items():
         if hits >= max(4, 0.004 * n1):
             odds = np.log((hits + 0.5) / (n1 + 1)) - np.log((seen[0][entry] + 0.5) / (n0 + 1))
-            if odds > 2.0:
+            error = np.sqrt(1 / (hits + 0.5) + 1 / (seen[0][entry] + 0.5))
+            if odds - DOUBT * error > 1.0:  # among many entries some are common by chance
                 ranked.append((odds * np.sqrt(hits), entry))
     return [e for _, e in sorted(ranked, reverse=True)[:most]]
 
@@ -146,7 +149,7 @@ def label_model(votes: np.ndarray, rounds: int = 60) -> tuple[np.ndarray, np.nda
     return post, rate, corr, np.array([1 - prior, prior])
 
 
-def fit_logistic(x: np.ndarray, target: np.ndarray, *, ridge: float = 0.05, steps: int = 25) -> np.ndarray:
+def fit_logistic(x: np.ndarray, target: np.ndarray, *, ridge: float = 0.5, steps: int = 25) -> np.ndarray:
     """Newton steps on the ridge-penalised cross entropy with soft targets."""
     w = np.zeros(x.shape[1])
     penalty = np.full(x.shape[1], ridge)
@@ -189,8 +192,9 @@ def fit(texts: list[str], labels: list[int]) -> Model:
         )
         return model
     rows, votes = map(np.array, zip(*[model.features(t) for t in texts]))
-    post, _, _, _ = label_model(np.column_stack([votes, toxic, toxic]).astype(np.float64))
-    model.weights = fit_logistic(rows, post)
+    post, _, _, _ = label_model(np.column_stack([votes, toxic]).astype(np.float64))
+    heard = np.clip(np.log(post / (1 - post + 1e-12) + 1e-12), -VOTERS_MOST, VOTERS_MOST)
+    model.weights = fit_logistic(rows, 1 / (1 + np.exp(-(heard + LABEL_WEIGHT * (2 * toxic - 1)))))
     return model
 
 
