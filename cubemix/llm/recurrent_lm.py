@@ -1,8 +1,8 @@
 """Document log-likelihoods: a smoothed unigram base and a gated recurrent language model in numpy.
 
 Counts.  Every training row adds to the counts of all its tokens: a task sums its own words and sends one
-row per word; words are then summed by Spark.  The counts of the ``HEAD`` most frequent words (a fixed
-number) go to the tasks; tokens of all other words meet their counts in a join.
+row per word; words are then summed by Spark.  The counts of the most frequent words (``HEAD`` at most)
+go to the tasks; tokens of all other words meet their counts in a join.
 
 Model.  A gated recurrent unit reads the tokens; the vocabulary is the ``VOCABULARY`` most frequent words,
 the end token and one token for all other words.  The output softmax is factored: a class first, then a
@@ -247,7 +247,7 @@ def _count(batches):
     for batch in batches:
         for text in batch.column(0):
             seen.update(words(text.as_py()))
-            if len(seen) > 1_000_000:
+            if len(seen) > 500_000:
                 yield from flush()
     yield from flush()
 
@@ -273,6 +273,19 @@ def fold(key: str):
     return F.coalesce(F.pmod(F.crc32(F.col(key).cast("string").cast("binary")), F.lit(FOLDS)), F.lit(-1))
 
 
+def most_frequent(counts: DataFrame, limit: int) -> DataFrame:
+    """The words of the highest counts, ``limit`` at most: all above a count that a histogram of fine count
+    bins gives, so tasks send only words that belong to the result."""
+    step = F.floor(F.log(F.col("n").cast("double")) * 200).cast("int")
+    bins = counts.groupBy(step.alias("bin")).agg(F.count(F.lit(1)).alias("k")).collect()  # a few thousand bins
+    kept, cut = 0, None
+    for b in sorted(bins, key=lambda b: -b.bin):
+        if kept + b.k > limit:
+            break
+        kept, cut = kept + b.k, b.bin
+    return counts.where(step >= cut) if cut is not None else counts.limit(0)
+
+
 def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary: int = VOCABULARY) -> tuple[Trained, DataFrame]:
     """The trained model, and the table word, n of all training counts."""
     rows = plain.where(fold("doc_id") != HELD_OUT)
@@ -283,7 +296,8 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
     sums = counts.agg(F.sum("n"), F.count(F.lit(1))).first()
     ends = rows.count()
     total, distinct = (sums[0] or 0) + ends, sums[1] + (1 if ends else 0)
-    top = [(bytes(r.word), r.n) for r in counts.orderBy(F.desc("n"), "word").limit(head).collect()]
+    top = [(bytes(r.word), r.n) for r in most_frequent(counts, head).collect()]
+    top.sort(key=lambda x: (-x[1], x[0]))
     known = top[:vocabulary]
     other = (sums[0] or 0) - sum(n for _, n in known) + 0.5 * (sums[1] - len(known)) + 0.5
     masses = np.array([ends + 0.5, other] + [n + 0.5 for _, n in known])
@@ -293,8 +307,12 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
     trained = Trained(
         network, ids, {w: float(np.log10(n + 0.5)) for w, n in top}, ends, total, distinct, float(other)
     )
+    order = F.xxhash64("doc_id").alias("h")
+    few = rows.select(order, "doc_id").distinct().orderBy("h", "doc_id").limit(teach).collect()  # ids only
+    chosen = plain.sparkSession.createDataFrame([(r.doc_id,) for r in few], "id long")
     picked = (
-        rows.select("doc_id", "text", F.xxhash64("doc_id").alias("h")).orderBy("h", "doc_id", "text").limit(teach).collect()
+        rows.join(F.broadcast(chosen), F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
+        .select(order, "doc_id", "text").orderBy("h", "doc_id", "text").limit(teach).collect()
     )
     if picked:
         network.learn(np.concatenate([trained.ids(words(r.text)) for r in picked]))
@@ -318,9 +336,9 @@ def score(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **bounds)
         model = shared.value
         log_end = float(np.log10(model.ends + 0.5))
         for batch in batches:
-            for at in range(0, batch.num_rows, 4096):
-                ids = batch.column(0).slice(at, 4096).to_pylist()
-                texts = batch.column(1).slice(at, 4096).to_pylist()
+            for at in range(0, batch.num_rows, 3 * GROUP):
+                ids = batch.column(0).slice(at, 3 * GROUP).to_pylist()
+                texts = batch.column(1).slice(at, 3 * GROUP).to_pylist()
                 found = [words(t) for t in texts]
                 coded = [model.ids(w) for w in found]
                 natural = model.network.score(coded)
