@@ -29,9 +29,9 @@ from pyspark.sql import functions as F
 from cubemix.llm import tokens
 
 CAPACITY = 1024
-PIECE = 256
+PIECE = 128
 WINDOWS = 96
-SLACK = 96  # tokens of a block that may stay empty
+SLACK = 400  # tokens of a block that may stay empty
 
 PIECES = (
     "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -98,17 +98,12 @@ class _Packer:
 
     def add(self, doc_id, ids: np.ndarray) -> None:
         whole, n = self.capacity, len(ids)
-        full = n // whole * whole
+        full = n // whole * whole  # where the remainder starts
         for start in range(0, full, whole):
             self._emit(doc_id, start, ids[start : start + whole], n, self.next_id, 0)
             self.next_id += 1
-        rest = n - full
-        parts = -(-rest // self.piece)
-        at = full
-        for p in range(parts):
-            end = full + rest * (p + 1) // parts
-            self._queue(doc_id, at, ids[at:end], n)
-            at = end
+        for at in range(full, n, self.piece):  # equal pieces and a smaller last one, which fills gaps
+            self._queue(doc_id, at, ids[at : at + self.piece], n)
 
     def _queue(self, doc_id, start, ids, n) -> None:
         room = self.target - self.load

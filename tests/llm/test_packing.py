@@ -11,7 +11,7 @@ from tokenizers import Tokenizer
 REFERENCE = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-def check(rows, docs, spare=0.05):
+def check(rows, docs, spare=0.01):
     want = defaultdict(list)
     for k, t in docs:
         want[k].append(np.array(REFERENCE.encode(t or "", add_special_tokens=False).ids + [0], dtype="<u4"))
