@@ -1,22 +1,11 @@
-"""The given tables, with explicit schemas."""
+"""The given tables and their star join."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-SCHEMAS = {
-    "region": "r_regionkey int, r_name string",
-    "nation": "n_nationkey int, n_name string, n_regionkey int",
-    "customer": "c_custkey long, c_name string, c_nationkey int, c_acctbal double, c_mktsegment string",
-    "supplier": "s_suppkey long, s_name string, s_nationkey int, s_acctbal double",
-    "part": "p_partkey long, p_name string, p_brand string, p_type string, p_size int, p_retailprice double",
-    "labels": "doc_id long, quality int, toxic int",
-    "benchmark": "item_id long, text string",
-}
-
-
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """A table of the folder; unknown columns are read as they are stored."""
+    """A table of the folder, columns as they are stored."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
