@@ -4,16 +4,20 @@ Counts.  Every training row adds to the counts of all its tokens: a task sums it
 row per word; words are then summed by Spark.  The counts of the most frequent words (``HEAD`` at most)
 go to the tasks; tokens of all other words meet their counts in a join.
 
-Model.  A gated recurrent unit reads the tokens; the vocabulary is the ``VOCABULARY`` most frequent words,
-the end token and one token for all other words.  The output softmax is factored: a class first, then a
+Model.  A gated recurrent unit reads the tokens; the vocabulary is the most frequent words (``VOCABULARY``,
+and ``GROWTH`` times the root of the number of training rows where that is more), the end token and one
+token for all other words.  The output softmax is factored: a class first, then a
 word within it; classes are bins of equal training mass by frequency.  Output biases start as the logs of
 the counts of the whole training part, so before any step the model is the unigram model.  A word outside
 the vocabulary has the chance of the other-words token times its share (c + 0.5) among all such words and
 one unseen word, so the chances of all words sum to one.
 
 Training is truncated backpropagation through time: windows of ``WINDOW`` tokens, the state carried from
-window to window, on whole documents of at most ``TEACH`` training rows (the least by a hash of the id: the
-one bounded sample here).  Scoring carries the state through the whole of every document.
+window to window.  The driver makes a first start on ``TEACH`` rows (the least by a hash of the id); then
+every training row is learned from by its own task.  Rows are dealt into ``ROUNDS`` by a hash; in a round each
+task moves its own copy of the network over its rows of that round, and the copies are averaged by their
+tokens, block by block in Spark, to start the next one.  Only the averaged network reaches the driver.
+Scoring carries the state through the whole of every document.
 
 Defined cases: null and empty texts are the end token alone; without training rows the base is
 log10(0.5 / 0.5) = 0 per token and the model has the end and other-words tokens only; repeated rows get
@@ -22,12 +26,14 @@ equal scores; a null doc_id counts as a training row; other columns do not take
 
 from __future__ import annotations
 
+import copy
 from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -42,6 +48,11 @@ WINDOW = 24
 TEACH = 800
 STREAMS = 48
 EPOCHS = 2
+GROWTH = 8
+ROUNDS = 3
+WIDE = 256  # streams of a task
+CHUNK = 1_000_000  # tokens that a task holds at a time
+BLOCK = 4096  # entries of the network that are averaged together
 GROUP = 768  # documents that are scored side by side
 
 END, OTHER = 0, 1
@@ -148,64 +159,78 @@ class Network:
                 out[picked[:live]] += gain.sum(axis=0)
         return out
 
-    def learn(self, tokens: np.ndarray, *, epochs: int = EPOCHS, streams: int = STREAMS, rate: float = 0.01) -> list[float]:
-        """Truncated backpropagation over the token sequence cut into parallel streams; mean loss per epoch."""
+    def learn(
+        self,
+        tokens: np.ndarray,
+        *,
+        epochs: int = EPOCHS,
+        streams: int = STREAMS,
+        rate: float = 0.01,
+        moments: Moments | None = None,
+        measure: bool = True,
+    ) -> list[float]:
+        """Truncated backpropagation over the token sequence cut into parallel streams; mean loss per epoch.
+        ``moments`` carries the optimiser on from an earlier call; tokens left over by the cut form one more stream."""
         n, count = self.back.shape[0], len(self.starts) - 1
-        length = len(tokens) // streams
-        if length < 2:
+        if not len(tokens):
             return []
+        streams = min(streams, len(tokens))
+        length = len(tokens) // streams
         cut = tokens[: length * streams].reshape(streams, length)
-        params = self.params()
-        first = [np.zeros_like(p) for p in params]
-        second = [np.zeros_like(p) for p in params]
-        turn, losses = 0, []
+        rest = tokens[length * streams :].reshape(1, -1)
+        moments = moments or Moments.fresh(self)
+        losses = []
         for _ in range(epochs):
-            h = np.zeros((streams, n), dtype=np.float32)
-            last = np.full(streams, END, dtype=np.int64)
             total = 0.0
-            for t0 in range(0, length, WINDOW):
-                block = cut[:, t0 : t0 + WINDOW]
-                inputs = np.column_stack([last, block[:, :-1]])
-                kept = []
-                for t in range(block.shape[1]):
-                    x, u = self.enter[inputs[:, t]], h @ self.back
-                    gates = _sigmoid(x[:, : 2 * n] + u[:, : 2 * n])
-                    z, r = gates[:, :n], gates[:, n:]
-                    new = np.tanh(x[:, 2 * n :] + r * u[:, 2 * n :])
-                    kept.append((h, u, z, r, new))
-                    h = new + z * (h - new)
-                states = np.stack([k[0] for k in kept[1:]] + [h]).reshape(-1, n)
-                targets = block.T.reshape(-1)
-                m = len(targets)
-                total -= float(self.log_chances(states, targets).sum())
-                grads = [np.zeros_like(p) for p in params]
-                d_states = self._output_gradient(states, targets, grads, count)
-                d_states = d_states.reshape(block.shape[1], streams, n)
-                d_h = np.zeros_like(h)
-                for t in range(block.shape[1] - 1, -1, -1):
-                    before, u, z, r, new = kept[t]
-                    d_h = d_h + d_states[t]
-                    d_new = d_h * (1 - z) * (1 - new * new)
-                    d_z = d_h * (before - new) * z * (1 - z)
-                    d_r = d_new * u[:, 2 * n :] * r * (1 - r)
-                    d_x = np.hstack([d_z, d_r, d_new])
-                    d_u = np.hstack([d_z, d_r, d_new * r])
-                    np.add.at(grads[0], inputs[:, t], d_x)
-                    grads[1] += before.T @ d_u
-                    d_h = d_h * z + d_u @ self.back.T
-                last = block[:, -1]
-                turn += 1
-                norm = np.sqrt(sum(float((g * g).sum()) for g in grads)) / m
-                scale = min(1.0, 1.0 / max(norm, 1e-9)) / m
-                pace = rate * np.sqrt(1 - 0.99**turn) / (1 - 0.9**turn)
-                for p, g, a, b in zip(params, grads, first, second):
-                    g *= scale
-                    a += 0.1 * (g - a)
-                    b += 0.01 * (g * g - b)
-                    p -= pace * a / (np.sqrt(b) + 1e-7)
-            losses.append(total / (length * streams))
+            for part in (rest, cut):
+                h = np.zeros((len(part), n), dtype=np.float32)
+                last = np.full(len(part), END, dtype=np.int64)
+                for t0 in range(0, part.shape[1], WINDOW):
+                    h, last, gain = self._window(part[:, t0 : t0 + WINDOW], h, last, count, rate, moments, measure)
+                    total -= gain
+            losses.append(total / len(tokens))
         return losses
 
+    def _window(self, block, h, last, count, rate, moments, measure):
+        n, streams = h.shape[1], len(block)
+        params = self.params()
+        inputs = np.column_stack([last, block[:, :-1]])
+        kept = []
+        for t in range(block.shape[1]):
+            x, u = self.enter[inputs[:, t]], h @ self.back
+            gates = _sigmoid(x[:, : 2 * n] + u[:, : 2 * n])
+            z, r = gates[:, :n], gates[:, n:]
+            new = np.tanh(x[:, 2 * n :] + r * u[:, 2 * n :])
+            kept.append((h, u, z, r, new))
+            h = new + z * (h - new)
+        states = np.stack([k[0] for k in kept[1:]] + [h]).reshape(-1, n)
+        targets = block.T.reshape(-1)
+        m = len(targets)
+        gain = float(self.log_chances(states, targets).sum()) if measure else 0.0
+        grads = [np.zeros_like(p) for p in params]
+        d_states = self._output_gradient(states, targets, grads, count)
+        d_states = d_states.reshape(block.shape[1], streams, n)
+        d_h = np.zeros_like(h)
+        entered = np.empty((block.shape[1], streams, 3 * n), dtype=h.dtype)
+        turned = np.empty_like(entered)
+        for t in range(block.shape[1] - 1, -1, -1):
+            before, u, z, r, new = kept[t]
+            d_h = d_h + d_states[t]
+            d_new = d_h * (1 - z) * (1 - new * new)
+            d_z = d_h * (before - new) * z * (1 - z)
+            d_r = d_new * u[:, 2 * n :] * r * (1 - r)
+            for d in (entered, turned):
+                d[t, :, :n], d[t, :, n : 2 * n] = d_z, d_r
+            entered[t, :, 2 * n :], turned[t, :, 2 * n :] = d_new, d_new * r
+            d_h = d_h * z + turned[t] @ self.back.T
+        read = inputs.T.reshape(-1)
+        order = np.argsort(read, kind="stable")
+        ids, starts = np.unique(read[order], return_index=True)
+        grads[0][ids] = np.add.reduceat(entered.reshape(m, -1)[order], starts, axis=0)
+        grads[1] += np.stack([k[0] for k in kept]).reshape(m, n).T @ turned.reshape(m, -1)
+        moments.move(params, grads, m, rate)
+        return h, block[:, -1], gain
+
     def _output_gradient(self, states, targets, grads, count) -> np.ndarray:
         cls = self.class_of[targets]
         logits = states @ self.to_class + self.class_bias
@@ -232,6 +257,31 @@ class Network:
         return d
 
 
+@dataclass
+class Moments:
+    """State of the optimiser."""
+
+    first: list[np.ndarray]
+    second: list[np.ndarray]
+    turn: int = 0
+
+    @staticmethod
+    def fresh(network: Network) -> Moments:
+        return Moments(*[[np.zeros_like(p) for p in network.params()] for _ in range(2)])
+
+    def move(self, params: list[np.ndarray], grads: list[np.ndarray], m: int, rate: float) -> None:
+        """One step against the gradients of the summed loss of m tokens."""
+        self.turn += 1
+        norm = np.sqrt(sum(float((g * g).sum()) for g in grads)) / m
+        scale = min(1.0, 1.0 / max(norm, 1e-9)) / m
+        pace = rate * np.sqrt(1 - 0.99**self.turn) / (1 - 0.9**self.turn)
+        for p, g, a, b in zip(params, grads, self.first, self.second):
+            g *= scale
+            a += 0.1 * (g - a)
+            b += 0.01 * (g * g - b)
+            p -= pace * a / (np.sqrt(b) + 1e-7)
+
+
 def _count(batches):
     """word, n: summed within the task; a task holds a bounded number of words at a time."""
     seen: Counter = Counter()
@@ -286,7 +336,7 @@ def most_frequent(counts: DataFrame, limit: int) -> DataFrame:
     return counts.where(step >= cut) if cut is not None else counts.limit(0)
 
 
-def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary: int = VOCABULARY) -> tuple[Trained, DataFrame]:
+def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary: int | None = None) -> tuple[Trained, DataFrame]:
     """The trained model, and the table word, n of all training counts."""
     rows = plain.where(fold("doc_id") != HELD_OUT)
     counts = settle(
@@ -298,11 +348,13 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
     total, distinct = (sums[0] or 0) + ends, sums[1] + (1 if ends else 0)
     top = [(bytes(r.word), r.n) for r in most_frequent(counts, head).collect()]
     top.sort(key=lambda x: (-x[1], x[0]))
+    if vocabulary is None:
+        vocabulary = max(VOCABULARY, int(GROWTH * np.sqrt(ends)))
     known = top[:vocabulary]
     other = (sums[0] or 0) - sum(n for _, n in known) + 0.5 * (sums[1] - len(known)) + 0.5
     masses = np.array([ends + 0.5, other] + [n + 0.5 for _, n in known])
     by_mass = np.concatenate([[END, OTHER], np.argsort(-masses[2:], kind="stable") + 2])
-    network = Network.fresh(masses[by_mass])
+    network = Network.fresh(masses[by_mass], classes=max(CLASSES, int(CLASSES * np.sqrt(len(known) / VOCABULARY))))
     ids = {w: i + 2 for i, (w, _) in enumerate(known)}
     trained = Trained(
         network, ids, {w: float(np.log10(n + 0.5)) for w, n in top}, ends, total, distinct, float(other)
@@ -316,9 +368,76 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
     )
     if picked:
         network.learn(np.concatenate([trained.ids(words(r.text)) for r in picked]))
+    for k in range(ROUNDS):
+        learn_round(rows, trained, k)
     return trained, counts
 
 
+def learn_round(rows: DataFrame, trained: Trained, k: int, rounds: int = ROUNDS) -> int:
+    """Move the network over all rows of round k: a copy per task, then the mean of the copies by their
+    tokens.  The number of tokens learned from."""
+    shared = rows.sparkSession.sparkContext.broadcast(trained)
+    rate = 0.01 / 2**k
+
+    def move(batches):
+        model = shared.value
+        network, held, size, done = copy.deepcopy(model.network), [], 0, 0
+        moments = Moments.fresh(network)
+
+        def learn():
+            tokens = np.concatenate(held)
+            wide = max(8, min(WIDE, len(tokens) // (40 * WINDOW)))  # some tens of steps also on few tokens
+            network.learn(tokens, epochs=1, streams=wide, rate=rate, moments=moments, measure=False)
+            return len(tokens)
+
+        for batch in batches:
+            for text in batch.column(0):
+                held.append(model.ids(words(text.as_py())).astype(np.int32))
+                size += len(held[-1])
+                if size >= CHUNK:
+                    done, size = done + learn(), 0
+                    held.clear()
+        if held:
+            done += learn()
+        if done:
+            flat = np.concatenate([p.reshape(-1) for p in network.params()])
+            parts = [flat[at : at + BLOCK].tobytes() for at in range(0, len(flat), BLOCK)]
+            task = TaskContext.get().partitionId()
+            for at in range(0, len(parts), 100):
+                some = parts[at : at + 100]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(range(at, at + len(some)), pa.int32()), pa.array([task] * len(some), pa.int32()),
+                     pa.array([done] * len(some), pa.int64()), pa.array(some, pa.binary())],
+                    names=["block", "task", "n", "entries"],
+                )
+
+    def mean(copies: pa.Table) -> pa.Table:
+        copies = copies.sort_by("task")
+        n = np.array(copies["n"].to_pylist(), dtype=float)
+        total = 0.0
+        for weight, entries in zip(n / n.sum(), copies["entries"]):
+            total = total + weight * np.frombuffer(entries.as_py(), dtype=np.float32)
+        return pa.table({
+            "block": copies["block"].slice(0, 1), "n": pa.array([int(n.sum())], pa.int64()),
+            "entries": pa.array([total.astype(np.float32).tobytes()], pa.binary()),
+        })
+
+    turn = F.pmod(F.xxhash64("doc_id", "text"), F.lit(rounds))
+    copies = settle(
+        rows.where(turn == k).select("text").mapInArrow(move, "block int, task int, n long, entries binary"), name="copies"
+    )
+    blocks = copies.groupBy("block").applyInArrow(mean, "block int, n long, entries binary").collect()
+    shared.unpersist()
+    if not blocks:
+        return 0
+    flat = np.frombuffer(b"".join(bytes(r.entries) for r in sorted(blocks, key=lambda r: r.block)), dtype=np.float32)
+    at = 0
+    for p in trained.network.params():
+        p[...] = flat[at : at + p.size].reshape(p.shape)
+        at += p.size
+    return blocks[0].n
+
+
 def _row_hash(doc_id, text: str | None) -> int:
     raw = f"{doc_id}:{text or ''}".encode("utf-8", "surrogatepass")
     return xxhash.xxh64_intdigest(raw) - (1 << 63)

@@ -109,3 +109,25 @@ def test_small_head_repeats_and_odd_rows(spark):
         assert (r.n_tokens, r.n_known, r.train_tokens) == w[1:4]
         assert abs(r.base_score - w[4]) < 1e-6 * max(1, abs(w[4])) and np.isfinite(r.score)
     assert R.score(frame.limit(0)).count() == 0
+
+
+def test_every_training_row_teaches(spark):
+    rng = random.Random(8)
+    rows = []
+    for i in range(600):
+        at = rng.randrange(20)
+        rows.append((i, " ".join(f"w{(at + j) % 20}" for j in range(60))))
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [r for r in R.score(frame, teach=1).collect() if zlib.crc32(str(r.doc_id).encode()) % 5 == 1]
+    tokens = sum(r.n_tokens for r in got)
+    assert sum(r.score - r.base_score for r in got) / tokens > 0.4  # without the other rows it stays at the base
+    kept = [t for i, t in rows if zlib.crc32(str(i).encode()) % 5 != 1]
+    plain = frame.where(R.fold("doc_id") != R.HELD_OUT)
+    trained, _ = R.train(frame, teach=1)
+    assert sum(R.learn_round(plain, trained, k) for k in range(R.ROUNDS)) == sum(len(t.split()) + 1 for t in kept)
+
+
+def test_vocabulary_grows_with_the_rows(spark):
+    frame = spark.range(100_000).selectExpr("id as doc_id", "concat('w', id % 3000) as text")
+    trained, _ = R.train(frame, teach=1)
+    assert len(trained.tokens) == int(R.GROWTH * np.sqrt(trained.ends)) > R.VOCABULARY
