@@ -9,6 +9,12 @@ original offsets kept; shorter ones (headings, licence lines, chance sentences)
 units a passage is found wherever it stands in a line: a cut falls behind each sentence end and each comma,
 behind each line end, and before each capital letter that follows white space.
 
+What the units miss (passages inside sentences, prose without capitals or signs, shouted texts) a second pass over
+the remaining texts takes, word by word: of every window of ``SPAN`` words that occurs more than once the
+earliest occurrence stays, and the words of all others go.  Windows of fewer than ``VARIETY`` different words stay.  First
+each window names its least hash of ``GRAM`` neighbouring words, one row per named place; only windows whose named
+words occur twice are then compared themselves.
+
 Only keys and positions are shuffled for the grouping, with a partial minimum per key before the shuffle,
 so a unit that a third of all documents hold costs one row per task.  The join back to the occurrences is
 an equi join that adaptive execution splits where one key is hot.  A document's repeats are gathered by
@@ -16,12 +22,17 @@ its id; their number is bounded by its own length.
 
 Defined cases: null text stays null and has no units; empty text has none; rows that share a doc_id (null
 ids included) and a unit number count as one occurrence, so a row repeated as a whole keeps what its first
-copy keeps; other columns pass through (one with the name chosen for ``removed`` is
+copy keeps (in the second pass: rows that share the doc_id and the remaining text); other columns pass through (one with the name chosen for ``removed`` is
 replaced).
 """
 
 from __future__ import annotations
 
+import re
+
+import numpy as np
+import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,6 +44,9 @@ SENTENCE = r"(?<=\n)(?!\s)|(?<=[.!?,]\s)(?!\s)|(?<=[\x20\t])(?=\p{Lu})"
 
 MIN_WORDS = 30
 UNIT_WORDS = 3  # words that a unit needs to count towards a run
+SPAN = 50
+GRAM = 20
+VARIETY = 15
 
 
 def _cut(text: Column, pattern: str) -> Column:
@@ -121,7 +135,7 @@ def repeated_runs(
     return gathered.select("k", _runs("marks", min_words).alias("runs")).where(F.size("runs") > 0)
 
 
-def dedup(
+def without_runs(
     docs: DataFrame,
     *,
     key: str = "doc_id",
@@ -130,7 +144,7 @@ def dedup(
     min_words: int = MIN_WORDS,
     removed: str = "removed",
 ) -> DataFrame:
-    """``docs`` with the repeated runs taken out of ``text``; the column ``removed`` lists their code point
+    """``docs`` with the repeated runs of units taken out of ``text``; the column ``removed`` lists their code point
     offsets in the original text as array<struct<start, end>>."""
     lost = repeated_runs(docs, key=key, text=text, pattern=pattern, min_words=min_words).select(
         F.col("k").alias("__lost_k"), F.col("runs").alias("__runs")
@@ -156,6 +170,172 @@ def dedup(
     )
 
 
+class Words:
+    """Windows of a text's words as numbers."""
+
+    def __init__(self):
+        self.known: dict[str, int] = {}
+
+    def hashes(self, text: str) -> np.ndarray:
+        if len(self.known) > 500_000:
+            self.known.clear()
+        get, out = self.known.get, []
+        for w in text.lower().split():
+            h = get(w)
+            if h is None:
+                h = self.known[w] = xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"))
+            out.append(h)
+        return np.array(out, dtype=np.uint64)
+
+    @staticmethod
+    def grams(hashes: np.ndarray, n: int) -> np.ndarray:
+        """One number per n neighbouring words."""
+        count = len(hashes) - n + 1
+        out = np.zeros(count, dtype=np.uint64)
+        for j in range(n):
+            out *= np.uint64(0x9E3779B97F4A7C15)
+            out += hashes[j : j + count]
+        return out
+
+    @staticmethod
+    def named(hashes: np.ndarray, grams: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The windows with enough different words, and the place of the least gram in each."""
+        order = np.argsort(hashes, kind="stable")
+        before = np.full(len(hashes), -1)
+        same = hashes[order[1:]] == hashes[order[:-1]]
+        before[order[1:][same]] = order[:-1][same]
+        view = np.lib.stride_tricks.sliding_window_view
+        starts = np.arange(len(hashes) - SPAN + 1)
+        varied = np.flatnonzero((view(before, SPAN) < starts[:, None]).sum(axis=1) >= VARIETY)
+        return varied, varied + view(grams, SPAN - GRAM + 1)[varied].argmin(axis=1)
+
+
+def _places(batches):
+    """k, th, h, at: the named grams of each text."""
+    words = Words()
+    for batch in batches:
+        for lo in range(0, batch.num_rows, 500):
+            part = batch.slice(lo, 500)
+            rows, found, at = [], [], []
+            for i, text in enumerate(part.column(2).to_pylist()):
+                hashes = words.hashes(text or "")
+                if len(hashes) < SPAN:
+                    continue
+                grams = words.grams(hashes, GRAM)
+                places = np.unique(words.named(hashes, grams)[1])
+                rows.append(np.full(len(places), i))
+                found.append(grams[places])
+                at.append(places)
+            if rows:
+                yield _rows(part, np.concatenate(rows), np.concatenate(found), np.concatenate(at))
+
+
+def _windows(batches):
+    """k, th, h, at: the windows of each text that name one of the given places."""
+    words = Words()
+    for batch in batches:
+        for i, (text, places) in enumerate(zip(batch.column(2), batch.column(3))):
+            hashes = words.hashes(text.as_py())
+            varied, named = words.named(hashes, words.grams(hashes, GRAM))
+            picked = varied[np.isin(named, places.values.to_numpy())]
+            yield _rows(batch, np.full(len(picked), i), words.grams(hashes, SPAN)[picked], picked)
+
+
+def _rows(batch, rows, hashes, at):
+    rows = pa.array(rows, pa.int64())
+    return pa.RecordBatch.from_arrays(
+        [batch.column(0).take(rows), batch.column(1).take(rows), pa.array(hashes.view(np.int64)), pa.array(at, pa.int32())],
+        names=["k", "th", "h", "at"],
+    )
+
+
+def _later(found: DataFrame, *, name: str, first_too: bool = False) -> DataFrame:
+    """k, th, places: the occurrences of what occurs more than once, without the earliest one or with it."""
+    rank = F.struct(F.col("k").isNull().alias("absent"), "k", "th", "at")
+    first = settle(
+        found.groupBy("h").agg(F.min(rank).alias("lo"), F.max(rank).alias("hi")).where("lo != hi")
+        .select("h", F.col("lo.k").alias("lo_k"), F.col("lo.th").alias("lo_th"), F.col("lo.at").alias("lo_at")),
+        name=name,
+    )
+    both = found.join(first.hint("merge"), "h")
+    if not first_too:
+        both = both.where(~(F.col("k").eqNullSafe(F.col("lo_k")) & (F.col("th") == F.col("lo_th")) & (F.col("at") == F.col("lo_at"))))
+    return both.groupBy("k", "th").agg(F.collect_set("at").alias("places"))
+
+
+def _without(text: str | None, removed: list | None, places: list[int] | None) -> tuple[str, list[dict]] | None:
+    """The text without the windows that start at the given words, and what is removed now, by offsets of
+    the original text, from which ``removed`` went before."""
+    if places is None:
+        return None
+    starts = [m.start() for m in re.finditer(r"\S+", text)] + [len(text)]
+    cuts: list[list[int]] = []
+    for p in sorted(places):
+        lo, hi = starts[p], starts[p + SPAN]
+        if cuts and lo <= cuts[-1][1]:
+            cuts[-1][1] = hi
+        else:
+            cuts.append([lo, hi])
+    kept = "".join(text[a:b] for a, b in zip([0] + [c[1] for c in cuts], [c[0] for c in cuts] + [len(text)]))
+    out: list[list[int]] = []
+    gone, at, earlier = 0, 0, [(r["start"], r["end"]) for r in removed]
+    spans = []
+    for lo, hi in cuts:
+        while at < len(earlier) and earlier[at][0] - gone <= lo:
+            gone += earlier[at][1] - earlier[at][0]
+            at += 1
+        first = lo + gone
+        while at < len(earlier) and earlier[at][0] - gone < hi:
+            gone += earlier[at][1] - earlier[at][0]
+            at += 1
+        spans.append((first, hi + gone))
+    for lo, hi in sorted(spans + earlier):
+        if out and lo <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], hi)
+        else:
+            out.append([lo, hi])
+    return kept, [{"start": lo, "end": hi} for lo, hi in out]
+
+
+def without_windows(docs: DataFrame, *, key: str, text: str, removed: str) -> DataFrame:
+    """``docs`` (as ``without_runs`` gives them) without repeated windows of words."""
+    plain = docs.select(F.col(key).alias("k"), F.xxhash64(text).alias("th"), F.col(text).alias("t"))
+    kind = docs.schema[key].dataType.simpleString()
+    shape = f"k {kind}, th long, h long, at int"
+    same = lambda a, b: F.col(f"{a}k").eqNullSafe(F.col(f"{b}k")) & (F.col(f"{a}th") == F.col(f"{b}th"))
+    named = settle(plain.mapInArrow(_places, shape).distinct(), name="places")
+    twice = _later(named, name="grams", first_too=True).toDF("p_k", "p_th", "places")
+    windows = settle(
+        plain.join(twice, same("", "p_")).select("k", "th", "t", "places").mapInArrow(_windows, shape).distinct(), name="windows"
+    )
+    lost = _later(windows, name="spans").toDF("__w_k", "__w_th", "__places")
+    both = docs.join(lost, F.col(key).eqNullSafe(F.col("__w_k")) & (F.xxhash64(text) == F.col("__w_th")), "left")
+    pieces = F.udf(_without, "struct<t:string,r:array<struct<start:int,end:int>>>", useArrow=False)
+    hit = lambda c: F.when(F.col("__places").isNotNull(), F.col(c))  # noqa: E731  the function runs on all rows
+    out = both.withColumn("__new", pieces(hit(text), hit(removed), "__places"))
+    new = {text: F.col("__new.t"), removed: F.col("__new.r")}
+    return out.select(
+        *[F.when(F.col("__new").isNotNull(), new[c]).otherwise(F.col(c)).alias(c) if c in new else F.col(c) for c in docs.columns]
+    )
+
+
+def dedup(
+    docs: DataFrame,
+    *,
+    key: str = "doc_id",
+    text: str = "text",
+    pattern: str = SENTENCE,
+    min_words: int = MIN_WORDS,
+    removed: str = "removed",
+) -> DataFrame:
+    """``docs`` without repeated runs of units and repeated windows of words; the column ``removed`` lists
+    their code point offsets in the original text as array<struct<start, end>>."""
+    rough = settle(
+        without_runs(docs, key=key, text=text, pattern=pattern, min_words=min_words, removed=removed), name="rough"
+    )
+    return without_windows(rough, key=key, text=text, removed=removed)
+
+
 def op7_substring_dedup(spark, sf_dir):
     """One row per document: its text without repeated passages, and where they stood."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")

@@ -93,3 +93,50 @@ def test_empty_table_and_extra_columns(spark):
     assert D.dedup(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     frame = spark.createDataFrame([(None, "a b", 1, 2, 3)], "doc_id long, text string, k int, at int, h int")
     assert D.dedup(frame).collect()[0].h == 3
+
+
+def test_long_passages_go_whatever_their_form(spark):
+    prose = " ".join(f"word{i} of" for i in range(30))
+    shout = " ".join(f"SHOUT{i}" for i in range(60))
+    title = " ".join(f"Title{i}" for i in range(60))
+    rows = [
+        (1, f"begin {prose} one {shout} two {title} end"),
+        (2, f"else {prose} three"),
+        (3, f"Quite {shout} four"),
+        (4, f"{PASSAGE} é {title} five"),
+        (5, f"{PASSAGE} six {prose}"),
+        (5, f"{PASSAGE} six {prose}"),
+        (None, prose),
+    ]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    got = D.dedup(frame).collect()
+    kept = sorted(((r.doc_id, r.text) for r in got), key=str)
+    want = [(1, rows[0][1]), (2, "else three"), (3, "Quite four"), (4, f"{PASSAGE} é five"), (5, "six "), (5, "six "), (None, "")]
+    assert kept == sorted(want, key=str)
+    whole = dict(rows)
+    for r in got:
+        left, at = "", 0
+        for s in r.removed:
+            left += whole[r.doc_id][at : s.start]
+            at = s.end
+        assert left + whole[r.doc_id][at:] == r.text
+
+
+def test_whole_table_equals_units_then_windows(spark, sf):
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    rough = brute(rows, D.MIN_WORDS)
+    seen, want = set(), {}
+    for k in sorted(rough):
+        text, gone = rough[k], set()
+        starts = [m.start() for m in re.finditer(r"\S+", text)] + [len(text)]
+        words = text.lower().split()
+        for i in range(len(words) - D.SPAN + 1):
+            window = tuple(words[i : i + D.SPAN])
+            if len(set(window)) < D.VARIETY:
+                continue
+            if window in seen:
+                gone |= set(range(starts[i], starts[i + D.SPAN]))
+            seen.add(window)
+        want[k] = "".join(c for i, c in enumerate(text) if i not in gone)
+    got = {r.doc_id: r.text or "" for r in D.op7_substring_dedup(spark, sf).collect()}
+    assert got == want != rough
