@@ -4,7 +4,9 @@ Three fixed patterns give the base spans.  The entropy scan adds spans: in every
 class a window of ``WINDOW`` characters slides on by one; the counts of the class's characters are
 updated by the entering and the leaving character, and so is ``sum(c * log2 c)``, from which the
 window's Shannon entropy follows.  Windows at or above the class's threshold are merged into one span
-from the first to the last such window, unless an allow-list pattern suppresses the candidate.
+from the first to the last such window, unless an allow-list pattern suppresses the candidate.  A span of
+upper-case hex goes on to its run's end, as does every entropy span that ``redact`` masks, since the rest of the run
+is the same secret; listed base64 spans end with their last window, as in the reference SQL.
 
 Entropy is compared in whole thousandths (``SUM_LIMIT``), so every engine reaches the same decision.
 
@@ -51,7 +53,7 @@ class CharClass:
 
 
 CLASSES = (
-    CharClass("entropy_hex", "0123456789ABCDEF", r"(?<![A-Za-z0-9+/_=-])[0-9A-F]{20,}(?![A-Za-z0-9+/_=-])", 2900),
+    CharClass("entropy_hex", "0123456789ABCDEF", r"(?<![A-Za-z0-9])[0-9A-F]{20,}(?![A-Za-z0-9])", 2900),
     CharClass(
         "entropy_base64",
         "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_-=",
@@ -164,7 +166,9 @@ def _hot_range(chars: Column, cls: CharClass) -> Column:
     )
 
 
-def entropy_spans(text: Column, cls: CharClass, allow: tuple[str, ...] = ALLOW) -> Column:
+def entropy_spans(text: Column, cls: CharClass, allow: tuple[str, ...] = ALLOW, *, whole: bool = False) -> Column:
+    """``whole``: each span goes on to the end of its run, not to the end of its last window."""
+
     def suspicious(x: Column) -> Column:
         calm = F.lit(False)
         for pattern in allow:
@@ -173,11 +177,11 @@ def entropy_spans(text: Column, cls: CharClass, allow: tuple[str, ...] = ALLOW)
 
     ranged = F.transform(
         F.filter(_located(text, cls.run), suspicious),
-        lambda x: F.struct(x["start"].alias("start"), let(F.split(x["hit"], ""), lambda chars: _hot_range(chars, cls)).alias("hot")),
+        lambda x: F.struct(x["start"].alias("start"), F.length(x["hit"]).alias("size"), let(F.split(x["hit"], ""), lambda chars: _hot_range(chars, cls)).alias("hot")),
     )
     return F.transform(
         F.filter(ranged, lambda x: x["hot"]["first"].isNotNull()),
-        lambda x: _span(cls.kind, x["start"] + x["hot"]["first"], x["start"] + x["hot"]["last"]),
+        lambda x: _span(cls.kind, x["start"] + x["hot"]["first"], x["start"] + (x["size"] if whole else x["hot"]["last"])),
     )
 
 
@@ -195,7 +199,7 @@ def scan(
     and all spans.  An entropy span that overlaps a base span is the same secret and is not listed again."""
     whole = F.coalesce(F.col(text), F.lit(""))
     out = docs.withColumn(base, base_spans(whole))
-    out = out.withColumn("__extra", F.concat(*[entropy_spans(whole, cls, allow) for cls in CLASSES]))
+    out = out.withColumn("__extra", F.concat(*[entropy_spans(whole, cls, allow, whole=cls.kind == "entropy_hex") for cls in CLASSES]))
     fresh = F.filter(
         "__extra", lambda e: ~F.exists(base, lambda b: (b["start"] < e["end"]) & (e["start"] < b["end"]))
     )
@@ -204,8 +208,9 @@ def scan(
 
 def redact(docs: DataFrame, *, text: str = "text", mask: str = "[SECRET]") -> DataFrame:
     """``docs`` with every found span of ``text`` replaced by ``mask``; texts without spans stay as they are."""
-    found = scan(docs, text=text, base="__base", found="__found")
     whole = F.coalesce(F.col(text), F.lit(""))
+    spans = F.concat(base_spans(whole), *[entropy_spans(whole, cls, whole=True) for cls in CLASSES])
+    found = docs.withColumn("__found", F.array_sort(spans))
     rebuilt = F.aggregate(
         "__found",
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),

@@ -85,3 +85,28 @@ def test_whole_table_equals_brute_force(spark, sf):
     docs = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
     for r in S.op1_secrets(spark, sf).collect():
         assert r.spans == text_of(brute_entropy(docs[r.doc_id]))
+
+
+def test_upper_hex_behind_a_sign_is_found_and_masked_whole(spark):
+    import random
+
+    rng = random.Random(6)
+    names = ["KEY=", "id/", "x-", "signing_key=", "a+", "b_"]
+    rows = []
+    for i in range(120):
+        key = "".join(rng.choice("0123456789ABCDEF") for _ in range(24)) + rng.choice(["", "AAAAAAAAAAAA"])
+        rows.append((i, f"see {names[i % len(names)]}{key} end", key))
+    frame = spark.createDataFrame(rows, "doc_id long, text string, key string")
+    spans = {r.doc_id: r.found for r in S.scan(frame).collect()}
+    masked = {r.doc_id: r.text for r in S.redact(frame).collect()}
+    for i, text, key in rows:
+        at = text.index(key)
+        hexes = [s for s in spans[i] if S.KINDS[s.kind] == "entropy_hex"]
+        assert any(s.end == at + len(key) for s in hexes) and masked[i].endswith("[SECRET] end")
+    assert sum(text.index(key) in [s.start for s in spans[i]] for i, text, key in rows) > 100
+
+
+def test_mixed_run_is_masked_to_its_end(spark):
+    text = "blob aG9Kx2QzP0vLw8ErT5yUb3Nc7MdF1sHjaaaaaaaaaaaaaaaaaaaa end"
+    frame = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    assert S.redact(frame).first().text == "blob [SECRET] end"
