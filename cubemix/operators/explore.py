@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import heapq
+from collections.abc import Iterator
+from itertools import islice
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cubemix.functions.columns import ranges
-from cubemix.operators.cube import Cube
+from cubemix.operators.cube import MAX_CELLS, Cube, with_zeros
 from cubemix.operators.loglinear import LogLinearModel, backward_eliminate
 from cubemix.operators.mixture import MixtureModel
 from cubemix.operators.storage import settled
@@ -79,18 +83,58 @@ def subcube_loglinear(cube: Cube, model: MixtureModel, m: int, **how) -> tuple[L
     return backward_eliminate(Cube(cube.names, cells, cube.dictionaries, cube.cards), **how)
 
 
-def outliers(cube: Cube, model, *, kind: str = "pearson", k: int = 20) -> DataFrame:
-    """The k cells that differ most from the model: codes, n, e, residual, by absolute residual.
+def heaviest_cells(model: MixtureModel) -> Iterator[tuple[int, ...]]:
+    """Codes of the grid's cells by falling probability, best first: a started cell is bounded by the largest
+    entries of the dimensions still open."""
+    tops = [np.ones(model.m)]
+    for f in reversed(model.factors):
+        tops.append(tops[-1] * f.max(axis=0))
+    tops.reverse()
+    heap = [(-float((model.weights * tops[0]).sum()), (), np.asarray(model.weights, dtype=float))]
+    while heap:
+        _, codes, share = heapq.heappop(heap)
+        d = len(codes)
+        if d == len(model.factors):
+            yield codes
+            continue
+        shares = share * model.factors[d]
+        for c, bound in enumerate((shares * tops[d + 1]).sum(axis=1)):
+            if bound > 0:
+                heapq.heappush(heap, (-float(bound), (*codes, c), shares[c]))
+
+
+def empty_cells(cube: Cube, model: MixtureModel, k: int) -> DataFrame:
+    """codes, n = 0: the k empty cells of the largest expected counts."""
+    shape = ", ".join(f"{c} int" for c in cube.codes)
+    walk, size = heaviest_cells(model), max(4 * k, 1000)
+    found: list[tuple] = []
+    while len(found) < k and (part := list(islice(walk, size))):
+        asked = cube.spark.createDataFrame(part, shape)
+        full = {tuple(r) for r in cube.cells.join(F.broadcast(asked), cube.codes, "left_semi").select(*cube.codes).collect()}
+        found += [p for p in part if p not in full]
+        size = min(2 * size, 100_000)
+    return cube.spark.createDataFrame([(*p, 0.0) for p in found[:k]], f"{shape}, n double")
+
+
+def outliers(cube: Cube, model, *, kind: str = "pearson", k: int = 20, max_cells: int = MAX_CELLS) -> DataFrame:
+    """The k cells, empty ones included, that differ most from the model: codes, n, e, residual, by absolute
+    residual.  Up to ``max_cells`` the whole grid is scored; beyond, the stored cells and the k empty cells with
+    the largest expected counts, which the walk finds for mixtures (an empty cell's residual grows with it).
 
     ``kind``: pearson, deviance, adjusted (pearson over the square root of 1 - s)."""
     total = F.lit(cube.total)
-    cells = model.prob(cube.cells).withColumn("e", F.col("s") * total)
+    if cube.n_cells <= max_cells:
+        scored = with_zeros(cube, max_cells=max_cells)
+    else:
+        stored = cube.cells.select(*cube.codes, F.col("n").cast("double").alias("n"))
+        scored = stored.unionByName(empty_cells(cube, model, k))
+    cells = model.prob(scored).withColumn("e", F.col("s") * total)
     n, e = F.col("n"), F.greatest(F.col("e"), F.lit(1e-300))
     pearson = (n - e) / F.sqrt(e)
     sign = F.when(n >= e, 1.0).otherwise(-1.0)
     residual = {
         "pearson": pearson,
-        "deviance": sign * F.sqrt(F.greatest(2 * (n * F.log(n / e) - (n - e)), F.lit(0.0))),
+        "deviance": sign * F.sqrt(F.greatest(2 * (F.when(n > 0, n * F.log(n / e)).otherwise(0.0) - (n - e)), F.lit(0.0))),
         "adjusted": pearson / F.sqrt(F.greatest(1 - F.col("s"), F.lit(1e-12))),
     }[kind]
     out = cells.withColumn("residual", residual).orderBy(F.desc(F.abs("residual")), *cube.codes).limit(k)

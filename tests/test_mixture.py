@@ -208,3 +208,17 @@ def test_planted_truth_is_found(spark):
     assert [next(r["m"] for r in rows if r[f"chosen_{c}"]) for c in ("aic", "bic")] == [3, 3]
     assert np.allclose(sorted(models[3].weights), [0.2, 0.3, 0.5], atol=0.01)
     assert abs(rows[2]["g2"] - 116.0) < 0.5 and rows[2]["df"] == 114
+
+
+def test_outliers_list_unexpected_gaps(spark):
+    from cubemix.operators.cube import literal_cube
+
+    counts = np.full((4, 5), 100.0)
+    counts[1, 2] = 0
+    counts[3, 4] = 130
+    cube = literal_cube(spark, ("a", "b"), (tuple("pqrs"), tuple("vwxyz")), counts)
+    model = M.fit_mixture(cube, 1)
+    for kind in ("pearson", "deviance", "adjusted"):
+        whole, walked = (explore.outliers(cube, model, kind=kind, k=4, max_cells=x).collect() for x in (20, 5))
+        assert (whole[0].n, whole[0].a, whole[0].b) == (0, "q", "x") and whole[0].residual < -5
+        assert [(r.n, r.e, r.residual) for r in whole] == [(r.n, r.e, r.residual) for r in walked]
