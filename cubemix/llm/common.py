@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -14,23 +15,42 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is configured."""
-    found = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not found:
-        found = spark.conf.get("cubemix.scratch.dir", None)
+    """The folder that driver and executors share.  Where none is configured, a local session has a temporary
+    one; on a cluster that would be a folder that others don't see, so it is an error."""
+    found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("cubemix.scratch.dir", None)
     if not found:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         found = f"file://{tempfile.mkdtemp(prefix='cubemix-')}"
         spark.conf.set("cubemix.scratch.dir", found)
     return found
 
 
-def settle(df: DataFrame, *, name: str = "part") -> DataFrame:
+def settle(df: DataFrame, *, name: str = "part", codec: str | None = None) -> DataFrame:
     """Write ``df`` as Parquet into the shared folder and read it back: lineage is cut, and a lost
     executor costs a reread instead of a recomputation."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/cubemix/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    (df.write.option("compression", codec) if codec else df.write).parquet(path)
+    found = spark.read.schema(df.schema).parquet(path)
+    found.settled_at = path
+    return found
+
+
+def discard(*frames: DataFrame) -> None:
+    """Delete the folders of settled frames that no later plan reads."""
+    for frame in frames:
+        context = frame.sparkSession.sparkContext
+        path = context._jvm.org.apache.hadoop.fs.Path(frame.settled_at)
+        path.getFileSystem(context._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def spare(df: DataFrame, name: str, *others: str) -> str:
+    """A column name that ``df`` doesn't have, nor one of ``others``."""
+    taken = {c.lower() for c in [*df.columns, *others]}
+    while (name := f"_{name}") in taken:
+        pass
+    return name
 
 
 def whole_text(column: str = "text"):

@@ -1,46 +1,48 @@
 """Removal of text that repeats across a corpus, by hashing its lines, paragraphs or sentences.
 
-A text is cut into units that together are the whole text.  A unit is normalised (letter case, runs of
-white space, white space at both ends); its key is a 64-bit hash with its normalised length.  Keys are
-grouped over all documents; the earliest occurrence, by (doc_id, unit number), stays, and every other
-occurrence is a repeat.  Runs of neighbouring repeats with ``min_words`` words or more go, with their
-original offsets kept; shorter ones (headings, licence lines, chance sentences) stay.  Units of fewer than
-``UNIT_WORDS`` words repeat by chance: they may stand inside a run but do not count towards its words.  With sentences as
-units a passage is found wherever it stands in a line: a cut falls behind each sentence end and each comma,
-behind each line end, and before each capital letter that follows white space.
+A text is a row of tokens: a word and the white space behind it.  Units are runs of tokens that together are the
+whole text; with sentences as units a passage is found wherever it stands in a line: a cut falls behind each
+sentence end and each comma, behind each line end, and before each capital letter that follows white space.
+A unit is normalised (letter case, white space) by what its key is made of: 96 bits over the hashes of its words
+in lower case.  Keys are grouped over all documents; the earliest occurrence, by (doc_id, text digest, unit
+number), stays, and every other occurrence is a repeat.  Runs of neighbouring repeats with ``min_words`` words or
+more go, with their original offsets kept; shorter ones (headings, licence lines, chance sentences) stay.  Units of
+fewer than ``UNIT_WORDS`` words repeat by chance: they may stand inside a run but do not count towards its words.
 
 What the units miss (passages inside sentences, prose without capitals or signs, shouted texts) a second pass over
 the remaining texts takes, word by word: of every window of ``SPAN`` words that occurs more than once the
-earliest occurrence stays, and the words of all others go.  Windows of fewer than ``VARIETY`` different words stay.  First
-each window names its least hash of ``GRAM`` neighbouring words, one row per named place; only windows whose named
-words occur twice are then compared themselves.
-
-Only keys and positions are shuffled for the grouping, with a partial minimum per key before the shuffle,
-so a unit that a third of all documents hold costs one row per task.  The join back to the occurrences is
-an equi join that adaptive execution splits where one key is hot.  A document's repeats are gathered by
-its id; their number is bounded by its own length.
-
-Defined cases: null text stays null and has no units; empty text has none; rows that share a doc_id (null
-ids included) and a unit number count as one occurrence, so a row repeated as a whole keeps what its first
-copy keeps (in the second pass: rows that share the doc_id and the remaining text); other columns pass through (one with the name chosen for ``removed`` is
-replaced).
+earliest occurrence stays, and the words of all others go.  Windows of fewer than ``VARIETY`` different words stay.
+First each window names its least hash of ``GRAM`` neighbouring words, one row per named place; only windows whose
+named words occur twice are then compared themselves.
+
+A row's rank is one number made of its id and its text's digest: rows that share an id (null ids included) but not
+the text are different rows, and no row's repeats are ever applied to another text.  An occurrence that has an
+earlier one in its own text is marked where it is found, so the grouping over all documents needs the least rank
+and a count only, both summed before the shuffle: a unit that a third of all documents hold costs one row per
+task.  The join back to the occurrences is an equi join that adaptive execution splits where one key is hot.  A
+document's repeats are gathered by its rank; their number is bounded by its own length.
+
+Defined cases: null text stays null and has no units; empty text has none; rows with equal id and equal text are
+one row, so each copy keeps what the first keeps; rows with one id and different texts are ranked by the texts'
+digests; null ids come last; ids of other types than integers are ranked by a hash; other columns pass through (one
+with the name chosen for ``removed`` is replaced).
 """
 
 from __future__ import annotations
 
 import re
+from decimal import Decimal
 
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from cubemix.llm.common import let, settle
+from cubemix.llm.common import discard, settle, spare
 
-LINE = r"(?<=\n)(?!\s)"
-PARAGRAPH = r"(?<=\n\s{0,9}\n)(?!\s)"
-SENTENCE = r"(?<=\n)(?!\s)|(?<=[.!?,]\s)(?!\s)|(?<=[\x20\t])(?=\p{Lu})"
+LINE, PARAGRAPH, SENTENCE = "line", "paragraph", "sentence"
 
 MIN_WORDS = 30
 UNIT_WORDS = 3  # words that a unit needs to count towards a run
@@ -48,275 +50,334 @@ SPAN = 50
 GRAM = 20
 VARIETY = 15
 
+_TOKEN = re.compile(r"\S+\s*")
+_GAP_LINES = re.compile(r"\n\s{0,9}\n\Z")
+_LINE_END, _BLANK_LINE, _STOP, _SPACE, _CAPITAL = 1, 2, 4, 8, 16
+_BASES = (0x9E3779B97F4A7C15, 0xD1B54A32D192ED03)
+_ROWS, _TOKENS = 500, 200_000  # of texts that are worked on at once
+_NONE = "array<struct<start:int,end:int>>"
 
-def _cut(text: Column, pattern: str) -> Column:
-    return F.split(F.coalesce(text, F.lit("")), pattern, -1)
-
-
-def units(docs: DataFrame, *, key: str, text: str, pattern: str) -> DataFrame:
-    """key, at (unit number), h and size (the unit's key), words."""
-    cut = docs.select(F.col(key).alias("k"), F.posexplode(_cut(F.col(text), pattern)).alias("at", "unit"))
-    norm = F.trim(F.regexp_replace(F.lower("unit"), r"\s+", " "))
-    words = F.length("norm") - F.length(F.translate("norm", " ", "")) + 1
-    return (
-        cut.select("k", "at", norm.alias("norm"))
-        .where("norm != ''")
-        .select(
-            "k",
-            "at",
-            F.xxhash64("norm").alias("h"),
-            F.length("norm").alias("size"),
-            F.when(words >= UNIT_WORDS, words).otherwise(0).alias("words"),
-        )
-    )
 
+def _behind(space: str, word: str) -> int:
+    """What a cut may follow from: the white space behind a word."""
+    mark = 0
+    if space.endswith("\n"):
+        mark = _LINE_END | (_BLANK_LINE if _GAP_LINES.search(space) else 0)
+    elif space.endswith((" ", "\t")):
+        mark = _SPACE
+    if len(space) == 1 and word.endswith((".", "!", "?", ",")):
+        mark |= _STOP
+    return mark
 
-def repeats(docs: DataFrame, *, key: str, text: str, pattern: str) -> DataFrame:
-    """k, at, words: the occurrences of units that are not the earliest of their kind."""
-    found = units(docs, key=key, text=text, pattern=pattern)
-    rank = F.struct(F.col("k").isNull().alias("absent"), F.col("k").alias("k"), F.col("at").alias("at"))
-    first = settle(  # written, so that both sides of the join are shuffled and a hot key can be split
-        found.groupBy("h", "size")
-        .agg(F.min(rank).alias("lo"), F.max(rank).alias("hi"))
-        .where("lo != hi")
-        .select("h", "size", F.col("lo.k").alias("lo_k"), F.col("lo.at").alias("lo_at")),
-        name="first",
-    )
-    return (
-        found.join(first.hint("merge"), ["h", "size"])
-        .where(~(F.col("k").eqNullSafe(F.col("lo_k")) & (F.col("at") == F.col("lo_at"))))
-        .select("k", "at", "words")
-    )
 
+class Tokens(dict):
+    """token -> number; what is known of each token stands in three lists."""
 
-def _runs(marks: str, min_words: int) -> Column:
-    """array<struct<lo, hi>> of unit numbers: runs of neighbours in the sorted marks, long enough ones only."""
-    last = F.struct(F.lit(-9).alias("lo"), F.lit(-9).alias("hi"), F.lit(0).alias("words"))
-    none = F.expr("cast(array() as array<struct<lo:int,hi:int,words:int>>)")
-    walked = F.aggregate(
-        marks,
-        F.struct(last.alias("open"), none.alias("done")),
-        lambda st, m: F.when(
-            m["at"] <= st["open"]["hi"] + 1,
-            F.struct(
-                F.struct(
-                    st["open"]["lo"].alias("lo"),
-                    m["at"].alias("hi"),
-                    (st["open"]["words"] + F.when(m["at"] > st["open"]["hi"], m["words"]).otherwise(0)).alias("words"),
-                ).alias("open"),
-                st["done"].alias("done"),
-            ),
-        ).otherwise(
-            F.struct(
-                F.struct(m["at"].alias("lo"), m["at"].alias("hi"), m["words"].alias("words")).alias("open"),
-                F.when(st["open"]["words"] >= min_words, F.concat(st["done"], F.array(st["open"])))
-                .otherwise(st["done"])
-                .alias("done"),
+    def __init__(self):
+        super().__init__()
+        self.hashes, self.marks, self.sizes, self.held = [], [], [], 0
+
+    def __missing__(self, token: str) -> int:
+        word = token.rstrip()
+        number = self[token] = len(self.sizes)
+        self.hashes.append(xxhash.xxh64_intdigest(word.lower().encode("utf-8", "surrogatepass")))
+        self.marks.append(_behind(token[len(word) :], word) | (_CAPITAL if word[0].isupper() else 0))
+        self.sizes.append(len(token))
+        self.held += len(token) + 200
+        return number
+
+    def fresh(self) -> Tokens:
+        """Itself, or an empty one once this one is large."""
+        return self if self.held < 150_000_000 else Tokens()
+
+
+class _Powers:
+    """Powers of an odd base modulo 2**64, and their inverses."""
+
+    def __init__(self, base: int):
+        self.base, self.up, self.down = base, np.ones(1, np.uint64), np.ones(1, np.uint64)
+
+    def upto(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(self.up) < n:
+            inverse = pow(self.base, -1, 1 << 64)
+            make = lambda b: np.cumprod(np.concatenate([[np.uint64(1)], np.full(2 * n, b, np.uint64)]))
+            self.up, self.down = make(self.base), make(inverse)
+        return self.up, self.down
+
+
+_POWERS = [_Powers(b) for b in _BASES]
+
+
+class Texts:
+    """Some texts side by side: their tokens are numbered on through all of them; text i has the tokens from
+    ``bounds[i]`` up to ``bounds[i + 1]``."""
+
+    def __init__(self, tokens: Tokens, texts: list[str | None]):
+        look, found, self.leads = tokens.__getitem__, [], []
+        for text in texts:
+            parts = _TOKEN.findall(text or "")
+            found.append(np.fromiter(map(look, parts), np.int64, len(parts)))
+            self.leads.append((text or "")[: len(text or "") - sum(map(len, parts))] if not parts or text[0] != parts[0][0] else "")
+        self.bounds = np.concatenate([[0], np.cumsum([len(f) for f in found])]).astype(np.int64)
+        ids = np.concatenate(found) if found else np.zeros(0, np.int64)
+        self.n = len(ids)
+        self.words = np.array(tokens.hashes, np.uint64)[ids]
+        self.marks = np.array(tokens.marks, np.uint8)[ids]
+        self.sizes = np.array(tokens.sizes, np.int64)[ids]
+        self._sums: dict[int, np.ndarray] = {}
+
+    def text_of(self, places: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.bounds, places, "right") - 1
+
+    def keys(self, starts: np.ndarray, ends: np.ndarray, which: int = 0) -> np.ndarray:
+        """One number per range of tokens, from the words alone."""
+        up, down = _POWERS[which].upto(self.n + 1)
+        if which not in self._sums:
+            self._sums[which] = np.concatenate([[np.uint64(0)], np.cumsum(self.words * up[: self.n])])
+        sums = self._sums[which]
+        return (sums[ends] - sums[starts]) * down[starts]
+
+    def pair(self, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Keys of 96 bits."""
+        second = (self.keys(starts, ends, 1) >> np.uint64(32)).astype(np.uint32).view(np.int32)
+        return self.keys(starts, ends).view(np.int64), second
+
+    def starts(self, kind: str) -> np.ndarray:
+        """The tokens that units start with."""
+        before = np.concatenate([[0], self.marks[:-1]]).astype(np.uint8)
+        if kind == LINE:
+            cut = before & _LINE_END > 0
+        elif kind == PARAGRAPH:
+            cut = before & _BLANK_LINE > 0
+        else:
+            cut = (before & (_LINE_END | _STOP) > 0) | ((before & _SPACE > 0) & (self.marks & _CAPITAL > 0))
+        cut[self.bounds[:-1][self.bounds[:-1] < self.bounds[1:]]] = True
+        return np.flatnonzero(cut)
+
+    def offsets(self, i: int, kind: str | None = None) -> np.ndarray:
+        """Where the tokens of text i start, in code points, and where the text ends.  A first unit that no cut
+        divides from white space before it starts with that."""
+        lo, hi = self.bounds[i], self.bounds[i + 1]
+        lead = self.leads[i]
+        out = len(lead) + np.concatenate([[0], np.cumsum(self.sizes[lo:hi])])
+        if kind and lead and hi > lo:
+            mark = _behind(lead, "")
+            cut = {LINE: mark & _LINE_END, PARAGRAPH: mark & _BLANK_LINE}.get(
+                kind, mark & _LINE_END or (mark & _SPACE and self.marks[lo] & _CAPITAL)
             )
-        ),
-        lambda st: F.when(st["open"]["words"] >= min_words, F.concat(st["done"], F.array(st["open"]))).otherwise(
-            st["done"]
-        ),
-    )
-    return F.transform(walked, lambda r: F.struct(r["lo"].alias("lo"), r["hi"].alias("hi")))
+            out[0] = out[0] if cut else 0
+        return out
 
 
-def repeated_runs(
-    docs: DataFrame,
-    *,
-    key: str = "doc_id",
-    text: str = "text",
-    pattern: str = SENTENCE,
-    min_words: int = MIN_WORDS,
-) -> DataFrame:
-    """k, runs: one row per document that loses text; runs of unit numbers, both ends inclusive."""
-    marks = repeats(docs, key=key, text=text, pattern=pattern)
-    gathered = marks.groupBy("k").agg(F.array_sort(F.collect_list(F.struct("at", "words"))).alias("marks"))
-    return gathered.select("k", _runs("marks", min_words).alias("runs")).where(F.size("runs") > 0)
+def _groups(column, tokens: Tokens):
+    """The texts of an Arrow column in groups of bounded size: first row and texts."""
+    at, held, size = 0, [], 0
+    for i, text in enumerate(column):
+        held.append(text.as_py())
+        size += len(held[-1] or "")
+        if len(held) >= _ROWS or size >= 6 * _TOKENS:
+            yield at, held
+            at, held, size = i + 1, [], 0
+    if held:
+        yield at, held
 
 
-def without_runs(
-    docs: DataFrame,
-    *,
-    key: str = "doc_id",
-    text: str = "text",
-    pattern: str = SENTENCE,
-    min_words: int = MIN_WORDS,
-    removed: str = "removed",
-) -> DataFrame:
-    """``docs`` with the repeated runs of units taken out of ``text``; the column ``removed`` lists their code point
-    offsets in the original text as array<struct<start, end>>."""
-    lost = repeated_runs(docs, key=key, text=text, pattern=pattern, min_words=min_words).select(
-        F.col("k").alias("__lost_k"), F.col("runs").alias("__runs")
-    )
-    both = docs.join(lost, F.col(key).eqNullSafe(F.col("__lost_k")), "left")
-    within = lambda i: F.exists("__runs", lambda r: (i >= r["lo"]) & (i <= r["hi"]))
-    upto = lambda parts, n: F.aggregate(
-        F.slice(parts, F.lit(1), n), F.lit(0), lambda a, u: (a + F.length(u)).cast("int")
-    )
-    kept = F.array_join(F.filter(_cut(F.col(text), pattern), lambda u, i: ~within(i)), "")
-    spans = let(
-        _cut(F.col(text), pattern),
-        lambda parts: F.transform(
-            "__runs",
-            lambda r: F.struct(upto(parts, r["lo"]).alias("start"), upto(parts, r["hi"] + 1).alias("end")),
-        ),
-    )
-    none = F.expr("cast(array() as array<struct<start:int,end:int>>)")
-    hit = F.col("__runs").isNotNull()
-    return both.select(
-        *[F.when(hit, kept).otherwise(F.col(text)).alias(c) if c == text else F.col(c) for c in docs.columns if c != removed],
-        F.when(hit, spans).otherwise(none).alias(removed),
+def _seen_before(text: np.ndarray, h: np.ndarray, g: np.ndarray) -> np.ndarray:
+    """Whether the same key stands earlier in the same text; rows come in order."""
+    order = np.lexsort((g, h, text))  # stable: equal keys stay in order
+    t, a, b = text[order], h[order], g[order]
+    again = np.zeros(len(text), bool)
+    again[order[1:]] = (t[1:] == t[:-1]) & (a[1:] == a[:-1]) & (b[1:] == b[:-1])
+    return again
+
+
+def _rows(ranks, rows, h, g, at, again):
+    return pa.RecordBatch.from_arrays(
+        [ranks.take(pa.array(rows, pa.int64())), pa.array(h, pa.int64()), pa.array(g, pa.int32()), pa.array(at, pa.int32()), pa.array(again)],
+        names=["r", "h", "g", "at", "again"],
     )
 
 
-class Words:
-    """Windows of a text's words as numbers."""
+_FOUND = "r decimal(38,0), h long, g int, at int, again boolean"
 
-    def __init__(self):
-        self.known: dict[str, int] = {}
-
-    def hashes(self, text: str) -> np.ndarray:
-        if len(self.known) > 500_000:
-            self.known.clear()
-        get, out = self.known.get, []
-        for w in text.lower().split():
-            h = get(w)
-            if h is None:
-                h = self.known[w] = xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"))
-            out.append(h)
-        return np.array(out, dtype=np.uint64)
-
-    @staticmethod
-    def grams(hashes: np.ndarray, n: int) -> np.ndarray:
-        """One number per n neighbouring words."""
-        count = len(hashes) - n + 1
-        out = np.zeros(count, dtype=np.uint64)
-        for j in range(n):
-            out *= np.uint64(0x9E3779B97F4A7C15)
-            out += hashes[j : j + count]
-        return out
 
-    @staticmethod
-    def named(hashes: np.ndarray, grams: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """The windows with enough different words, and the place of the least gram in each."""
-        order = np.argsort(hashes, kind="stable")
-        before = np.full(len(hashes), -1)
-        same = hashes[order[1:]] == hashes[order[:-1]]
-        before[order[1:][same]] = order[:-1][same]
-        view = np.lib.stride_tricks.sliding_window_view
-        starts = np.arange(len(hashes) - SPAN + 1)
-        varied = np.flatnonzero((view(before, SPAN) < starts[:, None]).sum(axis=1) >= VARIETY)
-        return varied, varied + view(grams, SPAN - GRAM + 1)[varied].argmin(axis=1)
+def _units(kind: str):
+    """r, text -> r, key, number and ``again`` of each unit."""
+
+    def run(batches):
+        tokens = Tokens()
+        for batch in batches:
+            for first, some in _groups(batch.column(1), tokens):
+                tokens = tokens.fresh()
+                texts = Texts(tokens, some)
+                starts = texts.starts(kind)
+                if not len(starts):
+                    continue
+                rows = texts.text_of(starts)
+                begin = np.flatnonzero(np.concatenate([[True], rows[1:] != rows[:-1]]))
+                at = np.arange(len(rows)) - np.repeat(begin, np.diff(np.append(begin, len(rows))))
+                h, g = texts.pair(starts, np.append(starts[1:], texts.n))
+                yield _rows(batch.column(0), first + rows, h, g, at, _seen_before(rows, h, g))
+
+    return run
+
+
+def _named(texts: Texts) -> tuple[np.ndarray, np.ndarray]:
+    """The first tokens of the windows with enough different words, and the place of the least gram of each."""
+    n = texts.n - SPAN + 1
+    if n < 1:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    order = np.argsort(texts.words, kind="stable")
+    same = texts.words[order[1:]] == texts.words[order[:-1]]
+    gap = np.full(texts.n, 255, np.uint8)  # words back to the last equal one; windows never leave their text
+    gap[order[1:][same]] = np.minimum(order[1:][same] - order[:-1][same], 255)
+    different = np.zeros(n, np.uint8)
+    for o in range(SPAN):
+        different += gap[o : o + n] > o
+    inside = np.zeros(texts.n, bool)
+    for lo, hi in zip(texts.bounds[:-1], texts.bounds[1:]):
+        inside[lo : max(lo, hi - SPAN + 1)] = True
+    starts = np.flatnonzero(inside[:n] & (different >= VARIETY))
+    places = np.arange(texts.n - GRAM + 1)
+    low = np.uint64(0xFFFF)
+    least = (texts.keys(places, places + GRAM) & ~low) | (places.astype(np.uint64) & low)
+    reach, width = SPAN - GRAM + 1, 1
+    while 2 * width <= reach:
+        least = np.minimum(least[:-width], least[width:])
+        width *= 2
+    least = np.minimum(least[:n], least[reach - width : reach - width + n])[starts]
+    back = (least & low).astype(np.int64)
+    return starts, starts + ((back - starts) & 0xFFFF)
 
 
 def _places(batches):
-    """k, th, h, at: the named grams of each text."""
-    words = Words()
+    """r, text -> the named places of each text, by their grams."""
+    tokens = Tokens()
     for batch in batches:
-        for lo in range(0, batch.num_rows, 500):
-            part = batch.slice(lo, 500)
-            rows, found, at = [], [], []
-            for i, text in enumerate(part.column(2).to_pylist()):
-                hashes = words.hashes(text or "")
-                if len(hashes) < SPAN:
-                    continue
-                grams = words.grams(hashes, GRAM)
-                places = np.unique(words.named(hashes, grams)[1])
-                rows.append(np.full(len(places), i))
-                found.append(grams[places])
-                at.append(places)
-            if rows:
-                yield _rows(part, np.concatenate(rows), np.concatenate(found), np.concatenate(at))
+        for first, some in _groups(batch.column(1), tokens):
+            tokens = tokens.fresh()
+            texts = Texts(tokens, some)
+            places = np.unique(_named(texts)[1])
+            if not len(places):
+                continue
+            rows = texts.text_of(places)
+            h, g = texts.pair(places, places + GRAM)
+            yield _rows(batch.column(0), first + rows, h, g, places - texts.bounds[rows], _seen_before(rows, h, g))
 
 
 def _windows(batches):
-    """k, th, h, at: the windows of each text that name one of the given places."""
-    words = Words()
+    """r, text, places -> the windows of each text that name one of the places."""
+    tokens = Tokens()
     for batch in batches:
-        for i, (text, places) in enumerate(zip(batch.column(2), batch.column(3))):
-            hashes = words.hashes(text.as_py())
-            varied, named = words.named(hashes, words.grams(hashes, GRAM))
-            picked = varied[np.isin(named, places.values.to_numpy())]
-            yield _rows(batch, np.full(len(picked), i), words.grams(hashes, SPAN)[picked], picked)
+        for first, some in _groups(batch.column(1), tokens):
+            tokens = tokens.fresh()
+            texts = Texts(tokens, some)
+            given = np.zeros(texts.n + 1, bool)
+            for i in range(len(some)):
+                given[texts.bounds[i] + batch.column(2)[first + i].values.to_numpy()] = True
+            starts, named = _named(texts)
+            starts = starts[given[named]]
+            rows = texts.text_of(starts)
+            h, g = texts.pair(starts, starts + SPAN)
+            yield _rows(batch.column(0), first + rows, h, g, starts - texts.bounds[rows], _seen_before(rows, h, g))
+
+
+def _repeats(found: DataFrame, *, name: str, first_too: bool = False) -> tuple[DataFrame, DataFrame]:
+    """r, places: the occurrences of what occurs more than once, without the earliest one or with it; and the
+    written table that they come from."""
+    first = settle(  # written, so that both sides of the join are shuffled and a hot key can be split
+        found.groupBy("h", "g").agg(F.min("r").alias("lo"), F.count(F.lit(1)).alias("n")).where("n > 1").select("h", "g", "lo"), name=name
+    )
+    both = found.join(first.hint("merge"), ["h", "g"])
+    if not first_too:
+        both = both.where("again OR r != lo")
+    return both.groupBy("r").agg(F.collect_set("at").alias("places")), first
+
+
+def _rank(docs: DataFrame, key: str, text: str) -> Column:
+    """One number per row, by id and then the text's digest."""
+    whole = isinstance(docs.schema[key].dataType, (T.ByteType, T.ShortType, T.IntegerType, T.LongType))
+    k = F.coalesce(F.col(key).cast("long"), F.lit((1 << 63) - 1)) if whole else F.lit(0).cast("long")
+    digest = F.xxhash64(key, text).bitwiseAND(F.lit((1 << 61) - 1))
+    return (k.cast("decimal(20,0)") * F.lit(Decimal(1 << 61)).cast("decimal(19,0)") + digest.cast("decimal(19,0)")).cast("decimal(38,0)")
+
+
+def _unit_cuts(kind: str, min_words: int):
+    def cuts(texts: Texts, i: int, units: np.ndarray) -> list[tuple[int, int]]:
+        """The code points of the runs of the given units of text i that have words enough."""
+        offsets = texts.offsets(i, kind)
+        lo, hi = texts.bounds[i], texts.bounds[i + 1]
+        starts = texts.starts(kind)
+        starts = np.append(starts[(starts >= lo) & (starts < hi)] - lo, hi - lo)
+        words = np.diff(starts)
+        words = np.where(words >= UNIT_WORDS, words, 0)
+        out, units = [], np.sort(units)
+        for run in np.split(units, np.flatnonzero(np.diff(units) > 1) + 1):
+            if len(run) and words[run].sum() >= min_words:
+                out.append((int(offsets[starts[run[0]]]), int(offsets[starts[run[-1] + 1]])))
+        return out
 
+    return cuts
 
-def _rows(batch, rows, hashes, at):
-    rows = pa.array(rows, pa.int64())
-    return pa.RecordBatch.from_arrays(
-        [batch.column(0).take(rows), batch.column(1).take(rows), pa.array(hashes.view(np.int64)), pa.array(at, pa.int32())],
-        names=["k", "th", "h", "at"],
-    )
 
+def _window_cuts(texts: Texts, i: int, places: np.ndarray) -> list[tuple[int, int]]:
+    offsets = texts.offsets(i)
+    return [(int(offsets[p]), int(offsets[p + SPAN])) for p in np.sort(places)]
 
-def _later(found: DataFrame, *, name: str, first_too: bool = False) -> DataFrame:
-    """k, th, places: the occurrences of what occurs more than once, without the earliest one or with it."""
-    rank = F.struct(F.col("k").isNull().alias("absent"), "k", "th", "at")
-    first = settle(
-        found.groupBy("h").agg(F.min(rank).alias("lo"), F.max(rank).alias("hi")).where("lo != hi")
-        .select("h", F.col("lo.k").alias("lo_k"), F.col("lo.th").alias("lo_th"), F.col("lo.at").alias("lo_at")),
-        name=name,
-    )
-    both = found.join(first.hint("merge"), "h")
-    if not first_too:
-        both = both.where(~(F.col("k").eqNullSafe(F.col("lo_k")) & (F.col("th") == F.col("lo_th")) & (F.col("at") == F.col("lo_at"))))
-    return both.groupBy("k", "th").agg(F.collect_set("at").alias("places"))
-
-
-def _without(text: str | None, removed: list | None, places: list[int] | None) -> tuple[str, list[dict]] | None:
-    """The text without the windows that start at the given words, and what is removed now, by offsets of
-    the original text, from which ``removed`` went before."""
-    if places is None:
-        return None
-    starts = [m.start() for m in re.finditer(r"\S+", text)] + [len(text)]
-    cuts: list[list[int]] = []
-    for p in sorted(places):
-        lo, hi = starts[p], starts[p + SPAN]
-        if cuts and lo <= cuts[-1][1]:
-            cuts[-1][1] = hi
-        else:
-            cuts.append([lo, hi])
-    kept = "".join(text[a:b] for a, b in zip([0] + [c[1] for c in cuts], [c[0] for c in cuts] + [len(text)]))
+
+def _merged(spans: list[tuple[int, int]]) -> list[list[int]]:
     out: list[list[int]] = []
-    gone, at, earlier = 0, 0, [(r["start"], r["end"]) for r in removed]
-    spans = []
+    for lo, hi in sorted(spans):
+        if out and lo <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], hi)
+        else:
+            out.append([lo, hi])
+    return out
+
+
+def _before(cuts: list[list[int]], earlier: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Cuts of a text from which ``earlier`` went before, as offsets of the original text."""
+    out, gone, at = [], 0, 0
     for lo, hi in cuts:
         while at < len(earlier) and earlier[at][0] - gone <= lo:
             gone += earlier[at][1] - earlier[at][0]
             at += 1
-        first = lo + gone
+        start = lo + gone
         while at < len(earlier) and earlier[at][0] - gone < hi:
             gone += earlier[at][1] - earlier[at][0]
             at += 1
-        spans.append((first, hi + gone))
-    for lo, hi in sorted(spans + earlier):
-        if out and lo <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], hi)
-        else:
-            out.append([lo, hi])
-    return kept, [{"start": lo, "end": hi} for lo, hi in out]
-
-
-def without_windows(docs: DataFrame, *, key: str, text: str, removed: str) -> DataFrame:
-    """``docs`` (as ``without_runs`` gives them) without repeated windows of words."""
-    plain = docs.select(F.col(key).alias("k"), F.xxhash64(text).alias("th"), F.col(text).alias("t"))
-    kind = docs.schema[key].dataType.simpleString()
-    shape = f"k {kind}, th long, h long, at int"
-    same = lambda a, b: F.col(f"{a}k").eqNullSafe(F.col(f"{b}k")) & (F.col(f"{a}th") == F.col(f"{b}th"))
-    named = settle(plain.mapInArrow(_places, shape).distinct(), name="places")
-    twice = _later(named, name="grams", first_too=True).toDF("p_k", "p_th", "places")
-    windows = settle(
-        plain.join(twice, same("", "p_")).select("k", "th", "t", "places").mapInArrow(_windows, shape).distinct(), name="windows"
-    )
-    lost = _later(windows, name="spans").toDF("__w_k", "__w_th", "__places")
-    both = docs.join(lost, F.col(key).eqNullSafe(F.col("__w_k")) & (F.xxhash64(text) == F.col("__w_th")), "left")
-    pieces = F.udf(_without, "struct<t:string,r:array<struct<start:int,end:int>>>", useArrow=False)
-    hit = lambda c: F.when(F.col("__places").isNotNull(), F.col(c))  # noqa: E731  the function runs on all rows
-    out = both.withColumn("__new", pieces(hit(text), hit(removed), "__places"))
-    new = {text: F.col("__new.t"), removed: F.col("__new.r")}
-    return out.select(
-        *[F.when(F.col("__new").isNotNull(), new[c]).otherwise(F.col(c)).alias(c) if c in new else F.col(c) for c in docs.columns]
-    )
+        out.append((start, hi + gone))
+    return out
+
+
+def _without(docs: DataFrame, lost: DataFrame, cuts, *, rank: str, text: str, removed: str) -> DataFrame:
+    """``docs`` without what ``cuts`` makes of the places of ``lost``; their offsets join ``removed``."""
+    there = lost.select(F.col("r").alias(lost_r := spare(docs, "lost")), F.col("places").alias(places := spare(docs, "places")))
+    both = docs.join(there, F.col(rank) == F.col(lost_r), "left").select(*docs.columns, places)
+    names = docs.columns
+    at, gone, last = names.index(text), names.index(removed), len(names)
+
+    def run(batches):
+        tokens = Tokens()
+        for batch in batches:
+            for i in range(0, batch.num_rows, _ROWS):
+                part = batch.slice(i, _ROWS)
+                texts, spans = part.column(at).to_pylist(), part.column(gone).to_pylist()
+                hit = [j for j, p in enumerate(part.column(last)) if p.is_valid]
+                for j in hit:
+                    tokens = tokens.fresh()
+                    mine = _merged(cuts(Texts(tokens, [texts[j]]), 0, part.column(last)[j].values.to_numpy()))
+                    earlier = [(s["start"], s["end"]) for s in spans[j]]
+                    spans[j] = [{"start": lo, "end": hi} for lo, hi in _merged(_before(mine, earlier) + earlier)]
+                    ends = [0, *[c[1] for c in mine]]
+                    texts[j] = "".join(texts[j][a:b] for a, b in zip(ends, [*[c[0] for c in mine], len(texts[j])]))
+                columns = part.columns[:last]
+                if hit:
+                    columns[at] = pa.array(texts, part.schema.field(at).type)
+                    columns[gone] = pa.array(spans, part.schema.field(gone).type)
+                yield pa.RecordBatch.from_arrays(columns, names=names)
+
+    return both.mapInArrow(run, docs.schema)
 
 
 def dedup(
@@ -330,10 +391,24 @@ def dedup(
 ) -> DataFrame:
     """``docs`` without repeated runs of units and repeated windows of words; the column ``removed`` lists
     their code point offsets in the original text as array<struct<start, end>>."""
+    kept = [c for c in docs.columns if c.lower() != removed.lower()]
+    rank = spare(docs, "rank", removed)
+    ranked = docs.select(*kept, F.expr(f"cast(array() as {_NONE})").alias(removed), _rank(docs, key, text).alias(rank))
+    pair = lambda df: df.select(F.col(rank).alias("r"), F.col(text).alias("t"))
+    marks, first = _repeats(pair(ranked).mapInArrow(_units(pattern), _FOUND), name="first")
     rough = settle(
-        without_runs(docs, key=key, text=text, pattern=pattern, min_words=min_words, removed=removed), name="rough"
+        _without(ranked, marks, _unit_cuts(pattern, min_words), rank=rank, text=text, removed=removed), name="rough", codec="zstd"
+    )
+    discard(first)
+    named = settle(pair(rough).mapInArrow(_places, _FOUND), name="places")
+    twice, grams = _repeats(named, name="grams", first_too=True)
+    windows = settle(
+        pair(rough).join(twice.withColumnRenamed("r", "p"), F.col("r") == F.col("p")).select("r", "t", "places").mapInArrow(_windows, _FOUND),
+        name="windows",
     )
-    return without_windows(rough, key=key, text=text, removed=removed)
+    discard(named, grams)
+    lost, _ = _repeats(windows, name="spans")
+    return _without(rough, lost, _window_cuts, rank=rank, text=text, removed=removed).select(*kept, removed)
 
 
 def op7_substring_dedup(spark, sf_dir):

@@ -1,10 +1,10 @@
 from test_near_dup import brute as near_brute
 from test_packing import check as check_packed
 from test_secrets import brute_entropy
-from test_substring_dedup import brute as passage_brute
+from test_substring_dedup import replay
 
 import corpus_pipeline
-from cubemix.llm import substring_dedup, toxicity
+from cubemix.llm import toxicity
 
 
 def masked(text):
@@ -23,7 +23,7 @@ def test_stages_against_brute_force(spark, sf):
     rows = [r for r, s in zip(rows, model.scores([t for _, t in rows])) if s < toxicity.THRESHOLD]
     groups = near_brute(rows)
     rows = [(k, t) for k, t in rows if groups[k][1] == k]
-    cleaned = passage_brute(rows, substring_dedup.MIN_WORDS)
+    _, cleaned = replay(rows)
     want = [(k, masked(cleaned[k])) for k, _ in rows]
     frame = docs
     for _, stage in corpus_pipeline.STAGES[:-1]:

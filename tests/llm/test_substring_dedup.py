@@ -82,13 +82,6 @@ def test_lines_and_paragraphs(spark):
     assert got == ["p one two three\n\nq", "r\n\ns"]
 
 
-def test_whole_table_equals_brute_force(spark, sf):
-    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
-    want = brute(rows, D.MIN_WORDS)
-    got = {r.doc_id: r.text for r in D.op7_substring_dedup(spark, sf).collect()}
-    assert got == want
-
-
 def test_empty_table_and_extra_columns(spark):
     assert D.dedup(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     frame = spark.createDataFrame([(None, "a b", 1, 2, 3)], "doc_id long, text string, k int, at int, h int")
@@ -122,8 +115,8 @@ def test_long_passages_go_whatever_their_form(spark):
         assert left + whole[r.doc_id][at:] == r.text
 
 
-def test_whole_table_equals_units_then_windows(spark, sf):
-    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+def replay(rows):
+    """Units, then windows of words, by brute force."""
     rough = brute(rows, D.MIN_WORDS)
     seen, want = set(), {}
     for k in sorted(rough):
@@ -138,5 +131,26 @@ def test_whole_table_equals_units_then_windows(spark, sf):
                 gone |= set(range(starts[i], starts[i + D.SPAN]))
             seen.add(window)
         want[k] = "".join(c for i, c in enumerate(text) if i not in gone)
+    return rough, want
+
+
+def test_whole_table_equals_units_then_windows(spark, sf):
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    rough, want = replay(rows)
     got = {r.doc_id: r.text or "" for r in D.op7_substring_dedup(spark, sf).collect()}
     assert got == want != rough
+
+
+def test_rows_that_share_an_id_keep_their_own_text(spark):
+    rows = [(1, "one " + PASSAGE), (2, "two words of its own"), (2, "three " + PASSAGE), (None, "four is unique"), (None, "five " + PASSAGE), (None, "five " + PASSAGE)]
+    got = D.dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    want = [(1, rows[0][1]), (2, rows[1][1]), (2, "three "), (None, rows[3][1]), (None, "five "), (None, "five ")]
+    assert sorted(((r.doc_id, r.text) for r in got), key=str) == sorted(want, key=str)
+    other = D.dedup(spark.createDataFrame([("b", "one " + PASSAGE), ("a", "two " + PASSAGE)], "doc_id string, text string")).collect()
+    assert sorted(len(r.text) for r in other) == [4, 4 + len(PASSAGE)]
+
+
+def test_names_like_the_operators_own_pass_through(spark):
+    frame = spark.createDataFrame([(1, PASSAGE, 7, 8, 9, 10), (2, PASSAGE, 7, 8, 9, 10)], "doc_id long, text string, _rank int, _lost int, _places int, r int")
+    got = D.dedup(frame).orderBy("doc_id").collect()
+    assert [(r.text, r._rank, r._lost, r._places, r.r) for r in got] == [(PASSAGE, 7, 8, 9, 10), ("", 7, 8, 9, 10)]
