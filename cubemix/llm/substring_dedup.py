@@ -76,6 +76,8 @@ class Tokens(dict):
     def __init__(self):
         super().__init__()
         self.hashes, self.marks, self.sizes, self.held = [], [], [], 0
+        self.known = [np.zeros(1 << 12, t) for t in (np.uint64, np.uint8, np.int64)]
+        self.done = 0
 
     def __missing__(self, token: str) -> int:
         word = token.rstrip()
@@ -86,6 +88,16 @@ class Tokens(dict):
         self.held += len(token) + 200
         return number
 
+    def of(self, ids: np.ndarray) -> list[np.ndarray]:
+        """Hash, marks and size of the given tokens."""
+        n = len(self.sizes)
+        if n > len(self.known[0]):
+            self.known = [np.concatenate([k[: self.done], np.zeros(2 * n - self.done, k.dtype)]) for k in self.known]
+        for k, new in zip(self.known, (self.hashes, self.marks, self.sizes)):
+            k[self.done : n] = new[self.done :]
+        self.done = n
+        return [k[ids] for k in self.known]
+
     def fresh(self) -> Tokens:
         """Itself, or an empty one once this one is large."""
         return self if self.held < 150_000_000 else Tokens()
@@ -121,9 +133,7 @@ class Texts:
         self.bounds = np.concatenate([[0], np.cumsum([len(f) for f in found])]).astype(np.int64)
         ids = np.concatenate(found) if found else np.zeros(0, np.int64)
         self.n = len(ids)
-        self.words = np.array(tokens.hashes, np.uint64)[ids]
-        self.marks = np.array(tokens.marks, np.uint8)[ids]
-        self.sizes = np.array(tokens.sizes, np.int64)[ids]
+        self.words, self.marks, self.sizes = tokens.of(ids)
         self._sums: dict[int, np.ndarray] = {}
 
     def text_of(self, places: np.ndarray) -> np.ndarray:
