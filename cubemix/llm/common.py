@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
+import glob
+import os
 import re
 import tempfile
 import uuid
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -53,6 +57,16 @@ def spare(df: DataFrame, name: str, *others: str) -> str:
     return name
 
 
+def one_thread() -> None:
+    """Hold numpy's matrix products to the calling thread: tasks already use all cores, and for small products
+    further threads of the library only wait in a loop."""
+    for path in glob.glob(f"{os.path.dirname(np.__file__)}/../numpy.libs/*openblas*"):
+        library = ctypes.CDLL(path)
+        for name in ("scipy_openblas_set_num_threads64_", "openblas_set_num_threads64_", "openblas_set_num_threads"):
+            if hasattr(library, name):
+                getattr(library, name)(1)
+
+
 def whole_text(column: str = "text"):
     """The text column with null read as the empty text."""
     return F.coalesce(F.col(column), F.lit(""))

@@ -2,17 +2,19 @@
 
 A payload is cut where a rolling gear hash of its last 32 bytes matches a mask, so equal stretches give
 equal chunks wherever they stand.  A chunk's SHA-256 is its name.  Digests alone are grouped by Spark to
-find, for each chunk that several documents hold, its owner (the least doc_id, then place).  The store has
-one row per document: its chunk list in order, and the bytes of the chunks that it owns; a chunk owned
-elsewhere is a reference.  Reading back resolves references by a join on the digest, puts the chunks in
-order and verifies the digest of each.  Only bytes that several documents share are moved a second time.
+find, for each chunk that several payloads hold, its owner (the least payload digest, then place).
 
-The stored form of one payload is its container: magic, payload length, chunk count, then per chunk its
-digest and length, then the deflated samples chunk after chunk.  It depends on the payload alone, so equal
-texts have equal containers whichever document owns the bytes.
+The stored form of a payload is its container: magic, payload length, chunk count, per chunk its digest, length and
+block length, then the blocks, each the deflated samples of one chunk.  It depends on the payload alone, so
+equal texts have equal containers.  The store has one row per distinct payload, its container with
+every block that it owns; blocks that another payload owns are left out, and stand there.  Every block is
+written once, and nothing is known of a payload but through the store: reading back takes the rows of the store,
+fetches what is owned elsewhere by a join on the digest, puts the blocks in order, inflates and verifies each chunk
+against its digest in the container, and the payload against the digest that the manifest of the documents holds.  A
+damaged, swapped or missing chunk is an error.
 
 Defined cases: null text is the empty text; an empty text is one block of 192 spaces; repeated rows and
-rows with null or repeated doc_id each get their own result (rows are told apart by a row digest, not by
+rows with null or repeated doc_id each get their own result (payloads are known by their digests, not by
 doc_id); other columns do not take part.
 """
 
@@ -24,11 +26,10 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import settle
+from cubemix.llm.common import discard, settle
 from cubemix.llm.shingles import stream
 
 BLOCK = 192
@@ -84,28 +85,71 @@ def chunks(data: bytes) -> list[bytes]:
     return out
 
 
+_HEAD, _ENTRY = struct.Struct("<4sQI"), struct.Struct("<32sII")
+
+
 def encode(parts: list[bytes]) -> bytes:
     """The container of a payload given as its chunks."""
-    head = [MAGIC, struct.pack("<QI", sum(map(len, parts)), len(parts))]
-    head += [hashlib.sha256(p).digest() + struct.pack("<I", len(p)) for p in parts]
-    return b"".join(head) + zlib.compress(b"".join(parts), 1)
+    blocks = [zlib.compress(p, 1) for p in parts]
+    head = [_HEAD.pack(MAGIC, sum(map(len, parts)), len(parts))]
+    head += [_ENTRY.pack(hashlib.sha256(p).digest(), len(p), len(b)) for p, b in zip(parts, blocks)]
+    return b"".join(head + blocks)
 
 
-def decode(stored: bytes) -> bytes:
-    """The payload of a container, every chunk verified."""
+def entries(stored: bytes) -> list[tuple[bytes, int, int]]:
+    """Digest, length and block length of the chunks of a container."""
     if stored[:4] != MAGIC:
         raise ValueError("not a chunk container")
-    size, count = struct.unpack_from("<QI", stored, 4)
-    at = 16 + 36 * count
-    data = zlib.decompress(stored[at:])
-    place = 0
-    for i in range(count):
-        digest, length = struct.unpack_from("<32sI", stored, 16 + 36 * i)
-        if hashlib.sha256(data[place : place + length]).digest() != digest:
+    count = _HEAD.unpack_from(stored)[2]
+    return [_ENTRY.unpack_from(stored, _HEAD.size + _ENTRY.size * i) for i in range(count)]
+
+
+def _blocks(stored: bytes, known: list[tuple[bytes, int, int]]) -> list[bytes]:
+    at, out = _HEAD.size + _ENTRY.size * len(known), []
+    for _, _, size in known:
+        out.append(stored[at : at + size])
+        at += size
+    return out
+
+
+def lighten(stored: bytes, away: set[int]) -> bytes:
+    """A container without the blocks of the given places."""
+    known = entries(stored)
+    kept = [b for i, b in enumerate(_blocks(stored, known)) if i not in away]
+    return stored[: _HEAD.size + _ENTRY.size * len(known)] + b"".join(kept)
+
+
+def complete(light: bytes, lent: dict[int, bytes]) -> bytes:
+    """The container, with the blocks that were left out put in again."""
+    known = entries(light)
+    at = _HEAD.size + _ENTRY.size * len(known)
+    out = [light[:at]]
+    for i, (_, _, size) in enumerate(known):
+        if i in lent:
+            out.append(lent[i])
+        else:
+            out.append(light[at : at + size])
+            at += size
+    return b"".join(out)
+
+
+def decode(stored: bytes, name: bytes | None = None) -> bytes:
+    """The payload of a container, every chunk verified, and its digest held to ``name``."""
+    size, known = _HEAD.unpack_from(stored)[1], entries(stored)
+    parts = []
+    for (digest, length, _), block in zip(known, _blocks(stored, known)):
+        try:
+            part = zlib.decompress(block)
+        except zlib.error as e:
+            raise ValueError("a chunk is damaged or missing") from e
+        if len(part) != length or hashlib.sha256(part).digest() != digest:
             raise ValueError("a chunk is damaged")
-        place += length
-    if place != size or len(data) != size:
+        parts.append(part)
+    data = b"".join(parts)
+    if len(data) != size:
         raise ValueError("the payload is incomplete")
+    if name is not None and hashlib.sha256(data).digest() != name:
+        raise ValueError("the payload is not the manifest's")
     return data
 
 
@@ -121,167 +165,154 @@ def features(data: bytes, count: int) -> str:
     return f"len={n};mean={round(1000 * mean)};sd={round(1000 * float(spread))};entropy={round(1000 * float(entropy))};chunks={count}"
 
 
-def _name(data: bytes) -> bytes:
-    return hashlib.sha256(data).digest()[:16]
-
-
 def _batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
     columns = list(zip(*rows)) if rows else [()] * len(schema)
     return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema)], schema=schema)
 
 
-_MANIFEST = "doc_id long, n_bytes long, media binary, chunks array<binary>, sizes array<int>"
-_MANIFEST_ARROW = pa.schema(
-    [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("media", pa.binary()), ("chunks", pa.list_(pa.binary())), ("sizes", pa.list_(pa.int32()))]
+_MANIFEST = "doc_id long, n_bytes long, media binary, chunks array<binary>"
+_MANIFEST_ARROW = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("media", pa.binary()), ("chunks", pa.list_(pa.binary()))])
+_BLOB = "media binary, stored binary"
+_BLOB_ARROW = pa.schema([("media", pa.binary()), ("stored", pa.binary())])
+_STORE = "media binary, digest binary, stored binary, part boolean"
+_STORE_ARROW = pa.schema([("media", pa.binary()), ("digest", pa.binary()), ("stored", pa.binary()), ("part", pa.bool_())])
+_RESULT = "media binary, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+_RESULT_ARROW = pa.schema(
+    [("media", pa.binary()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string())]
 )
-_BLOB_ARROW = pa.schema([("media", pa.binary()), ("packed", pa.binary())])
-_STORED = (
-    "kind string, media binary, digest binary, seq int, bytes binary, sizes array<int>, payload_bytes long, "
-    "payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
-)
-_RESULT = _STORED[_STORED.index("payload_bytes") :]
+_STEP = 500  # rows that are worked on at once
+
+
+def _sha(data: bytes) -> bytes:
+    return hashlib.sha256(data).digest()
 
 
 def _manifest(batches):
     """The chunk list of every row, without bytes."""
     for batch in batches:
-        for at in range(0, batch.num_rows, 500):
+        for at in range(0, batch.num_rows, _STEP):
             rows = []
-            for doc_id, text in zip(batch.column(0).slice(at, 500).to_pylist(), batch.column(1).slice(at, 500).to_pylist()):
+            for doc_id, text in zip(batch.column(0).slice(at, _STEP).to_pylist(), batch.column(1).slice(at, _STEP).to_pylist()):
                 data, n = payload(text)
-                parts = chunks(data)
-                rows.append((doc_id, n, _name(data), [_name(p) for p in parts], [len(p) for p in parts]))
+                rows.append((doc_id, n, _sha(data), [_sha(p) for p in chunks(data)]))
             yield _batch(rows, _MANIFEST_ARROW)
 
 
-def _blobs(batches):
-    """Each payload once per task, compressed for the way."""
-    squeeze, seen = zstandard.ZstdCompressor(level=3), set()
+def _containers(batches):
+    """Each payload's container, once per task."""
+    seen: set[bytes] = set()
     for batch in batches:
-        for at in range(0, batch.num_rows, 500):
+        for at in range(0, batch.num_rows, _STEP):
             rows = []
-            for text in batch.column(0).slice(at, 500).to_pylist():
+            for text in batch.column(0).slice(at, _STEP).to_pylist():
                 data, _ = payload(text)
-                if (name := _name(data)) not in seen:
+                if (name := _sha(data)) not in seen:
                     if len(seen) > 500_000:
                         seen.clear()
                     seen.add(name)
-                    rows.append((name, squeeze.compress(data)))
+                    rows.append((name, encode(chunks(data))))
             if rows:
                 yield _batch(rows, _BLOB_ARROW)
 
 
-def result_of(parts: list[bytes]) -> tuple:
-    """What is known of a medium once its chunks are encoded, and the stored bytes are decoded again."""
-    stored = encode(parts)
-    data = decode(stored)
+def _stored(batches):
+    """media, stored, lent (places of chunks owned here and used elsewhere), borrowed (places of chunks owned
+    elsewhere) -> the store's rows: containers, and the blocks that others need, under their digests."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, _STEP):
+            rows = []
+            for media, stored, lent, borrowed in zip(*[c.slice(at, _STEP).to_pylist() for c in batch.columns]):
+                if lent:
+                    known = entries(stored)
+                    blocks = _blocks(stored, known)
+                    rows += [(None, known[i][0], blocks[i], False) for i in lent]
+                rows.append((media, None, lighten(stored, {*borrowed, *(lent or ())}) if borrowed or lent else stored, bool(borrowed or lent)))
+            yield _batch(rows, _STORE_ARROW)
+
+
+def result_of(name: bytes, stored: bytes) -> tuple:
+    """What is known of a medium once its container is read."""
+    data = decode(stored, name)
     return (
+        name,
         len(data),
         hashlib.sha256(data).hexdigest(),
         zlib.crc32(data[-16:]),
         len(stored),
         hashlib.sha256(stored).hexdigest(),
-        features(data, len(parts)),
+        features(data, len(entries(stored))),
     )
 
 
-_NOTHING = (None,) * 6
-
-
-def _split(data: bytes, sizes: list[int]) -> list[bytes]:
-    ends = np.cumsum(sizes).tolist()
-    return [data[e - s : e] for e, s in zip(ends, sizes)]
-
-
-def _store(batches):
-    """media, packed, sizes, lent (places of chunks owned here and used elsewhere), borrowed (places of
-    chunks owned elsewhere) -> whole results, parts with references, and lent chunks."""
-    unpack = zstandard.ZstdDecompressor()
-    schema = None
+def _read(batches):
+    """media, stored (without the blocks that stand under their digests), blocks array<struct<seq, stored>>."""
     for batch in batches:
-        rows = []
-        for media, packed, sizes, lent, borrowed in zip(*[c.to_pylist() for c in batch.columns]):
-            parts = _split(unpack.decompress(packed), sizes)
-            for i in lent or ():
-                rows.append(("lent", None, _name(parts[i]), None, parts[i], None, *_NOTHING))
-            if borrowed:
-                away = set(borrowed)
-                own = [b"" if i in away else p for i, p in enumerate(parts)]
-                rows.append(("part", media, None, None, b"".join(own), sizes, *_NOTHING))
-            else:
-                rows.append(("whole", media, None, None, None, None, *result_of(parts)))
-        schema = schema or pa.schema(
-            [("kind", pa.string()), ("media", pa.binary()), ("digest", pa.binary()), ("seq", pa.int32()), ("bytes", pa.binary()), ("sizes", pa.list_(pa.int32())), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string())]
+        for at in range(0, batch.num_rows, _STEP):
+            rows = []
+            for media, stored, blocks in zip(*[c.slice(at, _STEP).to_pylist() for c in batch.columns]):
+                rows.append(result_of(media, complete(stored, {b["seq"]: b["stored"] for b in blocks or ()})))
+            yield _batch(rows, _RESULT_ARROW)
+
+
+class Store:
+    """Chunked payloads on disk: ``manifest`` (a row per document), ``rows`` (containers and lent blocks) and
+    ``uses`` (digest, media, seq: where the blocks that stand under their digests belong)."""
+
+    def __init__(self, manifest: DataFrame, rows: DataFrame, uses: DataFrame):
+        self.manifest, self.rows, self.uses = manifest, rows, uses
+
+    @staticmethod
+    def write(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> Store:
+        plain = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
+        manifest = settle(plain.mapInArrow(_manifest, _MANIFEST), name="manifest")
+        media = manifest.groupBy("media").agg(F.first("chunks").alias("chunks"))
+        places = settle(media.select("media", F.posexplode("chunks").alias("seq", "digest")), name="places")
+        shared = settle(  # written, so that both sides of the join are shuffled and a hot chunk can be split
+            places.groupBy("digest")
+            .agg(F.min(F.struct("media", "seq")).alias("owner"), F.count(F.lit(1)).alias("n"))
+            .where("n > 1")
+            .select("digest", "owner"),
+            name="shared",
         )
-        for at in range(0, len(rows), 500):
-            yield _batch(rows[at : at + 500], schema)
-
-
-def _assemble(batches):
-    """media, bytes (own chunks, one after the other), sizes, loans array<struct<seq, bytes>> -> results."""
-    for batch in batches:
-        rows = []
-        for media, own, sizes, loans in zip(*[c.to_pylist() for c in batch.columns]):
-            got = {x["seq"]: x["bytes"] for x in loans}
-            parts, at = [], 0
-            for i, size in enumerate(sizes):
-                if i in got:
-                    parts.append(got[i])
-                else:
-                    parts.append(own[at : at + size])
-                    at += size
-            rows.append((media, *result_of(parts)))
-        schema = pa.schema(
-            [("media", pa.binary()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string())]
+        uses = settle(
+            places.join(shared.hint("merge"), "digest").select("digest", "media", "seq", (F.struct("media", "seq") == F.col("owner")).alias("own")),
+            name="uses",
+        )
+        discard(places, shared)
+        flags = uses.groupBy("media").agg(
+            F.collect_list(F.when(F.col("own"), F.col("seq"))).alias("lent"),
+            F.collect_list(F.when(~F.col("own"), F.col("seq"))).alias("borrowed"),
         )
-        for at in range(0, len(rows), 500):
-            yield _batch(rows[at : at + 500], schema)
+        blobs = plain.select("text").mapInArrow(_containers, _BLOB).dropDuplicates(["media"])
+        rows = blobs.join(flags, "media", "left").select("media", "stored", "lent", "borrowed").mapInArrow(_stored, _STORE)
+        return Store(manifest, settle(rows, name="store"), uses)
+
+    def read(self) -> DataFrame:
+        """doc_id, n_bytes and what the stored bytes say, one row per document; an error if bytes are missing
+        or are not the manifest's."""
+        lent = self.rows.where("digest IS NOT NULL").select("digest", "stored")
+        blocks = (
+            self.uses.join(lent.hint("merge"), "digest").select("media", F.struct("seq", "stored").alias("block"))
+            .groupBy("media").agg(F.collect_list("block").alias("blocks"))
+        )
+        whole = self.rows.where("media IS NOT NULL AND NOT part").select("media", "stored", F.expr("cast(null AS array<struct<seq:int,stored:binary>>)").alias("blocks"))
+        part = self.rows.where("media IS NOT NULL AND part").select("media", "stored").join(blocks, "media", "left")
+        results = settle(whole.unionByName(part).mapInArrow(_read, _RESULT), name="media")
+        found = self.manifest.select("doc_id", "n_bytes", "media").join(results, "media", "left")
+        lost = F.raise_error(F.lit("a payload of the manifest is not in the store"))
+        return found.select(
+            "doc_id", "n_bytes",
+            F.when(F.col("payload_bytes").isNull(), lost.cast("long")).otherwise(F.col("payload_bytes")).alias("payload_bytes"),
+            *results.columns[2:],
+        )
 
 
 def round_trip(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Store every payload in chunks, read it back, and return what was read, one row per row of ``docs``."""
-    plain = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    manifest = settle(plain.mapInArrow(_manifest, _MANIFEST), name="manifest")
-    media = manifest.groupBy("media").agg(F.first("chunks").alias("chunks"), F.first("sizes").alias("sizes"))
-    places = settle(
-        media.select("media", F.posexplode("chunks").alias("seq", "digest")), name="places"
-    )
-    shared = settle(
-        places.groupBy("digest")
-        .agg(F.min(F.struct("media", "seq")).alias("owner"), F.count(F.lit(1)).alias("n"))
-        .where("n > 1")
-        .select("digest", "owner"),
-        name="shared",
-    )
-    uses = settle(
-        places.join(shared, "digest").select(
-            "digest", "media", "seq", (F.struct("media", "seq") == F.col("owner")).alias("own")
-        ),
-        name="uses",
-    )
-    flags = uses.groupBy("media").agg(
-        F.collect_list(F.when(F.col("own"), F.col("seq"))).alias("lent"),
-        F.collect_list(F.when(~F.col("own"), F.col("seq"))).alias("borrowed"),
-    )
-    blobs = plain.select("text").mapInArrow(_blobs, "media binary, packed binary").dropDuplicates(["media"])
-    lists = media.select("media", "sizes").join(flags, "media", "left")
-    stored = settle(
-        blobs.join(lists, "media").select("media", "packed", "sizes", "lent", "borrowed").mapInArrow(_store, _STORED),
-        name="stored",
-    )
-    lent = stored.where("kind = 'lent'").select("digest", "bytes")
-    loans = (
-        uses.where("NOT own").select("digest", "media", "seq").join(lent, "digest")
-        .groupBy("media").agg(F.collect_list(F.struct("seq", "bytes")).alias("loans"))
-    )
-    parts = stored.where("kind = 'part'").select("media", "bytes", "sizes")
-    assembled = (
-        parts.join(loans, "media").select("media", "bytes", "sizes", "loans").mapInArrow(_assemble, "media binary, " + _RESULT)
-    )
-    whole = stored.where("kind = 'whole'").select(*assembled.columns)
-    results = settle(whole.unionByName(assembled), name="media")
-    return manifest.select("doc_id", "n_bytes", "media").join(results, "media").drop("media")
+    return Store.write(docs, key=key, text=text).read()
 
 
 def op5_media(spark, sf_dir):
     return round_trip(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+
+
