@@ -37,7 +37,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import settle
+from cubemix.llm.common import one_thread, settle
 
 FOLDS, HELD_OUT = 5, 1
 HEAD = 100_000
@@ -70,6 +70,28 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def _scores(states: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> np.ndarray:
+    """Less the largest of each row."""
+    out = states @ weights
+    out += bias
+    out -= out.max(axis=1, keepdims=True)
+    return out
+
+
+def _softmax(states: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> np.ndarray:
+    out = _scores(states, weights, bias)
+    np.exp(out, out=out)
+    out /= out.sum(axis=1, keepdims=True)
+    return out
+
+
+def _log_softmax_at(states: np.ndarray, weights: np.ndarray, bias: np.ndarray, picked: np.ndarray) -> np.ndarray:
+    out = _scores(states, weights, bias)
+    mine = out[np.arange(len(picked)), picked]
+    np.exp(out, out=out)
+    return mine - np.log(out.sum(axis=1))
+
+
 @dataclass
 class Network:
     enter: np.ndarray  # tokens x 3 hidden: what a token adds to the gates
@@ -114,10 +136,8 @@ class Network:
 
     def log_chances(self, states: np.ndarray, targets: np.ndarray) -> np.ndarray:
         """Natural log of the chance of each target after each state."""
-        logits = states @ self.to_class + self.class_bias
-        top = logits.max(axis=1, keepdims=True)
         cls = self.class_of[targets]
-        out = logits[np.arange(len(targets)), cls] - top[:, 0] - np.log(np.exp(logits - top).sum(axis=1))
+        out = _log_softmax_at(states, self.to_class, self.class_bias, cls)
         order = np.argsort(cls, kind="stable")
         bounds = np.searchsorted(cls[order], np.arange(len(self.starts)))
         for c in range(len(self.starts) - 1):
@@ -125,10 +145,7 @@ class Network:
             rows = order[bounds[c] : bounds[c + 1]]
             if b - a < 2 or not len(rows):
                 continue
-            inner = states[rows] @ self.to_word[:, a:b] + self.word_bias[a:b]
-            top = inner.max(axis=1, keepdims=True)
-            mine = inner[np.arange(len(rows)), targets[rows] - a]
-            out[rows] += mine - top[:, 0] - np.log(np.exp(inner - top).sum(axis=1))
+            out[rows] += _log_softmax_at(states[rows], self.to_word[:, a:b], self.word_bias[a:b], targets[rows] - a)
         return out
 
     def score(self, docs: list[np.ndarray]) -> np.ndarray:
@@ -207,7 +224,7 @@ class Network:
         targets = block.T.reshape(-1)
         m = len(targets)
         gain = float(self.log_chances(states, targets).sum()) if measure else 0.0
-        grads = [np.zeros_like(p) for p in params]
+        grads = [None, *[np.zeros_like(p) for p in params[1:]]]
         d_states = self._output_gradient(states, targets, grads, count)
         d_states = d_states.reshape(block.shape[1], streams, n)
         d_h = np.zeros_like(h)
@@ -226,16 +243,14 @@ class Network:
         read = inputs.T.reshape(-1)
         order = np.argsort(read, kind="stable")
         ids, starts = np.unique(read[order], return_index=True)
-        grads[0][ids] = np.add.reduceat(entered.reshape(m, -1)[order], starts, axis=0)
+        grads[0] = np.add.reduceat(entered.reshape(m, -1)[order], starts, axis=0)
         grads[1] += np.stack([k[0] for k in kept]).reshape(m, n).T @ turned.reshape(m, -1)
-        moments.move(params, grads, m, rate)
+        moments.move(params, grads, ids, m, rate)
         return h, block[:, -1], gain
 
     def _output_gradient(self, states, targets, grads, count) -> np.ndarray:
         cls = self.class_of[targets]
-        logits = states @ self.to_class + self.class_bias
-        p = np.exp(logits - logits.max(axis=1, keepdims=True))
-        p /= p.sum(axis=1, keepdims=True)
+        p = _softmax(states, self.to_class, self.class_bias)
         p[np.arange(len(targets)), cls] -= 1
         grads[2] += states.T @ p
         grads[3] += p.sum(axis=0)
@@ -247,11 +262,10 @@ class Network:
             rows = order[bounds[c] : bounds[c + 1]]
             if b - a < 2 or not len(rows):
                 continue
-            inner = states[rows] @ self.to_word[:, a:b] + self.word_bias[a:b]
-            q = np.exp(inner - inner.max(axis=1, keepdims=True))
-            q /= q.sum(axis=1, keepdims=True)
+            mine = states[rows]
+            q = _softmax(mine, self.to_word[:, a:b], self.word_bias[a:b])
             q[np.arange(len(rows)), targets[rows] - a] -= 1
-            grads[4][:, a:b] += states[rows].T @ q
+            grads[4][:, a:b] += mine.T @ q
             grads[5][a:b] += q.sum(axis=0)
             d[rows] += q @ self.to_word[:, a:b].T
         return d
@@ -269,17 +283,31 @@ class Moments:
     def fresh(network: Network) -> Moments:
         return Moments(*[[np.zeros_like(p) for p in network.params()] for _ in range(2)])
 
-    def move(self, params: list[np.ndarray], grads: list[np.ndarray], m: int, rate: float) -> None:
-        """One step against the gradients of the summed loss of m tokens."""
+    def move(self, params: list[np.ndarray], grads: list[np.ndarray], read: np.ndarray, m: int, rate: float) -> None:
+        """One step against the gradients of the summed loss of m tokens.  The first gradient has the rows of the
+        tokens ``read`` alone; rows that were not read, and their moments, stay as they are."""
         self.turn += 1
         norm = np.sqrt(sum(float((g * g).sum()) for g in grads)) / m
         scale = min(1.0, 1.0 / max(norm, 1e-9)) / m
         pace = rate * np.sqrt(1 - 0.99**self.turn) / (1 - 0.9**self.turn)
-        for p, g, a, b in zip(params, grads, self.first, self.second):
+        for i, (p, g, a, b) in enumerate(zip(params, grads, self.first, self.second)):
             g *= scale
-            a += 0.1 * (g - a)
-            b += 0.01 * (g * g - b)
-            p -= pace * a / (np.sqrt(b) + 1e-7)
+            if i == 0:
+                a[read] = first = a[read] + 0.1 * (g - a[read])
+                b[read] = second = b[read] + 0.01 * (g * g - b[read])
+                p[read] -= pace * first / (np.sqrt(second) + 1e-7)
+                continue
+            a *= 0.9
+            a += 0.1 * g
+            g *= g
+            b *= 0.99
+            g *= 0.01
+            b += g
+            np.sqrt(b, out=g)
+            g += 1e-7
+            np.divide(a, g, out=g)
+            g *= pace
+            p -= g
 
 
 def _count(batches):
@@ -354,7 +382,7 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
     other = (sums[0] or 0) - sum(n for _, n in known) + 0.5 * (sums[1] - len(known)) + 0.5
     masses = np.array([ends + 0.5, other] + [n + 0.5 for _, n in known])
     by_mass = np.concatenate([[END, OTHER], np.argsort(-masses[2:], kind="stable") + 2])
-    network = Network.fresh(masses[by_mass], classes=max(CLASSES, int(CLASSES * np.sqrt(len(known) / VOCABULARY))))
+    network = Network.fresh(masses[by_mass], classes=max(CLASSES, int(np.sqrt(len(known)))))
     ids = {w: i + 2 for i, (w, _) in enumerate(known)}
     trained = Trained(
         network, ids, {w: float(np.log10(n + 0.5)) for w, n in top}, ends, total, distinct, float(other)
@@ -380,6 +408,7 @@ def learn_round(rows: DataFrame, trained: Trained, k: int, rounds: int = ROUNDS)
     rate = 0.01 / 2**k
 
     def move(batches):
+        one_thread()
         model = shared.value
         network, held, size, done = copy.deepcopy(model.network), [], 0, 0
         moments = Moments.fresh(network)
@@ -452,6 +481,7 @@ def score(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **bounds)
 
     def near(batches):
         """Per row, what the head words and the model give."""
+        one_thread()
         model = shared.value
         log_end = float(np.log10(model.ends + 0.5))
         for batch in batches:
