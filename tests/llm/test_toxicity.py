@@ -73,3 +73,35 @@ def test_real_rows(spark, sf):
     truth = {r.doc_id: r.toxic for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
     rows = [r for r in X.op10_toxicity(spark, sf).collect() if r.held_out and r.doc_id in truth]
     assert np.mean([r.predicted == truth[r.doc_id] for r in rows]) > 0.93
+
+
+def test_voters_overrule_wrong_labels_and_rows_without_a_label_teach():
+    rng = np.random.default_rng(3)
+    y = rng.random(6000) < 0.2
+    hit, false = [0.8, 0.7, 0.75, 0.6, 0.7], [0.01, 0.02, 0.01, 0.03, 0.02]
+    votes = np.column_stack([np.where(y, rng.random(6000) < h, rng.random(6000) < f) for h, f in zip(hit, false)]).astype(float)
+    labels = np.where(rng.random(6000) < 0.04, ~y, y).astype(float)
+    labels[rng.random(6000) < 0.6] = np.nan
+    post, rate, _, prior = X.label_model(votes, None, labels)
+    wrong = ~np.isnan(labels) & (labels != y)
+    assert wrong.sum() > 50 and ((post[wrong] > 0.5) == y[wrong]).mean() > 0.7
+    assert ((post > 0.5) == y).mean() > 0.97 and abs(prior[1] - 0.2) < 0.04
+    # patterns with counts are the same as rows
+    rows, times = np.unique(np.column_stack([votes, np.where(np.isnan(labels), 2, labels)]), axis=0, return_counts=True)
+    given = np.where(rows[:, -1] == 2, np.nan, rows[:, -1])
+    by_pattern = X.label_model(rows[:, :-1], times, given)
+    assert np.allclose(by_pattern[1], rate, atol=1e-6)
+    # accuracies of voters move with rows that have no label
+    alone = X.label_model(votes[~np.isnan(labels)], None, labels[~np.isnan(labels)])
+    assert not np.allclose(alone[1], rate, atol=1e-4)
+
+
+def test_wrong_labels_do_not_spoil_the_scores(spark, tmp_path):
+    docs, labels = planted(1500, 9)
+    rng = random.Random(1)
+    noisy = [(k, 1 - y if rng.random() < 0.05 else y) for k, y in labels if rng.random() < 0.7]
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame(noisy + [(0, 0), (0, 1)], "doc_id long, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    truth = dict(labels)
+    rows = X.op10_toxicity(spark, str(tmp_path)).collect()
+    assert np.mean([r.predicted == truth[r.doc_id] for r in rows]) > 0.98
