@@ -26,27 +26,27 @@ def secrets_sql() -> str:
     allow = " OR ".join(f"regexp_matches(hit, {_quoted(p)})" for p in S.ALLOW)
     clog = "[" + ", ".join(map(str, S.CLOG)) + "]"
     w = S.WINDOW
-    entropy = (
-        f"windows AS (SELECT doc_id, s, hit, i, list_sum(list_transform(map_values(list_aggregate(string_split(substr(hit, i + 1, {w}), ''), 'histogram')), "
-        f"lambda c: {clog}[(c + 1)::BIGINT])) AS total FROM (SELECT *, unnest(range(0, length(hit) - {w - 1})) AS i FROM runs WHERE NOT ({allow}))), "
-    )
-    parts = []
+    kept = {"entropy_hex": "solid WHERE regexp_full_match(hit, '[0-9A-F]{20,}') AND", "entropy_base64": "runs WHERE"}
+    ends = {"entropy_hex": "s + length(hit)", "entropy_base64": f"s + max(i) + {w}"}
+    windows, parts = [], []
     for kind, cls in enumerate(S.CLASSES, 3):
-        only = "regexp_full_match(hit, '[0-9A-F]{20,}') AND " if cls.kind == "entropy_hex" else ""
-        parts.append(
-            f"SELECT doc_id, s + min(i) AS s, {kind} AS kind, s + max(i) + {w} AS e FROM windows WHERE {only}total <= {cls.sum_limit} GROUP BY doc_id, s, hit"
+        windows.append(
+            f"windows{kind} AS (SELECT doc_id, s, hit, i, list_sum(list_transform(map_values(list_aggregate(string_split(substr(hit, i + 1, {w}), ''), 'histogram')), "
+            f"lambda c: {clog}[(c + 1)::BIGINT])) AS total FROM (SELECT *, unnest(range(0, length(hit) - {w - 1})) AS i FROM {kept[cls.kind]} NOT ({allow}))), "
         )
+        parts.append(f"SELECT doc_id, s + min(i) AS s, {kind} AS kind, {ends[cls.kind]} AS e FROM windows{kind} WHERE total <= {cls.sum_limit} GROUP BY doc_id, windows{kind}.s, hit")
+    entropy = "".join(windows)
     names = "[" + ", ".join(f"'{k}'" for k in S.KINDS) + "]"
     shown = f"string_agg({names}[kind + 1] || ':' || s || ':' || e, ',' ORDER BY s, kind, e)"
     return (
         "WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), "
-        + ", ".join([_hits("assign", S.ASSIGN), _hits("access", S.ACCESS), _hits("hex", S.HEX), _hits("runs", runs)])
+        + ", ".join([_hits("assign", S.ASSIGN), _hits("access", S.ACCESS), _hits("hex", S.HEX), _hits("runs", runs), _hits("solid", "[A-Za-z0-9]{20,}")])
         + ", base AS (SELECT doc_id, s, 0 AS kind, s + length(hit) AS e FROM assign "
         f"WHERE length(regexp_extract(hit, {_quoted(S.ASSIGN)}, 2)) >= {S.ASSIGN_VALUE} "
         "UNION ALL SELECT doc_id, s, 1, s + length(hit) FROM access UNION ALL SELECT doc_id, s, 2, s + length(hit) FROM hex), "
         + entropy
         + f"extra AS ({' UNION ALL '.join(parts)}), "
-        "fresh AS (SELECT x.* FROM extra x WHERE NOT EXISTS (SELECT 1 FROM base b WHERE b.doc_id = x.doc_id AND b.s < x.e AND x.s < b.e)), "
+        "fresh AS (SELECT x.* FROM extra x WHERE NOT EXISTS (SELECT 1 FROM base b WHERE b.doc_id = x.doc_id AND b.s <= x.s AND x.e <= b.e)), "
         f"b AS (SELECT doc_id, count(*) FILTER (kind = 0) AS a, count(*) FILTER (kind = 1) AS k, count(*) FILTER (kind = 2) AS h, {shown} AS t FROM base GROUP BY 1), "
         f"f AS (SELECT doc_id, {shown} AS t FROM (SELECT * FROM base UNION ALL SELECT * FROM fresh) GROUP BY 1) "
         "SELECT d.doc_id, coalesce(a, 0)::BIGINT AS n_assign, coalesce(k, 0)::BIGINT AS n_access, coalesce(h, 0)::BIGINT AS n_hex, "

@@ -24,7 +24,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import let
+from cubemix.llm.common import let, spare
 
 # The base patterns and their least lengths.
 ASSIGN = r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -196,23 +196,24 @@ def scan(
     docs: DataFrame, *, text: str = "text", allow: tuple[str, ...] = ALLOW, base: str = "base", found: str = "found"
 ) -> DataFrame:
     """``docs`` with two columns more, arrays of struct<start, kind, end> by start and kind: the base spans
-    and all spans.  An entropy span that overlaps a base span is the same secret and is not listed again."""
+    and all spans.  An entropy span that lies within a base span is the same secret and is not listed again; one that
+    goes beyond it holds more of a secret and is."""
     whole = F.coalesce(F.col(text), F.lit(""))
+    extra = spare(docs, "extra", base, found)
     out = docs.withColumn(base, base_spans(whole))
-    out = out.withColumn("__extra", F.concat(*[entropy_spans(whole, cls, allow, whole=cls.kind == "entropy_hex") for cls in CLASSES]))
-    fresh = F.filter(
-        "__extra", lambda e: ~F.exists(base, lambda b: (b["start"] < e["end"]) & (e["start"] < b["end"]))
-    )
-    return out.withColumn(found, F.array_sort(F.concat(F.col(base), fresh))).drop("__extra")
+    out = out.withColumn(extra, F.concat(*[entropy_spans(whole, cls, allow, whole=cls.kind == "entropy_hex") for cls in CLASSES]))
+    fresh = F.filter(extra, lambda e: ~F.exists(base, lambda b: (b["start"] <= e["start"]) & (e["end"] <= b["end"])))
+    return out.withColumn(found, F.array_sort(F.concat(F.col(base), fresh))).drop(extra)
 
 
 def redact(docs: DataFrame, *, text: str = "text", mask: str = "[SECRET]") -> DataFrame:
     """``docs`` with every found span of ``text`` replaced by ``mask``; texts without spans stay as they are."""
     whole = F.coalesce(F.col(text), F.lit(""))
     spans = F.concat(base_spans(whole), *[entropy_spans(whole, cls, whole=True) for cls in CLASSES])
-    found = docs.withColumn("__found", F.array_sort(spans))
+    all_ = spare(docs, "found")
+    found = docs.withColumn(all_, F.array_sort(spans))
     rebuilt = F.aggregate(
-        "__found",
+        all_,
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
         lambda st, s: F.struct(
             F.greatest(st["at"], s["end"]).cast("int").alias("at"),
@@ -225,7 +226,7 @@ def redact(docs: DataFrame, *, text: str = "text", mask: str = "[SECRET]") -> Da
         ),
         lambda st: F.concat(st["out"], F.substring(whole, st["at"] + 1, F.length(whole))),
     )
-    cleaned = F.when(F.size("__found") > 0, rebuilt).otherwise(F.col(text))
+    cleaned = F.when(F.size(all_) > 0, rebuilt).otherwise(F.col(text))
     return found.withColumn(text, cleaned).select(*docs.columns)
 
 

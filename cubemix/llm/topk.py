@@ -10,15 +10,18 @@ range-partitioned by this key, so equal vectors in any number spread by id, and
 ``BLOCK`` vectors: annuli around a pivot with an inner and an outer radius.
 
 Search.  A query first searches the annulus that it lies in; the k-th score found there gives a radius.
-An annulus is visited only if its bound ``max(0, d(q, p) - outer, inner - d(q, p))`` does not exceed this
-radius, annuli are grown from the nearest outwards, and a query stops at the first bound beyond its radius,
-which shrinks as it goes.  Bounds and radii are compared for queries in groups and for annuli in lists;
-vectors meet queries only in annuli that some query of the group needs.
+The annuli whose bound ``max(0, d(q, p) - outer, inner - d(q, p))`` is within the radius are put in order of their
+bound, for queries in groups and annuli in lists, and visited from the nearest outwards: in rings of growing
+numbers of annuli (``RING``, then ``WIDER`` times as many each time), each ring a Spark job, in each of which a group's annuli
+come one after the other.  After every annulus the k-th score of each query may rise and its radius shrink; a query skips
+what its radius no longer reaches, and after each ring a group stops at the first bound beyond its queries'
+radii.  Bounds are widened by the rounding that distances of this norm can have.
 
 Defined cases: vectors that are null, or hold null or non-finite components, and rows without an id take no
 part; vectors of different length are never compared; a vector without components scores 0; candidates
 with the query's id are its own; a repeated query row gets its own, equal result; fewer than k candidates
-are all returned.  Scores are exact while they fit 64 bits.
+are all returned; of more than ``DIMENSIONS`` lengths of vectors the rarer ones have no pivots, and all their annuli are
+visited.  Scores are exact while they fit 64 bits.
 """
 
 from __future__ import annotations
@@ -36,7 +39,8 @@ BLOCK = 1024
 GROUP = 256  # queries that are compared at once
 LIST = 4096  # annuli in one list of bounds
 SALTS = 8
-SLACK = 1e-6
+RING, WIDER = 8, 4
+DIMENSIONS = 10_000
 
 
 def integers(vectors: DataFrame, *, key: str = "vec_id", column: str = "embedding", scale: int = 256) -> DataFrame:
@@ -70,6 +74,8 @@ class Pivots:
         self.top = top
         self.at[1:, dim] = self._last(sample)
         self.square = (self.at**2).sum(axis=1)
+        #: how far two distances found by cancellation, and a radius, may be off together
+        self.slack = 3 * np.sqrt(64 * (dim + 8) * np.finfo(np.float64).eps * max(top, 1.0))
 
     def _last(self, v: np.ndarray) -> np.ndarray:
         return np.sqrt(np.maximum(0.0, self.top - (v.astype(np.float64) ** 2).sum(axis=1)))
@@ -88,6 +94,25 @@ class Pivots:
         return np.sqrt(np.maximum(0.0, square))
 
 
+    def radii(self, q: np.ndarray, floors: np.ndarray) -> np.ndarray:
+        """How far from each query a vector that reaches its floor can be."""
+        square = (q.astype(np.float64) ** 2).sum(axis=1)
+        return np.sqrt(np.maximum(0.0, square + self.top - 2 * floors)) + self.slack
+
+
+class Blind:
+    """In place of pivots: all vectors at one distance, and no radius ends a search."""
+
+    def keys(self, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return np.zeros(len(v), np.int64), np.zeros(len(v))
+
+    def from_queries(self, q: np.ndarray) -> np.ndarray:
+        return np.zeros((len(q), 1))
+
+    def radii(self, q: np.ndarray, floors: np.ndarray) -> np.ndarray:
+        return np.full(len(q), np.inf)
+
+
 def bounds(q_to_pivot: np.ndarray, pivot: np.ndarray, inner: np.ndarray, outer: np.ndarray) -> np.ndarray:
     """Least distance queries x annuli."""
     d = q_to_pivot[:, pivot]
@@ -122,15 +147,20 @@ _QUERIES = "grp long, dim int, salt int, ids binary, vectors binary, floors bina
 _LISTS = "dim int, blocks array<long>, pivots array<int>, inners array<double>, outers array<double>"
 
 
-def search(vectors: DataFrame, *, k: int = 5, every: int = 50, key: str = "vec_id", column: str = "embedding") -> DataFrame:
-    """query_id, rank, vec_id, score for the rows whose id is divisible by ``every``, against all rows."""
+def search(
+    vectors: DataFrame, *, k: int = 5, every: int = 50, key: str = "vec_id", column: str = "embedding", block: int = BLOCK, ring: int = RING, counted: list | None = None
+) -> DataFrame:
+    """query_id, rank, vec_id, score for the rows whose id is divisible by ``every``, against all rows; ``counted`` gets,
+    per ring, how many annuli the queries visited together."""
     vecs = integers(vectors, key=key, column=column)
     norm = F.aggregate("v", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
-    tops = {r.dim: r.top for r in vecs.groupBy("dim").agg(F.max(norm).alias("top")).limit(10_000).collect()}
+    sizes = vecs.groupBy("dim").agg(F.max(norm).alias("top"), F.count(F.lit(1)).alias("n"))
+    tops = {r.dim: r.top for r in sizes.orderBy(F.desc("n"), "dim").limit(DIMENSIONS).collect()}
     sample = vecs.orderBy(F.xxhash64("vec_id"), "vec_id", "v").limit(PIVOTS).collect()
     pivots = {
         dim: Pivots(_rows([r.v for r in sample if r.dim == dim], dim), top) for dim, top in tops.items()
     }
+    blind = Blind()
 
     def keyed(batches):
         for batch in batches:
@@ -138,7 +168,7 @@ def search(vectors: DataFrame, *, k: int = 5, every: int = 50, key: str = "vec_i
             for dim in np.unique(dims).tolist():
                 part = batch.filter(pa.array(dims == dim))
                 v = part.column(1).flatten().to_numpy().reshape(part.num_rows, dim)
-                nearest, far = pivots[dim].keys(v)
+                nearest, far = pivots.get(dim, blind).keys(v)
                 yield pa.RecordBatch.from_arrays(
                     [part.column(0), part.column(1), pa.array(np.full(part.num_rows, dim), pa.int32()), pa.array(nearest, pa.int32()), pa.array(far)],
                     names=["vec_id", "v", "dim", "pivot", "far"],
@@ -168,13 +198,13 @@ def search(vectors: DataFrame, *, k: int = 5, every: int = 50, key: str = "vec_i
                     if held:
                         yield close()
                     ring = (int(dims[at]), int(piv[at]))
-                room = BLOCK - sum(len(h[0]) for h in held)
+                room = block - sum(len(h[0]) for h in held)
                 same = (dims[at : at + room] == ring[0]) & (piv[at : at + room] == ring[1])
                 n = len(same) if same.all() else int(np.argmin(same))
                 v = batch.column(1).slice(at, n).flatten().to_numpy().reshape(n, ring[0])
                 held.append((ids[at : at + n], v, far[at : at + n]))
                 at += n
-                if sum(len(h[0]) for h in held) >= BLOCK:
+                if sum(len(h[0]) for h in held) >= block:
                     yield close()
         if held:
             yield close()
@@ -243,65 +273,113 @@ def search(vectors: DataFrame, *, k: int = 5, every: int = 50, key: str = "vec_i
     lists = blocks.select("dim", "block", "pivot", "inner", "outer").coalesce(1 + SALTS).mapInArrow(listed, _LISTS)
     salted = lists.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
 
-    def radii(q: np.ndarray, floors: np.ndarray, top: float) -> np.ndarray:
-        square = (q.astype(np.float64) ** 2).sum(axis=1)
-        return np.sqrt(np.maximum(0.0, square + top - 2 * floors)) * (1 + SLACK) + SLACK
-
     def needed(batches):
-        """grp, block: annuli that some query of the group must visit, and how near they are."""
+        """grp, block, bound: annuli that some query of the group may have to visit, and how near they are."""
         for batch in batches:
             for grp, dim, ids, raw, floors, names, piv, inner, outer in zip(*[c.to_pylist() for c in batch.columns]):
-                p = pivots[dim]
+                p = pivots.get(dim, blind)
                 q = _vectors(raw, dim, len(ids) // 8)
                 least = bounds(p.from_queries(q), np.array(piv), np.array(inner), np.array(outer))
-                open_ = (least <= radii(q, np.frombuffer(floors), p.top)[:, None]).any(axis=0)
-                hit = np.flatnonzero(open_)
+                hit = np.flatnonzero((least <= p.radii(q, np.frombuffer(floors))[:, None]).any(axis=0))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.full(len(hit), grp), pa.int64()), pa.array(np.array(names)[hit], pa.int64())], names=["grp", "block"]
+                    [pa.array(np.full(len(hit), grp), pa.int64()), pa.array(np.array(names)[hit], pa.int64()), pa.array(least.min(axis=0)[hit])],
+                    names=["grp", "block", "bound"],
                 )
 
+    near = Window.partitionBy("grp").orderBy("bound", "block")
     pairs = settle(
         asking.join(salted.hint("shuffle_hash"), ["dim", "salt"])
         .select("grp", "dim", "ids", "vectors", "floors", "blocks", "pivots", "inners", "outers")
-        .mapInArrow(needed, "grp long, block long"),
+        .mapInArrow(needed, "grp long, block long, bound double")
+        .withColumn("place", F.row_number().over(near)),
         name="visits",
     )
 
     def visit(batches):
-        """grp, place, query_id, vec_id, score: the k best of each query in each annulus it must visit."""
+        """The annuli of a group in order: grp, place, query_id, vec_id, score of what each query found, where place -1
+        tells how many annuli its queries visited and place -2 how far the group's queries still reach."""
+        names, now, state = ["grp", "place", "query_id", "vec_id", "score", "reach"], None, None
+
+        def close():
+            p, q_ids, q, floors, tops, count = state
+            rows = [(now, j, int(q_ids[j]), i, v, None) for j, top in enumerate(tops) for v, i in top]
+            rows += [(now, -1, None, None, count, None), (now, -2, None, None, None, float(p.radii(q, floors).max()))]
+            columns = list(zip(*rows))
+            return pa.RecordBatch.from_arrays([*[pa.array(c, pa.int64()) for c in columns[:5]], pa.array(columns[5], pa.float64())], names=names)
+
         for batch in batches:
-            out: list[list] = [[], [], [], [], []]
-            for grp, dim, q_ids, q_raw, floors, ids, raw, piv, inner, outer in zip(*[c.to_pylist() for c in batch.columns]):
-                p = pivots[dim]
-                q_ids, ids = np.frombuffer(q_ids, dtype=np.int64), np.frombuffer(ids, dtype=np.int64)
-                q, v = _vectors(q_raw, dim, len(q_ids)), _vectors(raw, dim, len(ids))
-                floors = np.frombuffer(floors)
+            for grp, dim, q_raw_ids, q_raw, raw_floors, ids, raw, piv, inner, outer in zip(*[c.to_pylist() for c in batch.columns]):
+                if grp != now:
+                    if state:
+                        yield close()
+                    q_ids = np.frombuffer(q_raw_ids, dtype=np.int64)
+                    now = grp
+                    state = [pivots.get(dim, blind), q_ids, _vectors(q_raw, dim, len(q_ids)), np.frombuffer(raw_floors).copy(), [[] for _ in q_ids], 0]
+                p, q_ids, q, floors, tops, _ = state
+                ids = np.frombuffer(ids, dtype=np.int64)
                 least = bounds(p.from_queries(q), np.array([piv]), np.array([inner]), np.array([outer]))[:, 0]
-                live = np.flatnonzero(least <= radii(q, floors, p.top))
-                scores = product(q[live], v)
+                live = np.flatnonzero(least <= p.radii(q, floors))
+                if not len(live):
+                    continue
+                state[5] += len(live)
+                scores = product(q[live], _vectors(raw, dim, len(ids)))
                 for i, j in enumerate(live):
                     fit = np.flatnonzero((scores[i] >= floors[j]) & (ids != q_ids[j]))
                     top = fit[best(scores[i][fit], ids[fit], k)]
-                    for column, values in zip(out, (np.full(len(top), grp), np.full(len(top), j), np.full(len(top), q_ids[j]), ids[top], scores[i][top])):
-                        column.append(values)
-            if out[0]:
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(c), pa.int64()) for c in out], names=["grp", "place", "query_id", "vec_id", "score"]
-                )
+                    if len(top):
+                        merged = sorted(tops[j] + list(zip(scores[i][top].tolist(), ids[top].tolist())), key=lambda x: (-x[0], x[1]))[:k]
+                        tops[j] = merged
+                        if len(merged) == k:
+                            floors[j] = max(floors[j], merged[-1][0])
+        if state:
+            yield close()
+
+    def raised(batches):
+        """The queries with the floors of what is found so far."""
+        for batch in batches:
+            floors = []
+            for raw, better in zip(batch.column(5).to_pylist(), batch.column(6).to_pylist()):
+                mine = np.frombuffer(raw).copy()
+                for b in better or ():
+                    mine[b["place"]] = max(mine[b["place"]], b["floor"])
+                floors.append(mine.tobytes())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(floors, pa.binary())], names=batch.schema.names[:6])
 
-    visited = (
-        pairs.join(blocks.hint("shuffle_hash"), "block")
-        .select("grp", F.col("ids").alias("b_ids"), F.col("vectors").alias("b_vectors"), "pivot", "inner", "outer")
-        .join(asking.select("grp", "dim", "ids", "vectors", "floors"), "grp")
-        .select("grp", "dim", "ids", "vectors", "floors", "b_ids", "b_vectors", "pivot", "inner", "outer")
-        .mapInArrow(visit, "grp long, place long, query_id long, vec_id long, score long")
-    )
     order = Window.partitionBy("grp", "place").orderBy(F.desc("score"), "vec_id")
-    return (
-        visited.withColumn("rank", F.row_number().over(order))
-        .where(F.col("rank") <= k)
-        .select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
-    )
+    found, left, lo = None, pairs, 0
+    while True:
+        now = left.where(F.col("place") <= lo + ring)
+        visited = settle(
+            now.join(blocks.hint("shuffle_hash"), "block")
+            .select("grp", "bound", "block", F.col("ids").alias("b_ids"), F.col("vectors").alias("b_vectors"), "pivot", "inner", "outer")
+            .join(asking.select("grp", "dim", "ids", "vectors", "floors"), "grp")
+            .repartition("grp").sortWithinPartitions("grp", "bound", "block")
+            .select("grp", "dim", "ids", "vectors", "floors", "b_ids", "b_vectors", "pivot", "inner", "outer")
+            .mapInArrow(visit, "grp long, place long, query_id long, vec_id long, score long, reach double"),
+            name="found",
+        )
+        if counted is not None:
+            counted.append(visited.where("place = -1").agg(F.sum("score")).first()[0] or 0)
+        fresh = visited.where("place >= 0").drop("reach")
+        ranked = (found.unionByName(fresh) if found is not None else fresh).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+        lo, ring = lo + ring, ring * WIDER
+        reach = visited.where("place = -2").select("grp", "reach")
+        open_ = left.where(F.col("place") > lo).join(reach.hint("merge"), "grp").where("bound <= reach").select(*pairs.columns)
+        if not open_.limit(1).count():
+            return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+        left = settle(open_, name="visits")
+        ranked = settle(ranked, name="best")
+        found = ranked.drop("rank")
+        better = (
+            ranked.where(F.col("rank") == k).groupBy(F.col("grp").alias("g"))
+            .agg(F.collect_list(F.struct(F.col("place").cast("int").alias("place"), F.col("score").cast("double").alias("floor"))).alias("better"))
+        )
+        going = left.select(F.col("grp").alias("going")).distinct()
+        asking = settle(
+            asking.join(going, F.col("grp") == F.col("going"), "left_semi").join(better, F.col("grp") == F.col("g"), "left")
+            .select(*asking.columns, "better").mapInArrow(raised, _QUERIES),
+            name="queries",
+        )
 
 
 def op6_exact_topk(spark, sf_dir):

@@ -49,3 +49,23 @@ def test_bounds_hold():
 def test_whole_table(spark, sf):
     rows = [(r.vec_id, r.embedding) for r in spark.read.parquet(f"{sf}/embeddings.parquet").collect()]
     assert got(K.op6_exact_topk(spark, sf)) == brute(rows)
+
+
+def test_rings_grow_and_stop_before_all_annuli_are_visited(spark):
+    rng = np.random.default_rng(7)
+    centres = rng.normal(0, 3, (12, 8))
+    v = centres[rng.integers(0, 12, 3000)] + rng.normal(0, 0.2, (3000, 8))
+    rows = [(i, [float(x) for x in row]) for i, row in enumerate(v)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    counted = []
+    assert got(K.search(frame, block=16, ring=2, counted=counted)) == brute(rows)
+    queries = sum(i % 50 == 0 for i, _ in rows)
+    assert len(counted) > 1 and queries < sum(counted) < 0.5 * queries * 3000 / 16
+
+
+def test_lengths_without_pivots_are_searched_whole(spark, monkeypatch):
+    monkeypatch.setattr(K, "DIMENSIONS", 1)
+    rng = random.Random(2)
+    rows = [(i, [rng.gauss(0, 1) for _ in range(4)]) for i in range(300)] + [(1000 + i, [rng.gauss(0, 1) for _ in range(3)]) for i in range(120)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    assert got(K.search(frame, block=16, ring=2)) == brute(rows)
