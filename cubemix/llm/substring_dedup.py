@@ -1,6 +1,6 @@
 """Removal of text that repeats across a corpus, by hashing its lines, paragraphs or sentences.
 
-A text is a row of tokens: a word and the white space behind it.  Units are runs of tokens that together are the
+A text is a row of words.  Units are runs of words, with the white space behind them, that together are the
 whole text; with sentences as units a passage is found wherever it stands in a line: a cut falls behind each
 sentence end and each comma, behind each line end, and before each capital letter that follows white space.
 A unit is normalised (letter case, white space) by what its key is made of: 96 bits over the hashes of its words
@@ -35,7 +35,6 @@ from decimal import Decimal
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -50,57 +49,35 @@ SPAN = 50
 GRAM = 20
 VARIETY = 15
 
-_TOKEN = re.compile(r"\S+\s*")
 _GAP_LINES = re.compile(r"\n\s{0,9}\n\Z")
-_LINE_END, _BLANK_LINE, _STOP, _SPACE, _CAPITAL = 1, 2, 4, 8, 16
 _BASES = (0x9E3779B97F4A7C15, 0xD1B54A32D192ED03)
-_ROWS, _TOKENS = 500, 200_000  # of texts that are worked on at once
+_LETTERS = 0xBF58476D1CE4E5B9
+_ROWS, _CHARS = 500, 1_000_000  # of texts that are worked on at once
 _NONE = "array<struct<start:int,end:int>>"
+_CASED = 0x1E950  # no letter from here on has another case
 
 
-def _behind(space: str, word: str) -> int:
-    """What a cut may follow from: the white space behind a word."""
-    mark = 0
-    if space.endswith("\n"):
-        mark = _LINE_END | (_BLANK_LINE if _GAP_LINES.search(space) else 0)
-    elif space.endswith((" ", "\t")):
-        mark = _SPACE
-    if len(space) == 1 and word.endswith((".", "!", "?", ",")):
-        mark |= _STOP
-    return mark
+class _Letters:
+    """What is known of code points: a number for each, equal for both cases of a letter, white space and capitals."""
 
+    def __init__(self):
+        code = np.arange(0x110000, dtype=np.uint64)
+        self.space, self.capital = np.zeros(len(code), bool), np.zeros(len(code), bool)
+        for c in range(_CASED):
+            char = chr(c)
+            self.space[c], self.capital[c] = char.isspace(), char.isupper()
+            code[c] = ord(char.lower()[0])
+        number = (code + np.uint64(1)) * np.uint64(_LETTERS)
+        self.number = (number ^ (number >> np.uint64(29))) * np.uint64(_BASES[1])
 
-class Tokens(dict):
-    """token -> number; what is known of each token stands in three lists."""
 
-    def __init__(self):
-        super().__init__()
-        self.hashes, self.marks, self.sizes, self.held = [], [], [], 0
-        self.known = [np.zeros(1 << 12, t) for t in (np.uint64, np.uint8, np.int64)]
-        self.done = 0
-
-    def __missing__(self, token: str) -> int:
-        word = token.rstrip()
-        number = self[token] = len(self.sizes)
-        self.hashes.append(xxhash.xxh64_intdigest(word.lower().encode("utf-8", "surrogatepass")))
-        self.marks.append(_behind(token[len(word) :], word) | (_CAPITAL if word[0].isupper() else 0))
-        self.sizes.append(len(token))
-        self.held += len(token) + 200
-        return number
-
-    def of(self, ids: np.ndarray) -> list[np.ndarray]:
-        """Hash, marks and size of the given tokens."""
-        n = len(self.sizes)
-        if n > len(self.known[0]):
-            self.known = [np.concatenate([k[: self.done], np.zeros(2 * n - self.done, k.dtype)]) for k in self.known]
-        for k, new in zip(self.known, (self.hashes, self.marks, self.sizes)):
-            k[self.done : n] = new[self.done :]
-        self.done = n
-        return [k[ids] for k in self.known]
-
-    def fresh(self) -> Tokens:
-        """Itself, or an empty one once this one is large."""
-        return self if self.held < 150_000_000 else Tokens()
+_known: list[_Letters] = []
+
+
+def _letters() -> _Letters:
+    if not _known:
+        _known.append(_Letters())
+    return _known[0]
 
 
 class _Powers:
@@ -121,26 +98,46 @@ _POWERS = [_Powers(b) for b in _BASES]
 
 
 class Texts:
-    """Some texts side by side: their tokens are numbered on through all of them; text i has the tokens from
-    ``bounds[i]`` up to ``bounds[i + 1]``."""
-
-    def __init__(self, tokens: Tokens, texts: list[str | None]):
-        look, found, self.leads = tokens.__getitem__, [], []
-        for text in texts:
-            parts = _TOKEN.findall(text or "")
-            found.append(np.fromiter(map(look, parts), np.int64, len(parts)))
-            self.leads.append((text or "")[: len(text or "") - sum(map(len, parts))] if not parts or text[0] != parts[0][0] else "")
-        self.bounds = np.concatenate([[0], np.cumsum([len(f) for f in found])]).astype(np.int64)
-        ids = np.concatenate(found) if found else np.zeros(0, np.int64)
-        self.n = len(ids)
-        self.words, self.marks, self.sizes = tokens.of(ids)
+    """Some texts side by side: their words are numbered on through all of them; text i has the words from
+    ``bounds[i]`` up to ``bounds[i + 1]``.  Case is that of single code points."""
+
+    def __init__(self, texts: list[str | None]):
+        texts = [t or "" for t in texts]
+        known = _letters()
+        self.whole = "".join(texts)
+        codes = np.frombuffer(self.whole.encode("utf-32-le", "surrogatepass"), np.uint32)
+        self.bases = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
+        black = ~known.space[codes]
+        edge = np.zeros(len(codes) + 1, bool)  # where texts start
+        edge[self.bases] = True
+        begins, ends = black.copy(), black.copy()
+        begins[1:] &= ~black[:-1] | edge[1:-1]
+        ends[:-1] &= ~black[1:] | edge[1:-1]
+        self.begins, self.ends = np.flatnonzero(begins), np.flatnonzero(ends) + 1
+        self.n = len(self.begins)
+        self.bounds = np.searchsorted(self.begins, self.bases)
+        first = self.begins == self.bases[np.searchsorted(self.bases, self.begins, "right") - 1]
+        before = codes[self.begins - 1]  # the last white space before a word
+        self.line = ~first & (before == 10)
+        self.gap = ~first & ((before == 32) | (before == 9))
+        self.capital = known.capital[codes[self.begins]]
+        self.stop = np.zeros(self.n, bool)
+        last = codes[self.ends[:-1] - 1]
+        signs = (last == 46) | (last == 33) | (last == 63) | (last == 44)
+        self.stop[1:] = signs & (self.begins[1:] - self.ends[:-1] == 1)
+        self.stop[self.bounds[:-1][self.bounds[:-1] < self.n]] = False
+        up, down = _POWERS[0].upto(len(codes) + 1)
+        sums = np.concatenate([[np.uint64(0)], np.cumsum(known.number[codes] * up[: len(codes)])])
+        words = (sums[self.ends] - sums[self.begins]) * down[self.begins]
+        words = (words ^ (words >> np.uint64(31))) * np.uint64(_LETTERS)
+        self.words = words ^ (words >> np.uint64(27))
         self._sums: dict[int, np.ndarray] = {}
 
     def text_of(self, places: np.ndarray) -> np.ndarray:
         return np.searchsorted(self.bounds, places, "right") - 1
 
     def keys(self, starts: np.ndarray, ends: np.ndarray, which: int = 0) -> np.ndarray:
-        """One number per range of tokens, from the words alone."""
+        """One number per range of words."""
         up, down = _POWERS[which].upto(self.n + 1)
         if which not in self._sums:
             self._sums[which] = np.concatenate([[np.uint64(0)], np.cumsum(self.words * up[: self.n])])
@@ -152,44 +149,44 @@ class Texts:
         second = (self.keys(starts, ends, 1) >> np.uint64(32)).astype(np.uint32).view(np.int32)
         return self.keys(starts, ends).view(np.int64), second
 
+    def cuts(self, kind: str) -> np.ndarray:
+        """The words before which a unit ends."""
+        if kind == SENTENCE:
+            return self.line | self.stop | (self.gap & self.capital)
+        cut = self.line.copy()
+        if kind == PARAGRAPH:
+            for j in np.flatnonzero(cut):
+                lo = max(self.bases[np.searchsorted(self.bases, self.begins[j], "right") - 1], self.begins[j] - 11)
+                cut[j] = bool(_GAP_LINES.search(self.whole[lo : self.begins[j]]))
+        return cut
+
     def starts(self, kind: str) -> np.ndarray:
-        """The tokens that units start with."""
-        before = np.concatenate([[0], self.marks[:-1]]).astype(np.uint8)
-        if kind == LINE:
-            cut = before & _LINE_END > 0
-        elif kind == PARAGRAPH:
-            cut = before & _BLANK_LINE > 0
-        else:
-            cut = (before & (_LINE_END | _STOP) > 0) | ((before & _SPACE > 0) & (self.marks & _CAPITAL > 0))
+        """The words that units start with."""
+        cut = self.cuts(kind)
         cut[self.bounds[:-1][self.bounds[:-1] < self.bounds[1:]]] = True
         return np.flatnonzero(cut)
 
     def offsets(self, i: int, kind: str | None = None) -> np.ndarray:
-        """Where the tokens of text i start, in code points, and where the text ends.  A first unit that no cut
+        """Where the words of text i start, in code points, and where the text ends.  A first unit that no cut
         divides from white space before it starts with that."""
         lo, hi = self.bounds[i], self.bounds[i + 1]
-        lead = self.leads[i]
-        out = len(lead) + np.concatenate([[0], np.cumsum(self.sizes[lo:hi])])
-        if kind and lead and hi > lo:
-            mark = _behind(lead, "")
-            cut = {LINE: mark & _LINE_END, PARAGRAPH: mark & _BLANK_LINE}.get(
-                kind, mark & _LINE_END or (mark & _SPACE and self.marks[lo] & _CAPITAL)
-            )
-            out[0] = out[0] if cut else 0
+        out = np.append(self.begins[lo:hi], self.bases[i + 1]) - self.bases[i]
+        if kind and hi > lo and not self.cuts(kind)[lo]:
+            out[0] = 0
         return out
 
 
-def _groups(column, tokens: Tokens):
+def _groups(column):
     """The texts of an Arrow column in groups of bounded size: first row and texts."""
     at, held, size = 0, [], 0
     for i, text in enumerate(column):
         held.append(text.as_py())
         size += len(held[-1] or "")
-        if len(held) >= _ROWS or size >= 6 * _TOKENS:
-            yield at, held
+        if len(held) >= _ROWS or size >= _CHARS:
+            yield at, Texts(held)
             at, held, size = i + 1, [], 0
     if held:
-        yield at, held
+        yield at, Texts(held)
 
 
 def _seen_before(text: np.ndarray, h: np.ndarray, g: np.ndarray) -> np.ndarray:
@@ -215,11 +212,8 @@ def _units(kind: str):
     """r, text -> r, key, number and ``again`` of each unit."""
 
     def run(batches):
-        tokens = Tokens()
         for batch in batches:
-            for first, some in _groups(batch.column(1), tokens):
-                tokens = tokens.fresh()
-                texts = Texts(tokens, some)
+            for first, texts in _groups(batch.column(1)):
                 starts = texts.starts(kind)
                 if not len(starts):
                     continue
@@ -233,7 +227,7 @@ def _units(kind: str):
 
 
 def _named(texts: Texts) -> tuple[np.ndarray, np.ndarray]:
-    """The first tokens of the windows with enough different words, and the place of the least gram of each."""
+    """The first words of the windows with enough different words, and the place of the least gram of each."""
     n = texts.n - SPAN + 1
     if n < 1:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
@@ -262,11 +256,8 @@ def _named(texts: Texts) -> tuple[np.ndarray, np.ndarray]:
 
 def _places(batches):
     """r, text -> the named places of each text, by their grams."""
-    tokens = Tokens()
     for batch in batches:
-        for first, some in _groups(batch.column(1), tokens):
-            tokens = tokens.fresh()
-            texts = Texts(tokens, some)
+        for first, texts in _groups(batch.column(1)):
             places = np.unique(_named(texts)[1])
             if not len(places):
                 continue
@@ -277,13 +268,10 @@ def _places(batches):
 
 def _windows(batches):
     """r, text, places -> the windows of each text that name one of the places."""
-    tokens = Tokens()
     for batch in batches:
-        for first, some in _groups(batch.column(1), tokens):
-            tokens = tokens.fresh()
-            texts = Texts(tokens, some)
+        for first, texts in _groups(batch.column(1)):
             given = np.zeros(texts.n + 1, bool)
-            for i in range(len(some)):
+            for i in range(len(texts.bounds) - 1):
                 given[texts.bounds[i] + batch.column(2)[first + i].values.to_numpy()] = True
             starts, named = _named(texts)
             starts = starts[given[named]]
@@ -368,15 +356,13 @@ def _without(docs: DataFrame, lost: DataFrame, cuts, *, rank: str, text: str, re
     at, gone, last = names.index(text), names.index(removed), len(names)
 
     def run(batches):
-        tokens = Tokens()
         for batch in batches:
             for i in range(0, batch.num_rows, _ROWS):
                 part = batch.slice(i, _ROWS)
                 texts, spans = part.column(at).to_pylist(), part.column(gone).to_pylist()
                 hit = [j for j, p in enumerate(part.column(last)) if p.is_valid]
                 for j in hit:
-                    tokens = tokens.fresh()
-                    mine = _merged(cuts(Texts(tokens, [texts[j]]), 0, part.column(last)[j].values.to_numpy()))
+                    mine = _merged(cuts(Texts([texts[j]]), 0, part.column(last)[j].values.to_numpy()))
                     earlier = [(s["start"], s["end"]) for s in spans[j]]
                     spans[j] = [{"start": lo, "end": hi} for lo, hi in _merged(_before(mine, earlier) + earlier)]
                     ends = [0, *[c[1] for c in mine]]
