@@ -497,9 +497,10 @@ def score(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **bounds)
                     inside = code[code > OTHER]
                     seen = float(model_logs[inside].sum())
                     base = sum(logs)
+                    tail = Counter([w for w in ws if w not in model.logs])
                     rows.append(
                         (doc_id, _row_hash(doc_id, t), len(ws) + 1, len(logs) + (1 if model.ends else 0), base + log_end,
-                         ln / np.log(10), base - seen, int((code == OTHER).sum()))
+                         ln / np.log(10), base - seen, int((code == OTHER).sum()), [*tail, None], [*tail.values(), 1])
                     )
                 columns = list(zip(*rows))
                 yield pa.RecordBatch.from_arrays(
@@ -509,31 +510,19 @@ def score(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **bounds)
     model_logs = np.zeros(len(trained.tokens) + 2)
     for w, i in trained.tokens.items():
         model_logs[i] = trained.logs[w]
-    near_names = ["doc_id", "h", "n_tokens", "known", "base", "model", "other_logs", "others"]
-    near_types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.int64()]
-
-    def rare(batches):
-        """doc, h, word, n of words outside the head; one row with a null word per row of the input."""
-        model = shared.value
-        for batch in batches:
-            for at in range(0, batch.num_rows, 1000):
-                out_id, out_h, out_w, out_n = [], [], [], []
-                for doc_id, t in zip(batch.column(0).slice(at, 1000).to_pylist(), batch.column(1).slice(at, 1000).to_pylist()):
-                    h = _row_hash(doc_id, t)
-                    tail = Counter([w for w in words(t) if w not in model.logs])
-                    out_id += [doc_id] * (len(tail) + 1)
-                    out_h += [h] * (len(tail) + 1)
-                    out_w += [None, *tail]
-                    out_n += [1, *tail.values()]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(out_id, pa.int64()), pa.array(out_h, pa.int64()), pa.array(out_w, pa.binary()), pa.array(out_n, pa.int64())],
-                    names=["doc_id", "h", "word", "n"],
-                )
-
-    here = plain.mapInArrow(
-        near, "doc_id long, h long, n_tokens long, known long, base double, model double, other_logs double, others long"
-    )
-    there = plain.mapInArrow(rare, "doc_id long, h long, word binary, n long")
+    near_names = ["doc_id", "h", "n_tokens", "known", "base", "model", "other_logs", "others", "rare", "times"]
+    near_types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.int64(), pa.list_(pa.binary()), pa.list_(pa.int64())]
+
+    # words outside the head, and a null word per row of the input
+    seen = settle(
+        plain.mapInArrow(
+            near,
+            "doc_id long, h long, n_tokens long, known long, base double, model double, other_logs double, others long, rare array<binary>, times array<long>",
+        ),
+        name="scored", codec="zstd",
+    )
+    here = seen.drop("rare", "times")
+    there = seen.select("doc_id", "h", F.explode(F.arrays_zip("rare", "times")).alias("x")).select("doc_id", "h", F.col("x.rare").alias("word"), F.col("x.times").alias("n"))
     times = F.when(F.col("word").isNull(), F.col("n")).otherwise(0)
     log = F.col("n") * F.log10(F.coalesce(F.col("c"), F.lit(0)) + 0.5)
     tails = (
