@@ -15,9 +15,15 @@ from cubemix.operators.loglinear import LogLinearModel, fit_loglinear
 from cubemix.operators.mixture import MixtureModel
 
 
+UNITS = 1_000_000  # of a cell in one row when a sample is drawn
+MEMBERS = 10_000_000  # of all dimensions, whose shares the driver holds
+
+
 def independence(cube: Cube) -> MixtureModel:
     """Product of the one-way marginals, from one pass of grouping sets: a mixture of one component."""
     dims = len(cube.names)
+    if sum(cube.cards) > MEMBERS:
+        raise ValueError(f"{sum(cube.cards)} members: use mixture.fit_tables(cube, 1), whose profiles stay tables")
     factors = [np.zeros((c, 1)) for c in cube.cards]
     for row in marginals(cube, [[d] for d in range(dims)]).collect():  # one row per member
         d = next(i for i in range(dims) if not row.grouping >> (dims - 1 - i) & 1)
@@ -77,8 +83,12 @@ class SampleModel:
 
 
 def sample_model(cube: Cube, frac: float, *, strata: int | None = None, seed: int = 42) -> SampleModel:
-    """Binomial thinning of the cells' counts is a sample of the facts; decided by a hash of cell and unit."""
-    facts = cube.cells.withColumn("unit", F.explode(F.sequence(F.lit(1), F.col("n").cast("long"))))
+    """Binomial thinning of the cells' counts is a sample of the facts; decided by a hash of cell and unit.  A cell's
+    units come in blocks, so a large count is many rows of bounded size."""
+    block = F.explode(F.sequence(F.lit(0), F.floor((F.col("n").cast("long") - 1) / UNITS)))
+    last = F.least(F.col("n").cast("long"), (F.col("block") + 1) * UNITS)
+    facts = cube.cells.where("n >= 1").withColumn("block", block)
+    facts = facts.withColumn("unit", F.explode(F.sequence(F.col("block") * UNITS + 1, last))).drop("block")
     draw = (F.xxhash64(*cube.codes, "unit", F.lit(seed)) / F.lit(2.0**64)) + 0.5
     if strata is None:
         kept = facts.where(draw < frac).groupBy(*cube.codes).agg((F.count(F.lit(1)) / frac).alias("n"))

@@ -313,14 +313,11 @@ def rotate(cube: Cube, order: Sequence[int | str]) -> Cube:
 def switch(cube: Cube, dim: int | str, order: Sequence[int]) -> Cube:
     """Members of one dimension in another order: ``order[k]`` is the old code at new place k."""
     d = cube.axis(dim)
-    fresh = {old: new for new, old in enumerate(order)}
-    table = F.create_map(*[F.lit(x) for pair in fresh.items() for x in pair])
+    fresh = cube.spark.createDataFrame([(int(old), new) for new, old in enumerate(order)], "old int, new int")
     dictionaries = list(cube.dictionaries)
-    dictionaries[d] = dictionaries[d].select(table[F.col("code")].cast("int").alias("code"), "member")
-    return replace(
-        cube, cells=cube.cells.withColumn(f"c{d}", table[F.col(f"c{d}")].cast("int")),
-        dictionaries=tuple(dictionaries), extra={},
-    )
+    dictionaries[d] = dictionaries[d].join(fresh, F.col("code") == F.col("old")).select(F.col("new").alias("code"), "member")
+    moved = cube.cells.join(fresh, F.col(f"c{d}") == F.col("old")).withColumn(f"c{d}", F.col("new"))
+    return replace(cube, cells=moved.select(*cube.cells.columns), dictionaries=tuple(dictionaries), extra={})
 
 
 def features(cube: Cube) -> dict:

@@ -5,6 +5,7 @@ from __future__ import annotations
 import heapq
 from collections.abc import Iterator
 from itertools import islice
+from math import prod
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -62,9 +63,12 @@ def topics(cube: Cube, model: MixtureModel, dim: int | str, k: int = 10) -> Data
     return cube.spark.createDataFrame(rows, "comp int, rank int, member string, p double")
 
 
-def component_cube(cube: Cube, model: MixtureModel, m: int, eps: float = 0.0) -> DataFrame:
-    """Expected cells of one component, over the product of its active members only; over all components
-    these sub-cubes add up to the model."""
+def component_cube(cube: Cube, model: MixtureModel, m: int, eps: float = 0.0, *, max_cells: int = MAX_CELLS) -> DataFrame:
+    """Expected cells of one component, over the product of its active members only, refused beyond ``max_cells``;
+    over all components these sub-cubes add up to the model."""
+    size = prod(int((f[:, m] > eps).sum()) for f in model.factors)
+    if size > max_cells:
+        raise ValueError(f"a sub-cube of {size} cells exceeds max_cells = {max_cells}")
     part = None
     spark = cube.spark
     for d in range(len(cube.cards)):

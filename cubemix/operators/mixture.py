@@ -7,7 +7,7 @@ split of the cells, so a pass is one scan with partial sums.  Four kernels do it
 * ``local``   cells of a small cube as arrays on the driver;
 * ``expr``    factors joined by broadcast, shares as one expression, all sums by grouping sets;
 * ``arrow``   factors sent to the tasks, ``bincount`` per batch, one partial row per task and entry;
-* ``shuffle`` one dimension too long to send: its profiles stay a table, joined on its code.
+* ``shuffle`` dimensions too long to send: their profiles stay tables, joined on their codes.
 
 The first three take any number of models in a pass, so starts and component counts share every scan.
 """
@@ -25,11 +25,12 @@ from pyspark.sql import functions as F
 
 from cubemix.operators import measures
 from cubemix.operators.cube import Cube
-from cubemix.operators.storage import settled
+from cubemix.operators.storage import discard, settled
 
 LOCAL_CELLS = 200_000
 EXPR_ENTRIES = 2_000
-ARROW_ENTRIES = 20_000_000
+ARROW_ENTRIES = 5_000_000
+LONG_ENTRIES = 200_000  # of a dimension whose profiles are sent or broadcast
 FLOOR = 1e-300
 
 
@@ -96,11 +97,16 @@ class MixtureModel:
         columns = ", ".join([f"c{d} int", *[f"{prefix}{d}_{m} double" for m in range(self.m)]])
         return spark.createDataFrame([(c, *map(float, row)) for c, row in enumerate(self.factors[d])], columns)
 
+    def sent(self, spark: SparkSession, d: int) -> DataFrame:
+        """The profiles of one dimension for a join: broadcast if they are short."""
+        table = self.wide(spark, d)
+        return F.broadcast(table) if self.factors[d].size <= LONG_ENTRIES else table
+
     def joints(self, cells: DataFrame) -> tuple[DataFrame, list]:
         """``cells`` with all profiles joined, and one column per component: its chance of the cell."""
         out = cells
         for d in range(len(self.factors)):
-            out = out.join(F.broadcast(self.wide(cells.sparkSession, d)), f"c{d}")
+            out = out.join(self.sent(cells.sparkSession, d), f"c{d}")
         joint = []
         for m, w in enumerate(self.weights):
             e = F.lit(float(w))
@@ -320,38 +326,115 @@ class ArrowKernel:
         self.cells.unpersist()
 
 
-def shuffle_pass(cube: Cube, model: MixtureModel, long_dim: int, profiles: DataFrame) -> tuple[MixtureModel, DataFrame, float]:
-    """One EM pass with the profiles of ``long_dim`` as a table (c{long_dim}, p0 ..): cells meet them by a
-    join on that code, whose sums are taken in the same partitioning; all other dimensions are sent along.
-    Returns the model (with a placeholder for the long dimension), the new table, and the log-likelihood."""
-    code = f"c{long_dim}"
-    joined = cube.cells.join(profiles.hint("merge"), code)
-    others = [d for d in range(len(cube.cards)) if d != long_dim]
-    spark = cube.spark
-    for d in others:
-        joined = joined.join(F.broadcast(model.wide(spark, d, "q")), f"c{d}")
+def table_pass(cube: Cube, model: MixtureModel, tables: dict[int, DataFrame]) -> tuple[MixtureModel, dict[int, DataFrame], float]:
+    """One EM pass with the profiles of some dimensions as tables (c{d}, p0 ..): cells meet them by joins on their
+    codes, all other dimensions are sent along.  The shares are written once; every sum comes from them.
+    Returns the model (with placeholders for the long dimensions), the new tables, and the log-likelihood."""
+    others = [d for d in range(len(cube.cards)) if d not in tables]
+    joined, parts = _with_tables(cube.cells, model, tables)
+    joint = _joint(model, parts)
+    shares = settled(
+        joined.withColumn("s", F.greatest(sum(joint[1:], joint[0]), F.lit(FLOOR))).select(
+            *cube.codes, *[(F.col("n") * j / F.col("s")).alias(f"r{m}") for m, j in enumerate(joint)],
+            (F.col("n") * F.log("s")).alias("ll"),
+        ),
+        "shares",
+    )
+    sums = [F.sum(f"r{m}").alias(f"r{m}") for m in range(model.m)]
+    *weights, ll = shares.agg(*sums, F.sum("ll")).first()
+    weights = np.array(weights, dtype=np.float64)
+    factors = [np.ones((1, model.m)) if d in tables else np.zeros((cube.cards[d], model.m)) for d in range(len(cube.cards))]
+    if others:
+        place = F.explode(F.array(*[F.struct(F.lit(d).alias("d"), F.col(f"c{d}").alias("c")) for d in others]))
+        rows = shares.select(place.alias("at"), *[f"r{m}" for m in range(model.m)]).groupBy("at").agg(*sums).collect()
+        for row in rows:  # one row per member of a short dimension
+            factors[row[0].d][row[0].c] = np.array(row[1:]) / np.maximum(weights, FLOOR)
+    fresh = {}
+    for d in tables:
+        long_sums = settled(shares.groupBy(f"c{d}").agg(*sums), "long")
+        ratio = [(F.col(f"r{m}") / F.lit(float(max(w, FLOOR)))).alias(f"p{m}") for m, w in enumerate(weights)]
+        fresh[d] = long_sums.select(f"c{d}", *ratio)
+        fresh[d].settled_at = long_sums.settled_at
+    discard(shares, *[t for t in tables.values() if hasattr(t, "settled_at")])
+    return MixtureModel(weights / weights.sum(), factors, model.names), fresh, ll
+
+
+def _with_tables(cells: DataFrame, model: MixtureModel, tables: dict[int, DataFrame]) -> tuple[DataFrame, dict[int, str]]:
+    """``cells`` with all profiles joined, and per dimension the prefix of its columns."""
+    parts = {}
+    for d in range(len(model.factors)):
+        parts[d] = f"t{d}_" if d in tables else f"p{d}_"
+        if d in tables:
+            named = tables[d].select(f"c{d}", *[F.col(f"p{m}").alias(f"t{d}_{m}") for m in range(model.m)])
+            cells = cells.join(named.hint("merge"), f"c{d}")
+        else:
+            cells = cells.join(model.sent(cells.sparkSession, d), f"c{d}")
+    return cells, parts
+
+
+def _joint(model: MixtureModel, parts: dict[int, str]) -> list:
     joint = []
     for m, w in enumerate(model.weights):
-        e = F.lit(float(w)) * F.col(f"p{m}")
-        for d in others:
-            e = e * F.col(f"q{d}_{m}")
+        e = F.lit(float(w))
+        for prefix in parts.values():
+            e = e * F.col(f"{prefix}{m}")
         joint.append(e)
-    shares = joined.withColumn("s", F.greatest(sum(joint[1:], joint[0]), F.lit(FLOOR))).select(
-        *cube.codes, *[(F.col("n") * j / F.col("s")).alias(f"r{m}") for m, j in enumerate(joint)],
-        (F.col("n") * F.log("s")).alias("ll"),
-    )
-    sums = [F.sum(f"r{m}").alias(f"r{m}") for m in range(model.m)]
-    long_sums = settled(shares.groupBy(code).agg(*sums), "long")
-    weights = np.array(long_sums.agg(*sums).first(), dtype=np.float64)
-    ratio = [(F.col(f"r{m}") / F.lit(float(max(w, FLOOR)))).alias(f"p{m}") for m, w in enumerate(weights)]
-    factors = list(model.factors)
-    ll = shares.agg(F.sum("ll")).first()[0]
-    for d in others:
-        s = np.zeros((cube.cards[d], model.m))
-        for row in shares.groupBy(f"c{d}").agg(*sums).collect():  # one row per member of a short dimension
-            s[row[0]] = row[1:]
-        factors[d] = s / np.maximum(weights, FLOOR)
-    return MixtureModel(weights / weights.sum(), factors, model.names), long_sums.select(code, *ratio), ll
+    return joint
+
+
+def shuffle_pass(cube: Cube, model: MixtureModel, long_dim: int, profiles: DataFrame) -> tuple[MixtureModel, DataFrame, float]:
+    """``table_pass`` with one long dimension."""
+    model, tables, ll = table_pass(cube, model, {long_dim: profiles})
+    return model, tables[long_dim], ll
+
+
+@dataclass
+class LongMixture:
+    """A mixture some of whose dimensions are too long to send: their profiles are tables (c{d}, p0 ..)."""
+
+    short: MixtureModel  # placeholders for the long dimensions
+    tables: dict[int, DataFrame]
+    cards: tuple[int, ...]
+    info: dict = field(default_factory=dict)
+
+    kind = "mixture"
+
+    @property
+    def m(self) -> int:
+        return self.short.m
+
+    @property
+    def weights(self) -> np.ndarray:
+        return self.short.weights
+
+    def prob(self, cells: DataFrame) -> DataFrame:
+        out, parts = _with_tables(cells, self.short, self.tables)
+        joint = _joint(self.short, parts)
+        return out.select(*cells.columns, sum(joint[1:], joint[0]).alias("s"))
+
+    def responsibilities(self, cells: DataFrame) -> DataFrame:
+        out, parts = _with_tables(cells, self.short, self.tables)
+        joint = _joint(self.short, parts)
+        s = sum(joint[1:], joint[0])
+        return out.select(*cells.columns, F.array(*[j / s for j in joint]).alias("r"))
+
+    def top_members(self, cube: Cube, d: int, k: int) -> DataFrame:
+        """comp, rank, member, p: the k heaviest members of one long dimension per component."""
+        from pyspark.sql import Window
+
+        names = cube.dictionaries[d].select(F.col("code").alias(f"c{d}"), F.col("member").cast("string").alias("member"))
+        parts = None
+        for m in range(self.m):  # k rows each, found without ordering the whole table
+            top = self.tables[d].orderBy(F.desc(f"p{m}"), f"c{d}").limit(k).select(F.lit(m).alias("comp"), f"c{d}", F.col(f"p{m}").alias("p"))
+            parts = top if parts is None else parts.unionByName(top)
+        rank = F.row_number().over(Window.partitionBy("comp").orderBy(F.desc("p"), f"c{d}"))
+        return parts.withColumn("rank", rank).join(names, f"c{d}").select("comp", "rank", "member", "p")
+
+    def n_params(self, convention: str = "table") -> int:
+        return measures.mixture_params(self.cards, self.m, convention)
+
+    def df_resid(self, convention: str = "table") -> int:
+        return int(np.prod([int(c) for c in self.cards], dtype=object)) - self.n_params(convention)
 
 
 def long_start(cube: Cube, m: int, long_dim: int, perturb: float = 0.1, seed: int = 42) -> DataFrame:
@@ -367,20 +450,33 @@ def long_start(cube: Cube, m: int, long_dim: int, perturb: float = 0.1, seed: in
 
 
 def fit_long(
-    cube: Cube, m: int, long_dim: int, *, tol: float = 1e-6, max_iter: int = 50, seed: int = 42
-) -> tuple[MixtureModel, DataFrame, list[float]]:
-    """EM with the profiles of one long dimension kept as a table throughout: the model of the other
-    dimensions, that table, and the trace of log-likelihoods."""
-    short = [1 if d == long_dim else c for d, c in enumerate(cube.cards)]
-    model = init_uniform_perturbed(short, m, seed=seed)
-    table, trace = long_start(cube, m, long_dim, seed=seed), []
+    cube: Cube, m: int, long_dims: int | Sequence[int], *, tol: float = 1e-6, max_iter: int = 50, seed: int = 42
+) -> tuple[MixtureModel, DataFrame | dict[int, DataFrame], list[float]]:
+    """EM with the profiles of long dimensions kept as tables throughout: the model of the other dimensions,
+    the table (or a table per dimension, where several are given), and the trace of log-likelihoods."""
+    at = [long_dims] if isinstance(long_dims, int) else list(long_dims)
+    model = init_uniform_perturbed([1 if d in at else c for d, c in enumerate(cube.cards)], m, seed=seed)
+    tables, trace = {d: long_start(cube, m, d, seed=seed) for d in at}, []
     for _ in range(max_iter):
-        model, table, ll = shuffle_pass(cube, model, long_dim, table)
+        model, tables, ll = table_pass(cube, model, tables)
         trace.append(ll)
         if len(trace) > 1 and trace[-1] - trace[-2] < tol:
             break
     model.names = cube.names
-    return model, table, trace
+    return model, tables[long_dims] if isinstance(long_dims, int) else tables, trace
+
+
+def fit_tables(cube: Cube, m: int, *, n_starts: int = 1, seed: int = 42, **how) -> LongMixture:
+    """The best of several fits with every dimension of more than ``LONG_ENTRIES`` entries as a table."""
+    at = [d for d, c in enumerate(cube.cards) if c * m > LONG_ENTRIES]
+    best = None
+    for k in range(1 if m == 1 else n_starts):
+        model, tables, trace = fit_long(cube, m, at, seed=seed + k, **how)
+        settled_ = len(trace) > 1 and trace[-1] - trace[-2] < how.get("tol", 1e-6)
+        info = {"loglik": trace[-1], "iterations": len(trace), "converged": settled_, "trace": trace}
+        if best is None or info["loglik"] > best.info["loglik"]:
+            best = LongMixture(model, tables, cube.cards, info)
+    return best
 
 
 KERNELS = {"local": LocalKernel, "expr": ExprKernel, "arrow": ArrowKernel}
@@ -393,7 +489,7 @@ def choose_kernel(cube: Cube, entries: int) -> str:
         return "expr"
     if entries <= ARROW_ENTRIES:
         return "arrow"
-    raise ValueError("profiles too long to send: use shuffle_pass with the longest dimension as a table")
+    return "shuffle"
 
 
 def update(model: MixtureModel, sums: list[np.ndarray], total: float) -> MixtureModel:
@@ -469,11 +565,14 @@ def fit_mixture(
     init: str = "perturbed",
     kernel: str = "auto",
 ) -> MixtureModel:
-    """The best of several EM runs.  ``init``: perturbed uniform (default) or random profiles."""
+    """The best of several EM runs.  ``init``: perturbed uniform (default) or random profiles.  Profiles that are too
+    long to send stay tables (a LongMixture; its starts are perturbed uniform)."""
     make = {
         "perturbed": lambda s: init_uniform_perturbed(cube.cards, m, perturb, s),
         "random": lambda s: init_random(cube.cards, m, s),
     }[init]
+    if kernel == "shuffle" or (kernel == "auto" and choose_kernel(cube, m * sum(cube.cards)) == "shuffle"):
+        return fit_tables(cube, m, n_starts=n_starts, seed=seed, tol=tol, max_iter=max_iter)
     starts = [make(seed + k) for k in range(1 if m == 1 else n_starts)]
     return max(fit_pack(cube, starts, tol=tol, max_iter=max_iter, kernel=kernel), key=lambda x: x.info["loglik"])
 
@@ -644,3 +743,43 @@ def add_dimension(model: MixtureModel, codes: np.ndarray, new_codes: np.ndarray,
     r = joint * (n / np.maximum(joint.sum(axis=1), FLOOR))[:, None]
     s = np.column_stack([np.bincount(new_codes, weights=r[:, k], minlength=card) for k in range(model.m)])
     return MixtureModel(model.weights, [*model.factors, s / np.maximum(s.sum(axis=0), FLOOR)], (*model.names, name))
+
+
+def fold_in_frame(model: MixtureModel, cells: DataFrame, dim: int, *, sweeps: int = 20) -> DataFrame:
+    """c{dim}, p0 ..: profile rows of any number of new members from their cells (codes, n), all else fixed.
+    Cells and members meet by joins, one shuffle a sweep; nothing is collected."""
+    code, rest = f"c{dim}", [d for d in range(len(model.factors)) if d != dim]
+    out = cells
+    for d in rest:
+        out = out.join(model.sent(cells.sparkSession, d), f"c{d}")
+    fixed = []
+    for m, w in enumerate(model.weights):
+        e = F.lit(float(w))
+        for d in rest:
+            e = e * F.col(f"p{d}_{m}")
+        fixed.append(e.alias(f"f{m}"))
+    fixed = settled(out.select(code, "n", *fixed), "fixed")
+    ms = range(model.m)
+    share = fixed.select(code).distinct().select(code, *[F.lit(1.0 / model.m).alias(f"s{m}") for m in ms])
+    held = None
+    for _ in range(sweeps):
+        both = fixed.join(share, code)
+        total = F.greatest(sum([F.col(f"f{m}") * F.col(f"s{m}") for m in ms], F.lit(0.0)), F.lit(FLOOR))
+        sums = both.groupBy(code).agg(F.sum("n").alias("n"), *[F.sum(F.col("n") * F.col(f"f{m}") * F.col(f"s{m}") / total).alias(f"r{m}") for m in ms])
+        fresh = settled(sums, "share")
+        if held is not None:
+            discard(held)
+        held = fresh
+        share = fresh.select(code, *[(F.col(f"r{m}") / F.col("n")).alias(f"s{m}") for m in ms])
+    discard(fixed)
+    return share.select(code, *[(F.col(f"s{m}") / F.lit(float(max(model.weights[m], FLOOR)))).alias(f"p{m}") for m in ms])
+
+
+def add_dimension_frame(model: MixtureModel, cells: DataFrame, dim: int) -> DataFrame:
+    """c{dim}, p0 ..: profiles of a dimension that the model lacks, from cells that carry its codes beside the
+    model's own (c0 ..): the components' shares of the cells, summed by the new code."""
+    out, joint = model.joints(cells)
+    total = F.greatest(sum(joint[1:], joint[0]), F.lit(FLOOR))
+    sums = settled(out.groupBy(f"c{dim}").agg(*[F.sum(F.col("n") * j / total).alias(f"r{m}") for m, j in enumerate(joint)]), "grown")
+    whole = sums.agg(*[F.sum(f"r{m}").alias(f"w{m}") for m in range(model.m)]).first()
+    return sums.select(f"c{dim}", *[(F.col(f"r{m}") / F.lit(max(float(whole[m]), FLOOR))).alias(f"p{m}") for m in range(model.m)])

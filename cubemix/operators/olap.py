@@ -2,8 +2,9 @@
 
 Slice, dice and roll-up of a mixture are mixtures again: a summed-out dimension drops its profiles, a
 selection keeps profile rows, a hierarchy level adds profile rows up.  Components whose mass on the
-selection is negligible go, with a bound on what that can change; a selection that holds all of a
-component's mass in a dimension needs no test there.  Only the asked cells are evaluated.
+selection is negligible go, and in each interval of a hierarchy level those whose mass there is, with a bound on
+what that can change; a selection that holds all of a component's mass in a dimension that is summed out is left
+out of that component's product.  Only the asked cells are evaluated.
 """
 
 from __future__ import annotations
@@ -154,8 +155,10 @@ class Plan:
     dims: list[str]
     components: list[int]
     absorbed: dict[int, list[int]]
-    bound: float  # chance mass that pruning may have removed
+    bound: float  # chance mass that pruning may have removed or added
     steps: list[str] = field(default_factory=list)
+    intervals: dict[str, dict[str, list[int]]] = field(default_factory=dict)  # level -> parent -> components left
+    spared: int = 0  # factors left out of products, as their predicates are absorbed
 
     @property
     def grid(self) -> int:
@@ -163,7 +166,18 @@ class Plan:
 
     @property
     def operations(self) -> int:
-        return (len(self.codes) + 1) * max(1, self.model.m) * self.grid
+        return (len(self.codes) + 1) * self.evaluations
+
+    @property
+    def evaluations(self) -> int:
+        """Pairs of an answer cell and a component that can contribute to it."""
+        rows = [np.count_nonzero(f[c], axis=0).astype(object) for f, c in zip(self.model.factors, self.codes)]
+        return int(sum(prod(r[j] for r in rows) for j in range(self.model.m)))
+
+    @property
+    def profile_entries(self) -> int:
+        """Profile entries that the answer reads."""
+        return int(sum(np.count_nonzero(f[c]) for f, c in zip(self.model.factors, self.codes)))
 
 
 def plan_query(query: CubeQuery, cube: Cube, model: MixtureModel, *, eps: float = 1e-4, pruning: bool = True) -> Plan:
@@ -195,12 +209,33 @@ def plan_query(query: CubeQuery, cube: Cube, model: MixtureModel, *, eps: float
             names[d] = [members[c] for c in chosen]
     keep = [cube.axis(n) for n in query.select]
     gone = [d for d in range(len(cube.cards)) if d not in keep]
+    spared, intervals = 0, {}
+    if pruning:
+        for d in set(gone) & set(where):
+            held = now.factors[d].sum(axis=0)
+            free = [j for j, k in enumerate(components) if d in absorbed[k] and held[j] > 0]
+            if free:
+                now.factors[d][:, free] /= held[free]
+                bound += float((now.weights[free] * np.maximum(0.0, 1 - held[free])).sum())
+                spared += len(free)
+                steps.append(f"test on {cube.names[d]} left out for components {[components[j] for j in free]}")
+        box = [f.sum(axis=0) for f in now.factors]
+        for name in levels:
+            d = cube.axis(name)
+            if d not in codes:
+                continue
+            others = np.prod([b for k, b in enumerate(box) if k != d], axis=0)
+            there = now.weights * others * now.factors[d]  # parents x components
+            out = there <= eps * now.weights
+            bound += float(there[out].sum())
+            now.factors[d] = np.where(out, 0.0, now.factors[d])
+            intervals[name] = {p: [components[j] for j in np.flatnonzero(~out[c])] for c, p in zip(codes[d], names[d])}
     if gone:
         steps.append(f"profiles of {[cube.names[d] for d in gone]} dropped")
     now = rollup(now, gone)
     order = sorted(keep)
     now = MixtureModel(now.weights, [now.factors[order.index(d)] for d in keep], tuple(query.select))
-    return Plan(now, [codes[d] for d in keep], [names[d] for d in keep], list(query.select), components, absorbed, bound, steps)
+    return Plan(now, [codes[d] for d in keep], [names[d] for d in keep], list(query.select), components, absorbed, bound, steps, intervals, spared)
 
 
 def grid_frame(spark, plan: Plan, max_cells: int = MAX_CELLS) -> DataFrame:
@@ -279,8 +314,10 @@ def answer_share(out: DataFrame, over: Sequence[str] = ()) -> DataFrame:
     """Share of each cell in its group's approximate total."""
     from pyspark.sql import Window
 
-    w = Window.partitionBy(*over) if over else Window.partitionBy(F.lit(0))
-    return out.withColumn("share", F.col("approx") / F.sum("approx").over(w))
+    if not over:  # one row of the whole, not one task of all rows
+        whole = out.agg(F.sum("approx").alias("__whole"))
+        return out.crossJoin(F.broadcast(whole)).withColumn("share", F.col("approx") / F.col("__whole")).drop("__whole")
+    return out.withColumn("share", F.col("approx") / F.sum("approx").over(Window.partitionBy(*over)))
 
 
 def cost_materialise(cards: Sequence[int], m: int) -> int:

@@ -41,7 +41,7 @@ def _cells_sql(name: str, dims=None, where: str = "") -> str:
 def _register_cubes():
     for key, name in (
         ("cube_docq", "docq"), ("cube_cust5", "cust5"), ("cube_sales3", "sales3"), ("cube_conv", "conv"),
-        ("cube_text_top100", "text"), ("cube_events", "events"), ("cube_events_users", "events4"),
+        ("cube_text_top100", "text"), ("cube_text_top300", "text300"), ("cube_text_all", "text_all"), ("cube_doc_token", "doc_token"), ("cube_events", "events"), ("cube_events_users", "events4"),
         ("cube_embsign", "embsign"), ("cube_season", "season"), ("cube_lineitem_flags", "flags"), ("cube_planted", "planted"),
         ("cube_text2", "text2"),
     ):
@@ -80,11 +80,17 @@ def _features_sql(name: str) -> str:
 _TABLE2 = ("docq", "cust5", "sales3", "conv")
 
 
-@query("features_table2", " UNION ALL ".join(f"(WITH {S.cells_cte(WORKLOADS[n].sql, WORKLOADS[n].dims)} {_features_sql(n)})" for n in _TABLE2))
+_GOV_FEATURES = (
+    "SELECT 'gov' AS cube, 4::BIGINT AS dims, count(*)::BIGINT AS cells, sum(n)::BIGINT AS records, 4::BIGINT AS max_card, "
+    f"count(*) FILTER (n > 0)::BIGINT AS nonzero, round(count(*) FILTER (n > 0) / count(*)::DOUBLE, 6) AS density FROM {gov_values_sql()}"
+)
+
+
+@query("features_table2", " UNION ALL ".join([_GOV_FEATURES, *[f"(WITH {S.cells_cte(WORKLOADS[n].sql, WORKLOADS[n].dims)} {_features_sql(n)})" for n in _TABLE2]]))
 def features_table2(spark, sf):
     rows = []
-    for n in _TABLE2:
-        f = C.features(WORKLOADS[n].cube(spark, sf))
+    for n in ("gov", *_TABLE2):
+        f = C.features(gov(spark) if n == "gov" else WORKLOADS[n].cube(spark, sf))
         rows.append((n, f["dims"], f["cells"], int(f["records"]), f["max_card"], f["nonzero"], round(f["density"], 6)))
     return spark.createDataFrame(rows, "cube string, dims long, cells long, records long, max_card long, nonzero long, density double")
 

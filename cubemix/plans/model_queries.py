@@ -12,9 +12,9 @@ from cubemix.operators import mixture as M
 from cubemix.operators import olap as O
 from cubemix.plans import sql as S
 from cubemix.plans.cube_queries import ORACLES, QUERIES, dice_regions, query
-from cubemix.plans.workloads import INC_LEVEL, WORKLOADS, Workload, gov
+from cubemix.plans.workloads import INC_LEVEL, STAR_SQL as _STAR, WORKLOADS, Workload, gov
 
-_CONV, _CUST, _TEXT2 = WORKLOADS["conv"], WORKLOADS["cust5"], WORKLOADS["text2"]
+_CONV, _CUST, _TEXT2, _DOC_TOKEN = (WORKLOADS[n] for n in ("conv", "cust5", "text2", "doc_token"))
 
 
 def _em_prefix(w: Workload, m: int, steps: int) -> str:
@@ -79,6 +79,30 @@ def em_shuffle_kernel_text2(spark, sf):
     return token.unionByName(spark.createDataFrame(langs, token.schema))
 
 
+@query("em_tables_doc_token", _profiles_sql(_DOC_TOKEN, 2, 2))
+def em_tables_doc_token(spark, sf):
+    """Documents by all tokens: both dimensions stay tables."""
+    cube = _DOC_TOKEN.cube(spark, sf)
+    model, tables, _ = M.fit_long(cube, 2, [0, 1], max_iter=2)
+    out = None
+    for d, table in tables.items():
+        names = cube.dictionaries[d].select(F.col("code").alias(f"c{d}"), F.col("member").cast("string").alias("member"))
+        rows = F.explode(F.array(*[F.struct(F.lit(m).alias("comp"), F.col(f"p{m}").alias("p"), F.lit(float(w)).alias("weight")) for m, w in enumerate(model.weights)]))
+        part = table.join(names, f"c{d}").select("member", rows.alias("x")).select(
+            F.col("x.comp").alias("comp"), F.lit(cube.names[d]).alias("dim"), "member", F.round("x.p", 6).alias("p"), F.round("x.weight", 6).alias("weight")
+        )
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query("topics_doc_token")
+def topics_doc_token(spark, sf):
+    """The ten heaviest of all tokens per component of a documents by tokens model."""
+    cube = _DOC_TOKEN.cube(spark, sf)
+    model, tables, _ = M.fit_long(cube, 3, [0, 1], max_iter=8)
+    return M.LongMixture(model, tables, cube.cards).top_members(cube, 1, 10)
+
+
 @query(
     "em_5steps_loglik",
     f"WITH {_em_prefix(_CONV, 2, 5)}, {S.joint_cte(3, 5)} SELECT round(sum(n * ln(s)), 4) AS loglik FROM (SELECT c0, c1, c2, any_value(n) AS n, sum(j) AS s FROM j5 GROUP BY 1, 2, 3)",
@@ -149,7 +173,8 @@ def query_shapes(cube: C.Cube) -> dict[str, O.CubeQuery]:
     }
 
 
-def _approx_sql(select: list[str], where: dict[str, str], level: str | None = None) -> str:
+def _approx_sql(select: list[str], where: dict[str, str], level: str | None = None, *, errors: str | None = None) -> str:
+    """The answer of the model after fixed steps; with ``errors``, its errors against the cells under that name."""
     dims = _CUST.dims
     t = _STEPS
     tables, terms, shown = [], [], []
@@ -163,19 +188,36 @@ def _approx_sql(select: list[str], where: dict[str, str], level: str | None = No
         else:
             tables.append(f"JOIN (SELECT m, sum(p) AS p FROM ({source}) GROUP BY 1) t{i} ON t{i}.m = w.m")
         terms.append(f"t{i}.p")
+    by = f"FROM w{t} w {' '.join(tables)} GROUP BY {', '.join(f't{i}.member' for i, d in enumerate(dims) if d in select)}"
+    value = f"sum((SELECT sum(n) FROM coded) * w.w * {' * '.join(terms)})"
+    if errors is None:
+        return f"WITH {_em_prefix(_CUST, _M, _STEPS)} SELECT {', '.join(shown)}, round({value}, 4) AS approx {by}"
+    names, tests = [], []
+    for i, d in enumerate(dims):
+        if d in where:
+            tests.append(f"d{i}.{where[d]}")
+        if d in select:
+            m = f"d{i}.member"
+            names.append((f"CASE WHEN {m}::INTEGER <= 2 THEN 'low' WHEN {m}::INTEGER <= 4 THEN 'mid' ELSE 'high' END" if d == level else m) + f" AS {d}")
+    exact = (
+        f"SELECT {', '.join(names)}, sum(n) AS exact FROM coded {' '.join(f'JOIN d{i} ON d{i}.code = coded.c{i}' for i in range(len(dims)))}"
+        + (f" WHERE {' AND '.join(tests)}" if tests else "") + " GROUP BY ALL"
+    )
     return (
-        f"WITH {_em_prefix(_CUST, _M, _STEPS)} SELECT {', '.join(shown)}, round(sum((SELECT sum(n) FROM coded) * w.w * {' * '.join(terms)}), 4) AS approx "
-        f"FROM w{t} w {' '.join(tables)} GROUP BY {', '.join(f't{i}.member' for i, d in enumerate(dims) if d in select)}"
+        f"SELECT '{errors}' AS query, count(*)::BIGINT AS cells, round(avg(e), 4) AS m_e, round(stddev_pop(e), 4) AS d_e, count(z)::BIGINT AS zero_cells, "
+        f"round(avg(z), 4) AS m_e0, round(stddev_pop(z), 4) AS d_e0 FROM (SELECT abs(coalesce(exact, 0) - approx) AS e, CASE WHEN coalesce(exact, 0) = 0 THEN abs(approx) END AS z "
+        f"FROM (SELECT {', '.join(shown)}, {value} AS approx {by}) LEFT JOIN ({exact}) USING ({', '.join(select)}))"
     )
 
 
 _REGIONS = "member IN (SELECT r_name FROM region ORDER BY r_name LIMIT 2 OFFSET 3)"
-_APPROX = {
-    "slice": _approx_sql(["big", "inc", "cnt", "region"], {"segment": "member = 'BUILDING'"}),
-    "dice": _approx_sql(["big", "inc", "segment"], {"cnt": "member IN ('3', '4', '5')", "region": _REGIONS}),
-    "rollup1": _approx_sql(["inc", "segment", "region"], {}),
-    "rollup2": _approx_sql(["big", "inc", "cnt", "segment", "region"], {}, level="inc"),
+_SHAPES = {
+    "slice": (["big", "inc", "cnt", "region"], {"segment": "member = 'BUILDING'"}),
+    "dice": (["big", "inc", "segment"], {"cnt": "member IN ('3', '4', '5')", "region": _REGIONS}),
+    "rollup1": (["inc", "segment", "region"], {}),
+    "rollup2": (["big", "inc", "cnt", "segment", "region"], {}, "inc"),
 }
+_APPROX = {name: _approx_sql(*shape) for name, shape in _SHAPES.items()}
 
 
 def _register_approx():
@@ -243,7 +285,20 @@ def session_text_query(spark, sf):
     return session.query("SELECT inc@band, region WHERE cnt IN (3, 4, 5) AND segment IN ('BUILDING') LIMIT 10")
 
 
-@query("share_and_average")
+def _independent(measure: str) -> str:
+    """Rolled-up independence model of brand by quarter."""
+    x = f"(SELECT {measure} AS v, p_brand, quarter(o_orderdate) AS quarter FROM {_STAR})"
+    return (
+        f"(SELECT p_brand, quarter, a.v * b.v / t.v AS v FROM (SELECT p_brand, sum(v) AS v FROM {x} GROUP BY 1) a CROSS JOIN "
+        f"(SELECT quarter, sum(v) AS v FROM {x} GROUP BY 1) b CROSS JOIN (SELECT sum(v) AS v FROM {x}) t)"
+    )
+
+
+@query(
+    "share_and_average",
+    f"SELECT c.p_brand, c.quarter::VARCHAR AS quarter, round(s.v / c.v, 4) AS avg_price, round(c.v / sum(c.v) OVER (PARTITION BY c.p_brand), 6) AS share "
+    f"FROM {_independent('l_extendedprice')} s JOIN {_independent('1')} c USING (p_brand, quarter)",
+)
 def share_and_average(spark, sf):
     """Average revenue by brand and quarter from two models, and each quarter's share of its brand."""
     from cubemix.sources.tables import star_join
@@ -255,7 +310,8 @@ def share_and_average(spark, sf):
     q = O.CubeQuery.of(["p_brand", "quarter"])
     s, c = (O.answer(q, x, baselines.independence(x)) for x in (sums, counts))
     avg = O.answer_avg(s, c, ["p_brand", "quarter"]).withColumnRenamed("approx", "avg_price")
-    return avg.join(O.answer_share(c, ["p_brand"]).select("p_brand", "quarter", "share"), ["p_brand", "quarter"])
+    both = avg.join(O.answer_share(c, ["p_brand"]).select("p_brand", "quarter", "share"), ["p_brand", "quarter"])
+    return both.select("p_brand", "quarter", F.round("avg_price", 4).alias("avg_price"), F.round("share", 6).alias("share"))
 
 
 # ---- converged fits -----------------------------------------------------------------------------------
@@ -304,13 +360,31 @@ def tradeoff_fig2(spark, sf):
     return spark.createDataFrame(tradeoff(gov(spark)), "model string, f long, g2 double, aic double, bic double, rc double")
 
 
+def _register_tradeoff():
+    for name in ("conv", "cust5"):
+        def run(spark, sf, name=name):
+            rows = tradeoff(WORKLOADS[name].cube(spark, sf), 8)
+            return spark.createDataFrame(rows, "model string, f long, g2 double, aic double, bic double, rc double")
+
+        QUERIES[f"tradeoff_{name}"] = run
+
+
+_register_tradeoff()
+_MOST = 24  # components; the search ends before, once both criteria have risen for some counts on end
+
+
+def chosen(cube: C.Cube, *, n_starts: int = 5, max_iter: int = 400) -> tuple[list[dict], dict[int, M.MixtureModel]]:
+    """Score rows and models for component counts up to where neither criterion falls any more."""
+    return M.select_components(cube, _MOST, packed=False, patience=3, n_starts=n_starts, init="random", max_iter=max_iter)
+
+
 @query("table3")
 def table3(spark, sf):
-    """Best mixture by BIC and by AIC and the log-linear model, for four cubes."""
+    """Best mixture by BIC and by AIC and the log-linear model, for five cubes."""
     rows = []
-    cubes = {"gov": gov(spark), **{n: WORKLOADS[n].cube(spark, sf) for n in ("docq", "sales3", "conv")}}
+    cubes = {"gov": gov(spark), **{n: WORKLOADS[n].cube(spark, sf) for n in ("cust5", "docq", "sales3", "conv")}}
     for name, cube in cubes.items():
-        found, _ = M.select_components(cube, 4, n_starts=5, init="random", max_iter=400)
+        found, _ = chosen(cube)
         for criterion in ("bic", "aic"):
             r = next(r for r in found if r[f"chosen_{criterion}"])
             rows.append((name, f"mixture best {criterion.upper()}", r["m"] or None, r["f"], r["rc"], float(r["g2"])))
@@ -319,25 +393,148 @@ def table3(spark, sf):
     return spark.createDataFrame(rows, "cube string, model string, n_subcubes int, f long, rc double, g2 double")
 
 
+def _best(cube: C.Cube) -> dict[str, M.MixtureModel]:
+    """The mixtures that the criteria choose; where one chooses the saturated model, its best mixture."""
+    rows, models = chosen(cube)
+    mixed = [r for r in rows if r["m"]]
+    return {c: models[min(mixed, key=lambda r: r[c])["m"]] for c in ("bic", "aic")}
+
+
 @query("table4")
 def table4(spark, sf):
-    cube = _CONV.cube(spark, sf)
-    model = M.fit_mixture(cube, 2, n_starts=8, init="random", max_iter=600)
-    return explore.active_members(cube, model, wide=True)
+    """Active members of the components that each criterion chooses, for the customer, conversation and text cubes."""
+    out = None
+    for name in ("cust5", "conv", "text"):
+        cube = WORKLOADS[name].cube(spark, sf)
+        for criterion, model in _best(cube).items():
+            part = explore.active_members(cube, model).select(F.lit(name).alias("cube"), F.lit(criterion).alias("criterion"), "*")
+            out = part if out is None else out.unionByName(part)
+    return out
 
 
-@query("table5")
-def table5(spark, sf):
-    """Errors of the four queries on the customer cube's mixture."""
+_ACTIVE = 0.2
+
+
+@query(
+    "table4_fixed",
+    f"WITH {_em_prefix(_CUST, _M, _STEPS)} "
+    + " UNION ALL ".join(
+        f"SELECT m::INTEGER AS comp, '{d}' AS dim, string_agg(member, ',' ORDER BY code) AS members FROM p{_STEPS}_{i} JOIN d{i} USING (code) WHERE p > {_ACTIVE} GROUP BY m"
+        for i, d in enumerate(_CUST.dims)
+    ),
+)
+def table4_fixed(spark, sf):
+    """Members of more than a fifth of a component, after fixed steps."""
     cube = _CUST.cube(spark, sf)
-    model = M.fit_mixture(cube, 2, n_starts=5, init="random", max_iter=400)
+    out = explore.active_members(cube, fixed_steps(cube, _M, _STEPS), _ACTIVE)
+    return out.select("comp", "dim", F.array_join("members", ",").alias("members")).where("members != ''")
+
+
+def _errors(cube: C.Cube, model: M.MixtureModel, **how):
     out = None
     for name, q in query_shapes(cube).items():
-        row = measures.query_error(O.compare(q, cube, model)).select(F.lit(name).alias("query"), "*")
+        row = measures.query_error(O.compare(q, cube, model, **how)).select(F.lit(name).alias("query"), "*")
         out = row if out is None else out.unionByName(row)
     return out
 
 
+@query("table5")
+def table5(spark, sf):
+    """Errors of the four queries on the customer cube's mixtures that the criteria choose."""
+    cube = _CUST.cube(spark, sf)
+    out = None
+    for criterion, model in _best(cube).items():
+        part = _errors(cube, model).select(F.lit(criterion).alias("criterion"), F.lit(model.m).alias("m"), "*")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query(
+    "table5_fixed",
+    f"WITH {_em_prefix(_CUST, _M, _STEPS)} " + " UNION ALL ".join(_approx_sql(*shape, errors=name) for name, shape in _SHAPES.items()),
+)
+def table5_fixed(spark, sf):
+    cube = _CUST.cube(spark, sf)
+    out = _errors(cube, fixed_steps(cube, _M, _STEPS), pruning=False)
+    return out.select("query", "cells", *[F.round(c, 4).alias(c) for c in ("m_e", "d_e")], "zero_cells", *[F.round(c, 4).alias(c) for c in ("m_e0", "d_e0")])
+
+
+@query("dice_plan", _APPROX["dice"])
+def dice_plan(spark, sf):
+    """The dice with absorbed tests and negligible components left out."""
+    cube = _CUST.cube(spark, sf)
+    return O.answer(query_shapes(cube)["dice"], cube, fixed_steps(cube, _M, _STEPS)).withColumn("approx", F.round("approx", 4))
+
+
+@query("rollup2_pruned", _APPROX["rollup2"])
+def rollup2_pruned(spark, sf):
+    """The hierarchy roll-up with components left out per interval."""
+    cube = _CUST.cube(spark, sf)
+    return O.answer(query_shapes(cube)["rollup2"], cube, fixed_steps(cube, _M, _STEPS)).withColumn("approx", F.round("approx", 4))
+
+
+@query("plan_counts_conv")
+def plan_counts_conv(spark, sf):
+    """What a query touches with and without pruning, on a converged model, and what pruning may change."""
+    cube = _CONV.cube(spark, sf)
+    model = M.fit_mixture(cube, 3, n_starts=8, init="random", max_iter=500)
+    turns = C.Hierarchy.of({t: "early" if int(t) < 2 else "late" for t in cube.members("turn")})
+    shapes = {
+        "slice": O.CubeQuery.of(["turn", "len"], {"role": ["assistant"]}),
+        "dice": O.CubeQuery.of(["len"], {"role": ["user", "assistant"], "turn": [0, 1, 2]}),
+        "rollup_level": O.CubeQuery.of(["role", "turn"], levels={"turn": turns}),
+    }
+    rows = []
+    for name, q in shapes.items():
+        for pruning in (False, True):
+            p = O.plan_query(q, cube, model, pruning=pruning)
+            rows.append((name, pruning, len(p.components), p.grid, p.evaluations, p.profile_entries, p.spared, p.operations, p.bound * cube.total))
+    return spark.createDataFrame(rows, "query string, pruning boolean, components int, cells long, evaluations long, profile_entries long, spared int, operations long, bound double")
+
+
+@query(
+    "fold_in_conv",
+    f"WITH {_em_prefix(_CONV, 2, _STEPS)}, j AS (SELECT c0, c1, c2, n, w{_STEPS}.m, w * a.p * b.p AS f FROM coded CROSS JOIN w{_STEPS} "
+    f"JOIN p{_STEPS}_0 a ON a.code = c0 AND a.m = w{_STEPS}.m JOIN p{_STEPS}_2 b ON b.code = c2 AND b.m = w{_STEPS}.m), "
+    "r AS (SELECT c1, m, n * f / sum(f) OVER (PARTITION BY c0, c1, c2) AS r FROM j), t AS (SELECT c1, sum(n) AS n FROM coded GROUP BY 1) "
+    f"SELECT member, m::INTEGER AS comp, round(sum(r) / any_value(t.n) / any_value(w), 6) AS p FROM r JOIN t USING (c1) JOIN w{_STEPS} USING (m) JOIN d1 ON d1.code = c1 GROUP BY 1, 2",
+)
+def fold_in_conv(spark, sf):
+    """Every turn as a new member of a model of fixed steps: one sweep from equal shares."""
+    cube = _CONV.cube(spark, sf)
+    table = M.fold_in_frame(fixed_steps(cube, 2, _STEPS), cube.cells, 1, sweeps=1)
+    return _by_component(cube, table, 1)
+
+
+def _by_component(cube: C.Cube, table, d: int):
+    names = cube.dictionaries[d].select(F.col("code").alias(f"c{d}"), F.col("member").cast("string").alias("member"))
+    ms = [c for c in table.columns if c.startswith("p")]
+    rows = F.explode(F.array(*[F.struct(F.lit(int(c[1:])).alias("comp"), F.col(c).alias("p")) for c in ms]))
+    return table.join(names, f"c{d}").select("member", rows.alias("x")).select("member", F.col("x.comp").alias("comp"), F.round("x.p", 6).alias("p"))
+
+
+_TWO = Workload("conv2", ("role", "turn"), _CONV.facts, f"SELECT role, turn FROM ({_CONV.sql})")
+
+
+@query(
+    "add_dimension_conv",
+    f"WITH {_em_prefix(_TWO, 2, _STEPS)}, {S.joint_cte(2, _STEPS)}, s AS (SELECT c0, c1, m, j / sum(j) OVER (PARTITION BY c0, c1) AS s FROM j{_STEPS}), "
+    f"k AS (SELECT d0.code AS c0, d1.code AS c1, len::VARCHAR AS member, count(*) AS n FROM ({_CONV.sql}) x JOIN d0 ON d0.member = x.role JOIN d1 ON d1.member = x.turn::VARCHAR GROUP BY 1, 2, 3), "
+    "g AS (SELECT member, m, sum(n * s) AS r FROM k JOIN s USING (c0, c1) GROUP BY 1, 2) SELECT member, m::INTEGER AS comp, round(r / sum(r) OVER (PARTITION BY m), 6) AS p FROM g",
+)
+def add_dimension_conv(spark, sf):
+    """The length as a new dimension of a model of roles and turns."""
+    cube = _CONV.cube(spark, sf)
+    model = fixed_steps(C.select_dims(cube, [0, 1]), 2, _STEPS)
+    return _by_component(cube, M.add_dimension_frame(model, cube.cells, 2), 2)
+
+
+@query("outliers_cust5")
+def outliers_cust5(spark, sf):
+    cube = _CUST.cube(spark, sf)
+    return explore.outliers(cube, M.fit_mixture(cube, 2, n_starts=4, init="random", max_iter=300), k=20)
+
+
 @query("loglinear_olap_conv")
 def loglinear_olap_conv(spark, sf):
     cube = _CONV.cube(spark, sf)

@@ -72,9 +72,13 @@ def tokens(spark, sf):
     return words.where("token != ''")
 
 
-def _text(k: int):
+def _text(k: int | None):
+    """Facts over the k commonest tokens, or over all."""
+
     def facts(spark, sf):
         words = tokens(spark, sf)
+        if k is None:
+            return words.select(F.col("doc_id").cast("string").alias("doc_id"), "lang", "source", "token")
         top = words.groupBy("token").count().orderBy(F.desc("count"), "token").limit(k).select("token")
         return words.join(F.broadcast(top), "token", "left_semi").select("lang", "source", "token")
 
@@ -106,6 +110,7 @@ def _flags(spark, sf):
     return li.join(o, li.l_orderkey == o.o_orderkey).select(
         F.col("l_returnflag").alias("flag"), F.col("l_linestatus").alias("line"), F.col("o_orderpriority").alias("priority"),
         F.col("o_orderstatus").alias("status"), band("l_quantity", [10, 20, 30, 40]).alias("quantity"),
+        band("l_discount", [0.025, 0.055, 0.085]).alias("discount"), band("l_tax", [0.025, 0.055]).alias("tax"),
     )
 
 
@@ -127,7 +132,7 @@ def _planted(spark, sf):
 
 
 _TOKENS = "SELECT doc_id, lang, source, unnest(string_split(lower(text), ' ')) AS token FROM documents"
-_STAR = (
+STAR_SQL = (
     "lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey "
     "JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey JOIN part ON l_partkey = p_partkey"
 )
@@ -153,7 +158,7 @@ WORKLOADS = {
         ),
         Workload(
             "sales3", ("p_name", "quarter", "region"), _sales3,
-            "SELECT p_name, quarter(o_orderdate) AS quarter, n_regionkey AS region FROM " + _STAR +
+            "SELECT p_name, quarter(o_orderdate) AS quarter, n_regionkey AS region FROM " + STAR_SQL +
             " WHERE n_regionkey BETWEEN 0 AND 2 AND year(o_orderdate) = 1997 "
             "AND p_name IN (SELECT DISTINCT p_name FROM part ORDER BY 1 LIMIT 44)",
             (None, (1, 2, 3, 4), (0, 1, 2)),
@@ -172,6 +177,13 @@ WORKLOADS = {
             f"SELECT lang, token FROM ({_TOKENS}) WHERE token IN (SELECT token FROM ({_TOKENS}) WHERE token <> '' "
             "GROUP BY 1 ORDER BY count(*) DESC, token LIMIT 100)",
         ),
+        Workload(
+            "text300", ("lang", "source", "token"), _text(300),
+            f"SELECT lang, source, token FROM ({_TOKENS}) WHERE token IN (SELECT token FROM ({_TOKENS}) WHERE token <> '' "
+            "GROUP BY 1 ORDER BY count(*) DESC, token LIMIT 300)",
+        ),
+        Workload("text_all", ("lang", "source", "token"), _text(None), f"SELECT lang, source, token FROM ({_TOKENS}) WHERE token <> ''"),
+        Workload("doc_token", ("doc_id", "token"), _text(None), f"SELECT doc_id::VARCHAR AS doc_id, token FROM ({_TOKENS}) WHERE token <> ''"),
         Workload(
             "events", ("event_type", "hour", "value_band"), _events,
             "SELECT event_type, hour(ts) AS hour, CASE WHEN value < 10 THEN 0 WHEN value < 30 THEN 1 "
@@ -192,10 +204,11 @@ WORKLOADS = {
             "FROM lineitem JOIN orders ON l_orderkey = o_orderkey",
         ),
         Workload(
-            "flags", ("flag", "line", "priority", "status", "quantity"), _flags,
+            "flags", ("flag", "line", "priority", "status", "quantity", "discount", "tax"), _flags,
             "SELECT l_returnflag AS flag, l_linestatus AS line, o_orderpriority AS priority, o_orderstatus AS status, "
             "CASE WHEN l_quantity <= 10 THEN 0 WHEN l_quantity <= 20 THEN 1 WHEN l_quantity <= 30 THEN 2 "
-            "WHEN l_quantity <= 40 THEN 3 ELSE 4 END AS quantity FROM lineitem JOIN orders ON l_orderkey = o_orderkey",
+            "WHEN l_quantity <= 40 THEN 3 ELSE 4 END AS quantity, CASE WHEN l_discount <= 0.025 THEN 0 WHEN l_discount <= 0.055 THEN 1 "
+            "WHEN l_discount <= 0.085 THEN 2 ELSE 3 END AS discount, CASE WHEN l_tax <= 0.025 THEN 0 WHEN l_tax <= 0.055 THEN 1 ELSE 2 END AS tax FROM lineitem JOIN orders ON l_orderkey = o_orderkey",
         ),
         Workload(
             "planted", ("a", "b", "e"), _planted,

@@ -15,6 +15,9 @@ from cubemix.operators.mixture import MixtureModel, fit_pack, init_random, updat
 from cubemix.operators.storage import settled, shared_dir
 
 
+BATCH_CELLS = 2_000_000  # non-empty cells of a micro-batch, which the driver holds
+
+
 @dataclass
 class Growing:
     """A model with append-only dictionaries: a member keeps its code for good."""
@@ -28,7 +31,9 @@ class Growing:
     def absorb(self, facts: DataFrame, *, m: int = 2, decay: float = 1.0, sweeps: int = 3, seed: int = 42) -> MixtureModel:
         """Count the new facts, add unseen members behind the known ones, and update the model."""
         cells = facts.groupBy(*[any_member(F.col(n)).alias(n) for n in self.names]).agg(F.count(F.lit(1)).alias("n"))
-        rows = cells.collect()  # one row per non-empty cell of the batch
+        rows = cells.limit(BATCH_CELLS + 1).collect()  # one row per non-empty cell of the batch
+        if len(rows) > BATCH_CELLS:
+            raise ValueError(f"a batch of more than {BATCH_CELLS} cells: let the stream read fewer files at a time")
         where = [{x: i for i, x in enumerate(ms)} for ms in self.members]
         for r in sorted(rows):
             for d, n in enumerate(self.names):

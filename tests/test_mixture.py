@@ -222,3 +222,57 @@ def test_outliers_list_unexpected_gaps(spark):
         whole, walked = (explore.outliers(cube, model, kind=kind, k=4, max_cells=x).collect() for x in (20, 5))
         assert (whole[0].n, whole[0].a, whole[0].b) == (0, "q", "x") and whole[0].residual < -5
         assert [(r.n, r.e, r.residual) for r in whole] == [(r.n, r.e, r.residual) for r in walked]
+
+
+def test_long_profiles_become_tables_by_themselves(spark, monkeypatch):
+    cube = gov(spark)
+    want = M.fit_mixture(cube, 2, n_starts=1, max_iter=6)
+    for name, value in (("LOCAL_CELLS", 0), ("EXPR_ENTRIES", 0), ("ARROW_ENTRIES", 0), ("LONG_ENTRIES", 6)):
+        monkeypatch.setattr(M, name, value)
+    model = M.fit_mixture(cube, 2, n_starts=1, max_iter=6)
+    assert isinstance(model, M.LongMixture) and set(model.tables) == {1}  # the one dimension of four members
+    assert model.n_params() == want.n_params() and model.df_resid() == want.df_resid()
+    got = {tuple(r[:4]): r.s for r in model.prob(cube.cells.drop("n")).collect()}
+    # the trace's last likelihood is of the model before the last update
+    steps = M.em_steps(cube, M.init_uniform_perturbed(cube.cards, 2), 6)
+    assert all(np.isclose(s, steps.at(np.array([c]))[0]) for c, s in got.items())
+    r = model.responsibilities(cube.cells).collect()
+    assert all(np.isclose(sum(x.r), 1) for x in r)
+    top = model.top_members(cube, 1, 2).orderBy("comp", "rank").collect()
+    assert [(t.comp, t["rank"]) for t in top] == [(0, 1), (0, 2), (1, 1), (1, 2)]
+    assert np.isclose(top[0].p, steps.factors[1][:, 0].max())
+
+
+def test_components_go_per_interval_and_absorbed_tests_are_left_out():
+    class Box:  # what a plan asks of a cube
+        names, cards, total = ("a", "b", "c"), (4, 3, 2), 100.0
+        axis = staticmethod(lambda d: d if isinstance(d, int) else ("a", "b", "c").index(d))
+        members = staticmethod(lambda d: [str(i) for i in range((4, 3, 2)[d])])
+        code_of = staticmethod(lambda d, ms: [int(m) for m in ms])
+
+    a = np.array([[0.5, 0.0], [0.5, 0.0], [0.0, 0.3], [0.0, 0.7]])
+    b = np.array([[0.6, 0.0], [0.4, 0.5], [0.0, 0.5]])
+    c = np.array([[0.2, 0.5], [0.8, 0.5]])
+    model = M.MixtureModel(np.array([0.4, 0.6]), [a, b, c], ("a", "b", "c"))
+    halves = Hierarchy.of({i: "low" if i < 2 else "high" for i in range(4)})
+    q = O.CubeQuery.of(["a", "c"], {"b": [0, 1]}, {"a": halves})
+    plain, pruned = (O.plan_query(q, Box, model, pruning=p) for p in (False, True))
+    assert pruned.intervals == {"a": {"low": [0], "high": [1]}} or pruned.intervals == {"a": {"high": [1], "low": [0]}}
+    assert pruned.absorbed[0] == [1] and pruned.spared == 1  # all of the first component's mass meets the test on b
+    assert pruned.evaluations == 4 and pruned.evaluations <= plain.evaluations and pruned.bound < 1e-12
+    assert np.allclose(pruned.model.dense(), plain.model.dense())
+
+
+def test_growth_on_tables_equals_arrays(spark):
+    cube = gov(spark)
+    model = M.fit_mixture(cube, 2, n_starts=2, init="random", max_iter=60)
+    codes, n = cube.local()
+    got = {r.c1: (r.p0, r.p1) for r in M.fold_in_frame(model, cube.cells, 1, sweeps=7).collect()}
+    for code in range(4):
+        at = codes[:, 1] == code
+        want = M.fold_in(model, 1, n[at], codes[at][:, [0, 2, 3]], sweeps=7)
+        assert np.allclose(got[code], want)
+    small = O.rollup(model, [3])
+    table = {r.c3: (r.p0, r.p1) for r in M.add_dimension_frame(small, cube.cells, 3).collect()}
+    want = M.add_dimension(small, codes[:, :3], codes[:, 3], n, 2, "ussx").factors[3]
+    assert all(np.allclose(table[k], want[k]) for k in range(2))

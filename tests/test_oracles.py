@@ -12,6 +12,8 @@ NAMES = [
     "rollup_pname_noun", "independence_conv_expected", "aic_bic_independence", "mse_mae_independence", "query_error_independence",
     "loglinear_decomposable_docq", "ipf_3sweeps_conv", "em_5steps_conv_profiles", "em_expr_kernel_conv", "em_shuffle_kernel_text2",
     "em_5steps_loglik", "approx_slice", "approx_dice", "cost_counts", "op_asof", "op_interval_join", "op_session_window", "op_window_frames",
+    "cube_doc_token", "em_tables_doc_token", "table4_fixed", "table5_fixed", "dice_plan", "rollup2_pruned", "fold_in_conv", "add_dimension_conv",
+    "share_and_average",
 ]
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations"
 
