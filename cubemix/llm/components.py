@@ -5,10 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import settle
+from cubemix.llm.common import discard, settle
 
 
-def connected(links: DataFrame, *, rounds: int = 60) -> DataFrame:
+def connected(links: DataFrame) -> DataFrame:
     """id, root: every node of ``links`` (a, b) with the least node of its component.
 
     Each round hangs the neighbours of a node on the least node it knows; a round works on as many rows as
@@ -22,7 +22,7 @@ def connected(links: DataFrame, *, rounds: int = 60) -> DataFrame:
     )
     edges = settle(edges, name="edges")
     seen = None
-    for _ in range(rounds):
+    while True:  # every round that changes something brings nodes nearer to their roots
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = (
@@ -35,7 +35,8 @@ def connected(links: DataFrame, *, rounds: int = 60) -> DataFrame:
             .union(small_least.select("u", F.col("m").alias("v")))
             .distinct()
         )
-        edges = settle(small, name="edges")
+        before, edges = edges, settle(small, name="edges")
+        discard(before)
         mark = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark == seen:
             break

@@ -19,7 +19,8 @@ computes both full sets from the texts.
 
 Defined cases: null and empty texts and texts without words have an empty set, link with nothing and are
 kept; rows with null doc_id take no part (component_id null, kept); repeated rows are copies of one
-another; other columns of the input pass through ``keep_one``.
+another; rows that share an id but not the text are compared by one of their texts (the least as packed), and all
+stay if one does; other columns of the input pass through ``keep_one``.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import settle
+from cubemix.llm.common import discard, settle, spare
 from cubemix.llm.components import connected
 from cubemix.llm.shingles import mix, set_digest, shingle_sets, stream
 
@@ -287,7 +288,7 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
     texts = settle(
         plain.where("doc_id IS NOT NULL").mapInArrow(_pack, "doc_id long, packed binary")
         .join(involved.hint("merge"), "doc_id", "left_semi")
-        .dropDuplicates(["doc_id"]),
+        .groupBy("doc_id").agg(F.min("packed").alias("packed")),
         name="texts",
     )
     links = settle(_verified(stars, texts), name="links")
@@ -313,6 +314,7 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
         ),
         name="named",
     )
+    discard(nodes, shared, members, stars, texts, links, open_, more)
     none = F.col("n_shingles") == 0
     return (
         sets.select("doc_id", "n_shingles", "digest")
@@ -327,9 +329,11 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
 
 
 def keep_one(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The rows of ``docs`` whose document stands for its group, all columns unchanged."""
-    lost = groups(docs, key=key, text=text).where("NOT kept").select(F.col("doc_id").alias("__lost")).distinct()
-    return docs.join(lost, F.col(key) == F.col("__lost"), "left_anti")
+    """The rows of ``docs`` whose document stands for its group, all columns unchanged; of rows that share an id all
+    stay if one does."""
+    gone = spare(docs, "lost")
+    lost = groups(docs, key=key, text=text).groupBy(F.col("doc_id").alias(gone)).agg(F.max("kept").alias("kept")).where("NOT kept").select(gone)
+    return docs.join(lost, F.col(key) == F.col(gone), "left_anti")
 
 
 def op3_near_dup(spark, sf_dir):

@@ -114,3 +114,11 @@ def test_word_hashes_split_as_bytes_split():
     texts = ["a  b\tc\x0b\x0cd\r\ne", "", "x\x1cy z"]
     sets = S.shingle_sets(texts)
     assert [len(s) for s in sets] == [1, 0, 1]
+
+
+def test_rows_that_share_an_id_are_not_lost_with_one_another(spark):
+    long = " ".join(f"w{i}" for i in range(40))
+    rows = [(1, long, 5), (2, long, 5), (2, "a text of its own with six words", 5), (3, long, 5)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, __lost int")
+    kept = N.keep_one(frame).collect()
+    assert sorted((r.doc_id, r.text) for r in kept) == sorted(r[:2] for r in rows[:3]) and all(r["__lost"] == 5 for r in kept)
