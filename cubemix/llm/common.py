@@ -30,12 +30,23 @@ def shared_dir(spark: SparkSession) -> str:
     return found
 
 
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"  # shuffle files go with the query that made them
+
+
 def settle(df: DataFrame, *, name: str = "part", codec: str | None = None) -> DataFrame:
     """Write ``df`` as Parquet into the shared folder and read it back: lineage is cut, and a lost
-    executor costs a reread instead of a recomputation."""
+    executor costs a reread instead of a recomputation.  The shuffle files behind it go once it is written."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/cubemix/{name}-{uuid.uuid4().hex}"
-    (df.write.option("compression", codec) if codec else df.write).parquet(path)
+    former = spark.conf.get(_CLEANUP, None)
+    tidy = spark.conf.isModifiable(_CLEANUP)
+    if tidy:
+        spark.conf.set(_CLEANUP, "true")
+    try:
+        (df.write.option("compression", codec) if codec else df.write).parquet(path)
+    finally:
+        if tidy:
+            spark.conf.set(_CLEANUP, former) if former is not None else spark.conf.unset(_CLEANUP)
     found = spark.read.schema(df.schema).parquet(path)
     found.settled_at = path
     return found

@@ -37,6 +37,8 @@ LEAST, MOST = 512, 16384
 MASK = np.uint32(((1 << 11) - 1) << 21)  # a cut about every 2 KB beyond the least size
 WINDOW = 32
 MAGIC = b"CDC1"
+LEVEL = 6
+ROUNDS = 2  # in which containers are written, so that their shuffle files are never all on disk
 _GEAR = (stream(256, 131) >> np.uint64(32)).astype(np.uint32)
 
 
@@ -90,7 +92,7 @@ _HEAD, _ENTRY = struct.Struct("<4sQI"), struct.Struct("<32sII")
 
 def encode(parts: list[bytes]) -> bytes:
     """The container of a payload given as its chunks."""
-    blocks = [zlib.compress(p, 1) for p in parts]
+    blocks = [zlib.compress(p, LEVEL) for p in parts]
     head = [_HEAD.pack(MAGIC, sum(map(len, parts)), len(parts))]
     head += [_ENTRY.pack(hashlib.sha256(p).digest(), len(p), len(b)) for p, b in zip(parts, blocks)]
     return b"".join(head + blocks)
@@ -198,21 +200,26 @@ def _manifest(batches):
             yield _batch(rows, _MANIFEST_ARROW)
 
 
-def _containers(batches):
-    """Each payload's container, once per task."""
-    seen: set[bytes] = set()
-    for batch in batches:
-        for at in range(0, batch.num_rows, _STEP):
-            rows = []
-            for text in batch.column(0).slice(at, _STEP).to_pylist():
-                data, _ = payload(text)
-                if (name := _sha(data)) not in seen:
-                    if len(seen) > 500_000:
-                        seen.clear()
-                    seen.add(name)
-                    rows.append((name, encode(chunks(data))))
-            if rows:
-                yield _batch(rows, _BLOB_ARROW)
+def _containers(turn: int):
+    """The container of each payload of a round, once per task."""
+
+    def run(batches):
+        seen: set[bytes] = set()
+        for batch in batches:
+            for at in range(0, batch.num_rows, _STEP):
+                rows = []
+                for text in batch.column(0).slice(at, _STEP).to_pylist():
+                    data, _ = payload(text)
+                    name = _sha(data)
+                    if name[0] % ROUNDS == turn and name not in seen:
+                        if len(seen) > 500_000:
+                            seen.clear()
+                        seen.add(name)
+                        rows.append((name, encode(chunks(data))))
+                if rows:
+                    yield _batch(rows, _BLOB_ARROW)
+
+    return run
 
 
 def _stored(batches):
@@ -283,9 +290,15 @@ class Store:
             F.collect_list(F.when(F.col("own"), F.col("seq"))).alias("lent"),
             F.collect_list(F.when(~F.col("own"), F.col("seq"))).alias("borrowed"),
         )
-        blobs = plain.select("text").mapInArrow(_containers, _BLOB).dropDuplicates(["media"])
-        rows = blobs.join(flags, "media", "left").select("media", "stored", "lent", "borrowed").mapInArrow(_stored, _STORE)
-        return Store(manifest, settle(rows, name="store"), uses)
+        flags = settle(flags, name="flags")
+        rows = None
+        for turn in range(ROUNDS):
+            blobs = plain.select("text").mapInArrow(_containers(turn), _BLOB).dropDuplicates(["media"])
+            part = blobs.join(flags, "media", "left").select("media", "stored", "lent", "borrowed").mapInArrow(_stored, _STORE)
+            part = settle(part, name="store")
+            rows = part if rows is None else rows.unionByName(part)
+        discard(flags)
+        return Store(manifest, rows, uses)
 
     def read(self) -> DataFrame:
         """doc_id, n_bytes and what the stored bytes say, one row per document; an error if bytes are missing

@@ -45,7 +45,7 @@ def slow_container(data):
         parts.append(data[at:end])
         at = end
     parts += [data[at:]] if at < len(data) else []
-    blocks = [zlib.compress(p, 1) for p in parts]
+    blocks = [zlib.compress(p, M.LEVEL) for p in parts]
     head = b"CDC1" + len(data).to_bytes(8, "little") + len(parts).to_bytes(4, "little")
     for p, b in zip(parts, blocks):
         head += hashlib.sha256(p).digest() + len(p).to_bytes(4, "little") + len(b).to_bytes(4, "little")
