@@ -54,6 +54,7 @@ WIDE = 256  # streams of a task
 CHUNK = 1_000_000  # tokens that a task holds at a time
 BLOCK = 4096  # entries of the network that are averaged together
 GROUP = 768  # documents that are scored side by side
+ROWS = 4096  # states whose class chances are worked out together
 
 END, OTHER = 0, 1
 
@@ -70,26 +71,64 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def _scores(states: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> np.ndarray:
-    """Less the largest of each row."""
+def _bounded(states: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> bool:
+    """Whether no score can leave the range of a 32-bit exponential; then the largest need not be taken off."""
+    reach = max(1.0, float(np.abs(states).max(initial=0)))
+    return float(np.abs(bias).max(initial=0)) + reach * float(np.abs(weights).sum(axis=0).max(initial=0)) < 60
+
+
+def _scores(states: np.ndarray, weights: np.ndarray, bias: np.ndarray, bounded: bool) -> np.ndarray:
+    """Less the largest of each row, unless they are bounded."""
     out = states @ weights
     out += bias
-    out -= out.max(axis=1, keepdims=True)
+    if not bounded:
+        out -= out.max(axis=1, keepdims=True)
     return out
 
 
-def _softmax(states: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> np.ndarray:
-    out = _scores(states, weights, bias)
+def _sums(rows: np.ndarray) -> np.ndarray:
+    return rows @ np.ones(rows.shape[1], dtype=rows.dtype)
+
+
+def _softmax(states: np.ndarray, weights: np.ndarray, bias: np.ndarray, bounded: bool) -> np.ndarray:
+    out = _scores(states, weights, bias, bounded)
     np.exp(out, out=out)
-    out /= out.sum(axis=1, keepdims=True)
+    out *= (1 / _sums(out))[:, None]
     return out
 
 
-def _log_softmax_at(states: np.ndarray, weights: np.ndarray, bias: np.ndarray, picked: np.ndarray) -> np.ndarray:
-    out = _scores(states, weights, bias)
+def _log_softmax_at(
+    states: np.ndarray, weights: np.ndarray, bias: np.ndarray, picked: np.ndarray, bounded: bool
+) -> np.ndarray:
+    out = _scores(states, weights, bias, bounded)
     mine = out[np.arange(len(picked)), picked]
     np.exp(out, out=out)
-    return mine - np.log(out.sum(axis=1))
+    return mine - np.log(_sums(out))
+
+
+def _enter(by_gate: np.ndarray, tokens: np.ndarray) -> np.ndarray:
+    """What the tokens add to each gate."""
+    n = by_gate.shape[1]
+    at = tokens + n * np.arange(3).reshape(3, *[1] * tokens.ndim)
+    return by_gate.reshape(3 * n, -1).take(at, axis=0)
+
+
+def _turn(x: np.ndarray, u: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """The next state.  x and u: what token and state add to the three gates, 3 x rows x hidden.  x becomes the
+    update gate, the reset gate and the candidate; u[2] becomes the reset part of the candidate."""
+    gates = x[:2]
+    gates += u[:2]
+    _sigmoid(gates)
+    u[2] *= x[1]
+    x[2] += u[2]
+    x[2] *= 2
+    _sigmoid(x[2])  # tanh by the cheaper exponential
+    x[2] *= 2
+    x[2] -= 1
+    out = h - x[2]
+    out *= x[0]
+    out += x[2]
+    return out
 
 
 @dataclass
@@ -125,54 +164,64 @@ class Network:
     def params(self) -> list[np.ndarray]:
         return [self.enter, self.back, self.to_class, self.class_bias, self.to_word, self.word_bias]
 
+    def by_gate(self) -> tuple[np.ndarray, np.ndarray]:
+        """``enter`` and ``back`` with the three gates apart: 3 x tokens x hidden, 3 x hidden x hidden."""
+        n = self.back.shape[0]
+        return tuple(np.ascontiguousarray(p.reshape(-1, 3, n).transpose(1, 0, 2)) for p in (self.enter, self.back))
+
     def step(self, token: np.ndarray, h: np.ndarray) -> np.ndarray:
-        n = h.shape[1]
-        x = self.enter[token]
-        u = h @ self.back
-        gates = _sigmoid(x[:, : 2 * n] + u[:, : 2 * n])
-        z, r = gates[:, :n], gates[:, n:]
-        new = np.tanh(x[:, 2 * n :] + r * u[:, 2 * n :])
-        return new + z * (h - new)
+        enter, back = self.by_gate()
+        return _turn(_enter(enter, token), h @ back, h)
+
+    def _by_class(self, cls: np.ndarray):
+        """The order of tokens by class, and (class's first word, its end, rows in that order) where it has words to tell."""
+        order = np.argsort(cls, kind="stable")
+        bounds = np.searchsorted(cls[order], np.arange(len(self.starts)))
+        ends = zip(self.starts[:-1], self.starts[1:], bounds[:-1], bounds[1:])
+        return order, [(a, b, slice(lo, hi)) for a, b, lo, hi in ends if b - a > 1 and hi > lo]
 
     def log_chances(self, states: np.ndarray, targets: np.ndarray) -> np.ndarray:
         """Natural log of the chance of each target after each state."""
         cls = self.class_of[targets]
-        out = _log_softmax_at(states, self.to_class, self.class_bias, cls)
-        order = np.argsort(cls, kind="stable")
-        bounds = np.searchsorted(cls[order], np.arange(len(self.starts)))
-        for c in range(len(self.starts) - 1):
-            a, b = self.starts[c], self.starts[c + 1]
-            rows = order[bounds[c] : bounds[c + 1]]
-            if b - a < 2 or not len(rows):
-                continue
-            out[rows] += _log_softmax_at(states[rows], self.to_word[:, a:b], self.word_bias[a:b], targets[rows] - a)
+        out = np.empty(len(targets), dtype=states.dtype)
+        bounded = _bounded(states, self.to_class, self.class_bias)
+        for at in range(0, len(targets), ROWS):
+            part = slice(at, at + ROWS)
+            out[part] = _log_softmax_at(states[part], self.to_class, self.class_bias, cls[part], bounded)
+        order, classes = self._by_class(cls)
+        states, targets, within = states[order], targets[order], np.zeros(len(targets), dtype=states.dtype)
+        bounded = _bounded(states, self.to_word, self.word_bias)
+        for a, b, rows in classes:
+            within[rows] = _log_softmax_at(
+                states[rows], self.to_word[:, a:b], self.word_bias[a:b], targets[rows] - a, bounded
+            )
+        out[order] += within
         return out
 
     def score(self, docs: list[np.ndarray]) -> np.ndarray:
         """Natural log chance of each document (token ids with the end token last)."""
         out = np.zeros(len(docs))
         order = sorted(range(len(docs)), key=lambda i: -len(docs[i]))
+        enter, back = self.by_gate()
         for at in range(0, len(order), GROUP):
             picked = order[at : at + GROUP]
             sizes = np.array([len(docs[i]) for i in picked])
+            flat, firsts = np.concatenate([docs[i] for i in picked]), np.cumsum(sizes) - sizes
             h = np.zeros((len(picked), self.back.shape[0]), dtype=np.float32)
             last = np.full(len(picked), END, dtype=np.int64)
             for t0 in range(0, int(sizes[0]), WINDOW):
                 live = int(np.searchsorted(-sizes, -t0, side="left"))  # sizes descend: those beyond t0
                 h, last = h[:live], last[:live]
                 width = min(WINDOW, int(sizes[0]) - t0)
-                block = np.zeros((live, width), dtype=np.int64)
-                for j, i in enumerate(picked[:live]):
-                    part = docs[i][t0 : t0 + width]
-                    block[j, : len(part)] = part
+                places = t0 + np.arange(width)[:, None]
+                real = places < sizes[None, :live]
+                block = flat[firsts[None, :live] + np.minimum(places, sizes[None, :live] - 1)]
                 states = np.empty((width, live, h.shape[1]), dtype=np.float32)
                 for t in range(width):
-                    h = self.step(last, h)
-                    states[t] = h
-                    last = block[:, t]
-                real = (t0 + np.arange(width))[:, None] < sizes[None, :live]
+                    h = states[t] = _turn(_enter(enter, last), h @ back, h)
+                    last = block[t]
                 gain = np.zeros((width, live))
-                gain[real] = self.log_chances(states[real], block.T[real])
+                gain[real] = self.log_chances(states[real], block[real])
                 out[picked[:live]] += gain.sum(axis=0)
         return out
 
@@ -188,7 +237,7 @@ class Network:
     ) -> list[float]:
         """Truncated backpropagation over the token sequence cut into parallel streams; mean loss per epoch.
         ``moments`` carries the optimiser on from an earlier call; tokens left over by the cut form one more stream."""
-        n, count = self.back.shape[0], len(self.starts) - 1
+        n = self.back.shape[0]
         if not len(tokens):
             return []
         streams = min(streams, len(tokens))
@@ -203,71 +252,75 @@ class Network:
                 h = np.zeros((len(part), n), dtype=np.float32)
                 last = np.full(len(part), END, dtype=np.int64)
                 for t0 in range(0, part.shape[1], WINDOW):
-                    h, last, gain = self._window(part[:, t0 : t0 + WINDOW], h, last, count, rate, moments, measure)
+                    h, last, gain = self._window(part[:, t0 : t0 + WINDOW], h, last, rate, moments, measure)
                     total -= gain
             losses.append(total / len(tokens))
         return losses
 
-    def _window(self, block, h, last, count, rate, moments, measure):
-        n, streams = h.shape[1], len(block)
+    def _window(self, block, h, last, rate, moments, measure):
+        n, (streams, width) = h.shape[1], block.shape
         params = self.params()
-        inputs = np.column_stack([last, block[:, :-1]])
-        kept = []
-        for t in range(block.shape[1]):
-            x, u = self.enter[inputs[:, t]], h @ self.back
-            gates = _sigmoid(x[:, : 2 * n] + u[:, : 2 * n])
-            z, r = gates[:, :n], gates[:, n:]
-            new = np.tanh(x[:, 2 * n :] + r * u[:, 2 * n :])
-            kept.append((h, u, z, r, new))
-            h = new + z * (h - new)
-        states = np.stack([k[0] for k in kept[1:]] + [h]).reshape(-1, n)
-        targets = block.T.reshape(-1)
+        read = np.vstack([last, block[:, :-1].T])
+        enter, back = self.by_gate()
+        x = _enter(enter, read)  # gate, time, stream, hidden
+        befores, resets = np.empty((2, width, streams, n), dtype=h.dtype)
+        states = np.empty_like(befores)
+        for t in range(width):
+            befores[t] = h
+            u = h @ back
+            h = states[t] = _turn(x[:, t], u, h)
+            resets[t] = u[2]
+        update, reset, new = x
+        states, targets = states.reshape(-1, n), block.T.reshape(-1)
         m = len(targets)
         gain = float(self.log_chances(states, targets).sum()) if measure else 0.0
         grads = [None, *[np.zeros_like(p) for p in params[1:]]]
-        d_states = self._output_gradient(states, targets, grads, count)
-        d_states = d_states.reshape(block.shape[1], streams, n)
-        d_h = np.zeros_like(h)
-        entered = np.empty((block.shape[1], streams, 3 * n), dtype=h.dtype)
-        turned = np.empty_like(entered)
-        for t in range(block.shape[1] - 1, -1, -1):
-            before, u, z, r, new = kept[t]
-            d_h = d_h + d_states[t]
-            d_new = d_h * (1 - z) * (1 - new * new)
-            d_z = d_h * (before - new) * z * (1 - z)
-            d_r = d_new * u[:, 2 * n :] * r * (1 - r)
-            for d in (entered, turned):
-                d[t, :, :n], d[t, :, n : 2 * n] = d_z, d_r
-            entered[t, :, 2 * n :], turned[t, :, 2 * n :] = d_new, d_new * r
-            d_h = d_h * z + turned[t] @ self.back.T
-        read = inputs.T.reshape(-1)
+        d_states = self._output_gradient(states, targets, grads).reshape(width, streams, n)
+        # what one unit of the state's gradient gives to candidate and update gate, and the candidate's to the reset gate
+        to_new = (1 - update) * (1 - new * new)
+        to_update = (befores - new) * update * (1 - update)
+        to_reset = resets * (1 - reset)
+        turned = np.empty((width, streams, 3 * n), dtype=h.dtype)
+        d_new, d_h, transposed = to_new, np.zeros_like(h), np.ascontiguousarray(self.back.T)
+        for t in range(width - 1, -1, -1):
+            d_h += d_states[t]
+            d_new[t] *= d_h
+            np.multiply(d_h, to_update[t], out=turned[t, :, :n])
+            np.multiply(d_new[t], to_reset[t], out=turned[t, :, n : 2 * n])
+            np.multiply(d_new[t], reset[t], out=turned[t, :, 2 * n :])
+            d_h *= update[t]
+            d_h += turned[t] @ transposed
+        grads[1] += befores.reshape(m, n).T @ turned.reshape(m, -1)
+        turned[:, :, 2 * n :] = d_new  # a token's own part does not pass the reset gate
+        read = read.reshape(-1)
         order = np.argsort(read, kind="stable")
         ids, starts = np.unique(read[order], return_index=True)
-        grads[0] = np.add.reduceat(entered.reshape(m, -1)[order], starts, axis=0)
-        grads[1] += np.stack([k[0] for k in kept]).reshape(m, n).T @ turned.reshape(m, -1)
+        grads[0] = np.add.reduceat(turned.reshape(m, -1)[order], starts, axis=0)
         moments.move(params, grads, ids, m, rate)
         return h, block[:, -1], gain
 
-    def _output_gradient(self, states, targets, grads, count) -> np.ndarray:
+    def _output_gradient(self, states, targets, grads) -> np.ndarray:
         cls = self.class_of[targets]
-        p = _softmax(states, self.to_class, self.class_bias)
-        p[np.arange(len(targets)), cls] -= 1
-        grads[2] += states.T @ p
-        grads[3] += p.sum(axis=0)
-        d = p @ self.to_class.T
-        order = np.argsort(cls, kind="stable")
-        bounds = np.searchsorted(cls[order], np.arange(count + 1))
-        for c in range(count):
-            a, b = self.starts[c], self.starts[c + 1]
-            rows = order[bounds[c] : bounds[c + 1]]
-            if b - a < 2 or not len(rows):
-                continue
+        d = np.empty_like(states)
+        bounded = _bounded(states, self.to_class, self.class_bias)
+        for at in range(0, len(targets), ROWS):
+            mine = states[at : at + ROWS]
+            p = _softmax(mine, self.to_class, self.class_bias, bounded)
+            p[np.arange(len(mine)), cls[at : at + ROWS]] -= 1
+            grads[2] += mine.T @ p
+            grads[3] += np.ones(len(p), dtype=p.dtype) @ p
+            np.matmul(p, self.to_class.T, out=d[at : at + ROWS])
+        order, classes = self._by_class(cls)
+        states, targets, within = states[order], targets[order], np.zeros_like(states)
+        bounded = _bounded(states, self.to_word, self.word_bias)
+        for a, b, rows in classes:
             mine = states[rows]
-            q = _softmax(mine, self.to_word[:, a:b], self.word_bias[a:b])
-            q[np.arange(len(rows)), targets[rows] - a] -= 1
+            q = _softmax(mine, self.to_word[:, a:b], self.word_bias[a:b], bounded)
+            q[np.arange(len(mine)), targets[rows] - a] -= 1
             grads[4][:, a:b] += mine.T @ q
-            grads[5][a:b] += q.sum(axis=0)
-            d[rows] += q @ self.to_word[:, a:b].T
+            grads[5][a:b] += np.ones(len(q), dtype=q.dtype) @ q
+            np.matmul(q, self.to_word[:, a:b].T, out=within[rows])
+        d[order] += within
         return d
 
 

@@ -43,7 +43,7 @@ def test_gradient_against_differences():
     states = np.random.default_rng(0).standard_normal((6, 5))
     targets = np.array([0, 1, 3, 5, 8, 8])
     grads = [np.zeros_like(p) for p in net.params()]
-    d = net._output_gradient(states, targets, grads, len(net.starts) - 1)
+    d = net._output_gradient(states, targets, grads)
     loss = lambda: -net.log_chances(states, targets).sum()
     for p, g in zip(net.params()[2:], grads[2:]):
         at = tuple(s // 2 for s in p.shape)
@@ -60,6 +60,41 @@ def test_gradient_against_differences():
     assert abs((up - loss()) / 2e-5 - d[2, 3]) < 1e-4
 
 
+def test_gradient_through_time_against_differences():
+    rng = np.random.default_rng(6)
+    block, h, last = rng.integers(0, 9, (3, 7)), rng.standard_normal((3, 5)) / 4, np.array([0, 4, 4])
+    seen = []
+
+    class Watched:
+        def move(self, params, grads, read, m, rate):
+            seen.append((read, [g.copy() for g in grads]))
+
+    net = small()
+    for name in ("enter", "back", "to_class", "class_bias", "to_word", "word_bias"):
+        setattr(net, name, getattr(net, name).astype(np.float64))
+    loss = lambda: -net._window(block, h, last, 0.0, Watched(), True)[2]
+    loss()
+    read, (entered, turned, *_) = seen[0]
+    for p, g, rows in ((net.enter, entered, read), (net.back, turned, range(5))):
+        for i, row in enumerate(rows):
+            for column in (0, 4, 7, 11, 14):
+                keep = p[row, column]
+                p[row, column] = keep + 1e-5
+                up = loss()
+                p[row, column] = keep - 1e-5
+                assert abs((up - loss()) / 2e-5 - g[i, column]) < 1e-4
+                p[row, column] = keep
+
+
+def test_scores_beyond_an_exponential_stay_finite():
+    net = small()
+    net.to_class *= 4000
+    net.to_word *= 4000
+    states = np.random.default_rng(0).uniform(-1, 1, (20, 5)).astype(np.float32)
+    got = net.log_chances(states, np.arange(20) % 9)
+    assert np.isfinite(got).all() and (got <= 1e-3).all() and got.min() < -100
+
+
 def test_learning_finds_order():
     net = small()
     losses = net.learn(np.tile(np.array([2, 5, 7, 3, 0]), 3000), epochs=3, streams=8)
