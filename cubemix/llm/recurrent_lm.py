@@ -32,6 +32,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
@@ -63,6 +64,16 @@ def words(text: str | None) -> list[bytes]:
     return (text or "").encode("utf-8", "surrogatepass").lower().split()
 
 
+def cut(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """The words of many texts, as ``words`` gives them, and the number of words of each text."""
+    lists = pc.ascii_split_whitespace(pc.ascii_lower(pc.fill_null(texts, "")))
+    flat = lists.flatten()
+    real = pc.greater(pc.binary_length(flat), 0)  # space at either end of a text leaves an empty word
+    ends = np.concatenate([[0], np.cumsum(real.to_numpy(zero_copy_only=False))])
+    bounds = np.concatenate([[0], np.cumsum(pc.list_value_length(lists).to_numpy(zero_copy_only=False))])
+    return flat.filter(real).cast(pa.binary()), np.diff(ends[bounds])
+
+
 def _sigmoid(x: np.ndarray) -> np.ndarray:
     np.negative(x, out=x)
     np.exp(x, out=x)
@@ -389,7 +400,8 @@ class Trained:
 
     network: Network
     tokens: dict[bytes, int]  # vocabulary
-    logs: dict[bytes, float]  # head words: log10(c + 0.5)
+    head: pa.Array  # the most frequent words, by rank; the vocabulary comes first
+    logs: np.ndarray  # of the head words: log10(c + 0.5)
     ends: int  # training rows
     total: int  # N
     distinct: int  # V
@@ -399,6 +411,10 @@ class Trained:
         get = self.tokens.get
         return np.array([get(w, OTHER) for w in found] + [END], dtype=np.int64)
 
+    def ranks(self, found: pa.Array, limit: int) -> np.ndarray:
+        """Places of the words among the ``limit`` most frequent ones; -1 outside."""
+        return pc.fill_null(pc.index_in(found, self.head.slice(0, limit)), -1).to_numpy(zero_copy_only=False)
+
 
 def fold(key: str):
     return F.coalesce(F.pmod(F.crc32(F.col(key).cast("string").cast("binary")), F.lit(FOLDS)), F.lit(-1))
@@ -438,7 +454,8 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
     network = Network.fresh(masses[by_mass], classes=max(CLASSES, int(np.sqrt(len(known)))))
     ids = {w: i + 2 for i, (w, _) in enumerate(known)}
     trained = Trained(
-        network, ids, {w: float(np.log10(n + 0.5)) for w, n in top}, ends, total, distinct, float(other)
+        network, ids, pa.array([w for w, _ in top], pa.binary()), np.log10(np.array([n for _, n in top]) + 0.5),
+        ends, total, distinct, float(other),
     )
     order = F.xxhash64("doc_id").alias("h")
     few = rows.select(order, "doc_id").distinct().orderBy("h", "doc_id").limit(teach).collect()  # ids only
@@ -473,8 +490,10 @@ def learn_round(rows: DataFrame, trained: Trained, k: int, rounds: int = ROUNDS)
             return len(tokens)
 
         for batch in batches:
-            for text in batch.column(0):
-                held.append(model.ids(words(text.as_py())).astype(np.int32))
+            for at in range(0, batch.num_rows, GROUP):
+                found, sizes = cut(batch.column(0).slice(at, GROUP))
+                tokens = model.ranks(found, len(model.tokens)) + 2  # OTHER outside the vocabulary
+                held.append(np.insert(tokens, np.cumsum(sizes), END).astype(np.int32))
                 size += len(held[-1])
                 if size >= CHUNK:
                     done, size = done + learn(), 0
@@ -525,6 +544,18 @@ def _row_hash(doc_id, text: str | None) -> int:
     return xxhash.xxh64_intdigest(raw) - (1 << 63)
 
 
+def _tails(words: pa.DictionaryArray, rows: np.ndarray, count: int) -> tuple[pa.Array, pa.Array]:
+    """Per row its distinct words and how often each stands there, then a null word, once."""
+    kinds = max(1, len(words.dictionary))
+    pairs, times = np.unique(rows * kinds + words.indices.to_numpy(), return_counts=True)
+    row, place = np.divmod(pairs, kinds)
+    ends = np.searchsorted(row, np.arange(1, count + 1))
+    place, times = np.insert(place, ends, -1), np.insert(times, ends, 1)
+    offsets = pa.array(np.concatenate([[0], ends + np.arange(1, count + 1)]), pa.int32())
+    rare = words.dictionary.take(pa.array(place, mask=place < 0))
+    return pa.ListArray.from_arrays(offsets, rare), pa.ListArray.from_arrays(offsets, pa.array(times, pa.int64()))
+
+
 def score(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **bounds) -> DataFrame:
     """doc_id, n_tokens, n_known, train_tokens, base_score, score: one row per row of ``docs``."""
     plain = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
@@ -539,32 +570,28 @@ def score(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **bounds)
         log_end = float(np.log10(model.ends + 0.5))
         for batch in batches:
             for at in range(0, batch.num_rows, 3 * GROUP):
-                ids = batch.column(0).slice(at, 3 * GROUP).to_pylist()
-                texts = batch.column(1).slice(at, 3 * GROUP).to_pylist()
-                found = [words(t) for t in texts]
-                coded = [model.ids(w) for w in found]
-                natural = model.network.score(coded)
-                rows = []
-                for doc_id, t, ws, code, ln in zip(ids, texts, found, coded, natural):
-                    logs = [x for x in map(model.logs.get, ws) if x is not None]
-                    inside = code[code > OTHER]
-                    seen = float(model_logs[inside].sum())
-                    base = sum(logs)
-                    tail = Counter([w for w in ws if w not in model.logs])
-                    rows.append(
-                        (doc_id, _row_hash(doc_id, t), len(ws) + 1, len(logs) + (1 if model.ends else 0), base + log_end,
-                         ln / np.log(10), base - seen, int((code == OTHER).sum()), [*tail, None], [*tail.values(), 1])
-                    )
-                columns = list(zip(*rows))
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, t) for c, t in zip(columns, near_types)], names=near_names
-                )
-
-    model_logs = np.zeros(len(trained.tokens) + 2)
-    for w, i in trained.tokens.items():
-        model_logs[i] = trained.logs[w]
+                ids, texts = (batch.column(i).slice(at, 3 * GROUP) for i in (0, 1))
+                found, sizes = cut(texts)
+                ranks = model.ranks(found, len(model.head))
+                code = np.where(ranks < len(model.tokens), ranks + 2, OTHER)
+                rows, rare, others = np.repeat(np.arange(len(sizes)), sizes), ranks < 0, code == OTHER
+                tail = found.filter(pa.array(rare)).dictionary_encode()
+                total = lambda x: np.bincount(rows, x, minlength=len(sizes))
+                base = total(logs[ranks])
+                parts = np.split(code, np.cumsum(sizes)[:-1])
+                natural = model.network.score([np.append(part, END) for part in parts])
+                keys = [_row_hash(*x) for x in zip(ids.to_pylist(), texts.to_pylist())]
+                columns = [
+                    ids, keys, sizes + 1, total(~rare).astype(np.int64) + (1 if model.ends else 0), base + log_end,
+                    natural / np.log(10), base - total(model_logs[code]), total(others).astype(np.int64),
+                ]
+                columns = [c if c is ids else pa.array(c, t) for c, t in zip(columns, near_types)]
+                yield pa.RecordBatch.from_arrays([*columns, *_tails(tail, rows[rare], len(sizes))], names=near_names)
+
+    logs = np.append(trained.logs, 0)  # rank -1 adds nothing
+    model_logs = np.concatenate([[0, 0], trained.logs[: len(trained.tokens)]])
     near_names = ["doc_id", "h", "n_tokens", "known", "base", "model", "other_logs", "others", "rare", "times"]
-    near_types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.int64(), pa.list_(pa.binary()), pa.list_(pa.int64())]
+    near_types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.int64()]
 
     # words outside the head, and a null word per row of the input
     seen = settle(

@@ -4,6 +4,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 from cubemix.llm import recurrent_lm as R
 
 
@@ -12,6 +13,14 @@ def small(seed=1, n=9):
     return R.Network.fresh(masses, classes=3, hidden=5, seed=seed)
 
 
+def test_words_of_many_texts():
+    texts = ["a B  a", None, "", " \t\x0b\x0c\r\n ", " Ä\u00a0ä É\x1cx\u2003y ", "x" * 9000 + " B", "\x85 \x1f a\n\nb\x00c", "a B  a"]
+    for some in (texts, [], [None], ["  "], ["one"]):
+        found, sizes = R.cut(pa.array(some, pa.string()))
+        assert found.to_pylist() == [w for t in some for w in R.words(t)]
+        assert sizes.tolist() == [len(R.words(t)) for t in some]
+
+
 def test_chances_sum_to_one_and_start_as_unigram():
     net = small()
     states = np.random.default_rng(0).standard_normal((4, 5)).astype(np.float32)
