@@ -276,3 +276,29 @@ def test_growth_on_tables_equals_arrays(spark):
     table = {r.c3: (r.p0, r.p1) for r in M.add_dimension_frame(small, cube.cells, 3).collect()}
     want = M.add_dimension(small, codes[:, :3], codes[:, 3], n, 2, "ussx").factors[3]
     assert all(np.allclose(table[k], want[k]) for k in range(2))
+
+
+def test_pruning_keeps_rare_members(spark, tmp_path):
+    import __spark_entry__ as entry
+
+    often = [(i, i % 4, ("user", "assistant")[i % 2], "x" * (i % 7) * 90) for i in range(20_000)]
+    long = [(20_000, i, "user", "once") for i in range(12_000)]
+    spark.createDataFrame([*often, *long], "conv_id long, turn long, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    fitted, pruned = entry.queries()["pruned_params_conv"](spark, str(tmp_path)).collect()
+    assert pruned.nonzero < fitted.nonzero and pruned.g2 < float("inf")
+    assert abs(pruned.g2 - fitted.g2) < 1  # turns that occur once would each cost without bound
+
+
+def test_what_a_model_rules_out_has_no_likelihood(spark):
+    cube = gov(spark)
+    model = M.fit_mixture(cube, 2, n_starts=1, max_iter=20)
+    factors = [model.factors[0].copy(), *model.factors[1:]]
+    factors[0][2] = 0.0
+    model = M.MixtureModel(model.weights, factors, model.names)
+    assert measures.deviance(model, cube) == float("inf") and measures.log_likelihood(model, cube) == float("-inf")
+
+
+def test_profiles_of_near_zero_entries_stay_whole():
+    model = M.MixtureModel(np.array([0.5, 0.5]), [np.full((20_000, 2), 1 / 20_000), np.array([[1.0, 0.0], [0.0, 1.0]])])
+    pruned = O.prune(model)
+    assert all(np.allclose(f.sum(axis=0), 1) for f in pruned.factors) and np.allclose(pruned.factors[0], model.factors[0])
