@@ -18,9 +18,12 @@ def windowed_cells(events: DataFrame, dims: Sequence[str], *, time: str = "ts",
 
 
 def sessions(events: DataFrame, by: Sequence[str], *, time: str = "ts", gap: str = "30 minutes", late: str | None = "1 hour") -> DataFrame:
+    """Rows per session; a row that comes ``gap`` or more behind the last one starts another session, and a session
+    ends, exclusively, ``gap`` behind its last row."""
     source = events.withWatermark(time, late) if events.isStreaming and late else events
-    out = source.groupBy(F.session_window(time, gap).alias("w"), *by).agg(F.count(F.lit(1)).alias("n"))
-    return out.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), *by, "n")
+    window = F.session_window(time, f"{gap} -1 microseconds")  # sessions that only touch are joined by Spark
+    out = source.groupBy(window.alias("w"), *by).agg(F.count(F.lit(1)).alias("n"))
+    return out.select(F.col("w.start").alias("start"), F.expr("w.end + INTERVAL 1 microsecond").alias("end"), *by, "n")
 
 
 def deduplicated(events: DataFrame, key: str, *, time: str = "ts", late: str | None = "1 hour") -> DataFrame:

@@ -63,3 +63,19 @@ def test_asof_and_islands(spark):
     assert got == {(1, 5): "b", (1, 1): None, (2, 9): None}
     rows = spark.createDataFrame([(1, c) for c in (1, 2, 3, 7, 8)], "k int, c int")
     assert {(r["first"], r["last"]) for r in relational.islands(rows, by=["k"], code="c").collect()} == {(1, 3), (7, 8)}
+
+
+def test_a_row_exactly_one_gap_behind_starts_a_session(spark, tmp_path):
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    at = ["00:00:00", "06:00:00", "11:59:59", "17:59:59.9", "23:59:58"]
+    events = spark.createDataFrame([(1, f"2024-01-01 {t}") for t in at], "user_id long, t string").select("user_id", F.col("t").cast("timestamp_ntz").alias("ts"))
+    events.coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
+    got = sorted(tuple(r) for r in entry.queries()["op_session_window"](spark, str(tmp_path)).select("user_id", "start", "n").collect())
+    duck = duckdb.connect()
+    duck.execute(f"create view events as select * from read_parquet('{tmp_path}/events.parquet/*.parquet')")
+    assert got == sorted(duck.execute(entry.oracle_sql()["op_session_window"]).fetchall()) and len(got) == 3
+    made = windows.sessions(events.withColumn("ts", F.col("ts").cast("timestamp")), ["user_id"], gap="6 hours").collect()
+    assert max(r.end for r in made).isoformat(" ") == "2024-01-02 05:59:58"
