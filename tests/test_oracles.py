@@ -38,6 +38,17 @@ def test_query_equals_reference(spark, sf, duck, name):
     assert sorted(df.columns) == sorted(names) and got == want
 
 
+WORKED = [
+    "backward_gov",
+]
+
+
+@pytest.mark.parametrize("name", WORKED)
+def test_queries_on_the_document_cube_need_its_tables(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        entry.queries()[name](spark, str(tmp_path))
+
+
 def test_entry_has_rows_and_names_are_consistent(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
