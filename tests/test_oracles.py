@@ -40,6 +40,7 @@ def test_query_equals_reference(spark, sf, duck, name):
 
 WORKED = [
     "backward_gov",
+    "backward_strict_gov",
 ]
 
 
