@@ -41,6 +41,7 @@ def test_query_equals_reference(spark, sf, duck, name):
 WORKED = [
     "backward_gov",
     "backward_strict_gov",
+    "gov_independence",
 ]
 
 
@@ -50,6 +51,11 @@ def test_queries_on_the_document_cube_need_its_tables(spark, tmp_path, name):
         entry.queries()[name](spark, str(tmp_path))
 
 
+@pytest.mark.parametrize("name", ["gov_independence"])
+def test_document_cube_equals_reference(spark, sf, duck, name):
+    test_query_equals_reference(spark, sf, duck, name)
+
+
 def test_entry_has_rows_and_names_are_consistent(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
