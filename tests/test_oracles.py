@@ -42,6 +42,7 @@ WORKED = [
     "backward_gov",
     "backward_strict_gov",
     "gov_independence",
+    "gov_loglinear",
 ]
 
 
@@ -51,7 +52,7 @@ def test_queries_on_the_document_cube_need_its_tables(spark, tmp_path, name):
         entry.queries()[name](spark, str(tmp_path))
 
 
-@pytest.mark.parametrize("name", ["gov_independence"])
+@pytest.mark.parametrize("name", ["gov_independence", "gov_loglinear"])
 def test_document_cube_equals_reference(spark, sf, duck, name):
     test_query_equals_reference(spark, sf, duck, name)
 
