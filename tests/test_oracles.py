@@ -43,6 +43,7 @@ WORKED = [
     "backward_strict_gov",
     "gov_independence",
     "gov_loglinear",
+    "loglinear_effects_gov_main",
 ]
 
 
@@ -52,7 +53,7 @@ def test_queries_on_the_document_cube_need_its_tables(spark, tmp_path, name):
         entry.queries()[name](spark, str(tmp_path))
 
 
-@pytest.mark.parametrize("name", ["gov_independence", "gov_loglinear"])
+@pytest.mark.parametrize("name", ["gov_independence", "gov_loglinear", "loglinear_effects_gov_main"])
 def test_document_cube_equals_reference(spark, sf, duck, name):
     test_query_equals_reference(spark, sf, duck, name)
 
