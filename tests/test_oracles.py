@@ -44,6 +44,7 @@ WORKED = [
     "gov_independence",
     "gov_loglinear",
     "loglinear_effects_gov_main",
+    "newton_vs_ipf",
 ]
 
 
