@@ -45,6 +45,7 @@ WORKED = [
     "gov_loglinear",
     "loglinear_effects_gov_main",
     "newton_vs_ipf",
+    "params_rc_table",
 ]
 
 
@@ -54,7 +55,7 @@ def test_queries_on_the_document_cube_need_its_tables(spark, tmp_path, name):
         entry.queries()[name](spark, str(tmp_path))
 
 
-@pytest.mark.parametrize("name", ["gov_independence", "gov_loglinear", "loglinear_effects_gov_main"])
+@pytest.mark.parametrize("name", ["gov_independence", "gov_loglinear", "loglinear_effects_gov_main", "params_rc_table"])
 def test_document_cube_equals_reference(spark, sf, duck, name):
     test_query_equals_reference(spark, sf, duck, name)
 
