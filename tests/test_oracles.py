@@ -46,6 +46,7 @@ WORKED = [
     "loglinear_effects_gov_main",
     "newton_vs_ipf",
     "params_rc_table",
+    "profiles_fig1",
 ]
 
 
