@@ -47,6 +47,7 @@ WORKED = [
     "newton_vs_ipf",
     "params_rc_table",
     "profiles_fig1",
+    "select_gov",
 ]
 
 
