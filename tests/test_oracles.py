@@ -39,16 +39,9 @@ def test_query_equals_reference(spark, sf, duck, name):
 
 
 WORKED = [
-    "backward_gov",
-    "backward_strict_gov",
-    "gov_independence",
-    "gov_loglinear",
-    "loglinear_effects_gov_main",
-    "newton_vs_ipf",
-    "params_rc_table",
-    "profiles_fig1",
-    "select_gov",
-]
+    "backward_gov", "backward_strict_gov", "gov_independence", "gov_loglinear", "loglinear_effects_gov_main", "newton_vs_ipf", "params_rc_table",
+    "profiles_fig1", "select_gov", "tradeoff_fig2",
+]
 
 
 @pytest.mark.parametrize("name", WORKED)
