@@ -31,7 +31,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import discard, settle, spare
+from cubemix.llm.common import discard, settle, spare, tidied
 from cubemix.llm.components import connected
 from cubemix.llm.shingles import mix, set_digest, shingle_sets, stream
 
@@ -150,7 +150,7 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     mine = texts.select(F.col("doc_id").alias("a"), F.col("packed").alias("pa"))
     other = texts.select(F.col("doc_id").alias("b"), F.col("packed").alias("pb"))
     joined = pairs.select("a", "b").join(mine.hint("merge"), "a").join(other.hint("merge"), "b").select("a", "b", "pa", "pb")
-    return joined.mapInArrow(_verify, "a long, b long, linked boolean").where("linked").select("a", "b")
+    return joined.mapInArrow(tidied(_verify), "a long, b long, linked boolean").where("linked").select("a", "b")
 
 
 def _close_in_size(x: str, y: str):
@@ -202,8 +202,8 @@ def _across(rest: DataFrame) -> DataFrame:
     outside its most frequent root are joined with the others."""
     spark = rest.sparkSession
     tally = (
-        rest.select("packed").mapInArrow(_slot_counts, "chunk int, counts binary")
-        .repartition("chunk").mapInArrow(_slot_sums, "chunk int, counts binary")
+        rest.select("packed").mapInArrow(tidied(_slot_counts), "chunk int, counts binary")
+        .repartition("chunk").mapInArrow(tidied(_slot_sums), "chunk int, counts binary")
     )
     counts = np.zeros((1 << SLOT_BITS) // SLOT_CHUNK * SLOT_CHUNK, dtype=np.uint16).reshape(-1, SLOT_CHUNK)
     for r in tally.collect():  # 2**SLOT_BITS counts of two bytes
@@ -231,7 +231,7 @@ def _across(rest: DataFrame) -> DataFrame:
                     )
 
     rows = settle(
-        rest.select("node", "root", "packed").mapInArrow(prefixes, "h long, at long, node long, n long, root long"),
+        rest.select("node", "root", "packed").mapInArrow(tidied(prefixes), "h long, at long, node long, n long, root long"),
         name="prefixes",
     )
     per_root = rows.groupBy("h", "root").agg(F.count(F.lit(1)).alias("n"))
@@ -257,7 +257,7 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
     """doc_id, n_shingles, component_id, kept: one row per row of ``docs``."""
     plain = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     sets = settle(
-        plain.mapInArrow(_sign, "doc_id long, n_shingles long, digest binary, keys array<long>"), name="sets"
+        plain.mapInArrow(tidied(_sign), "doc_id long, n_shingles long, digest binary, keys array<long>"), name="sets"
     )
     nodes = settle(
         sets.where("n_shingles > 0 AND doc_id IS NOT NULL")
@@ -286,7 +286,7 @@ def groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataF
     )
     involved = members.select(F.col("node").alias("doc_id")).distinct()
     texts = settle(
-        plain.where("doc_id IS NOT NULL").mapInArrow(_pack, "doc_id long, packed binary")
+        plain.where("doc_id IS NOT NULL").mapInArrow(tidied(_pack), "doc_id long, packed binary")
         .join(involved.hint("merge"), "doc_id", "left_semi")
         .groupBy("doc_id").agg(F.min("packed").alias("packed")),
         name="texts",

@@ -39,7 +39,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from cubemix.llm.common import discard, settle, spare
+from cubemix.llm.common import discard, settle, spare, tidied
 
 LINE, PARAGRAPH, SENTENCE = "line", "paragraph", "sentence"
 
@@ -48,11 +48,12 @@ UNIT_WORDS = 3  # words that a unit needs to count towards a run
 SPAN = 50
 GRAM = 20
 VARIETY = 15
+BATCH = 2000  # rows that a task is handed at once
 
 _GAP_LINES = re.compile(r"\n\s{0,9}\n\Z")
 _BASES = (0x9E3779B97F4A7C15, 0xD1B54A32D192ED03)
 _LETTERS = 0xBF58476D1CE4E5B9
-_ROWS, _CHARS = 500, 1_000_000  # of texts that are worked on at once
+_ROWS, _CHARS = 500, 250_000  # of texts that are worked on at once
 _NONE = "array<struct<start:int,end:int>>"
 _CASED = 0x1E950  # no letter from here on has another case
 
@@ -284,7 +285,7 @@ def _repeats(found: DataFrame, *, name: str, first_too: bool = False) -> tuple[D
     """r, places: the occurrences of what occurs more than once, without the earliest one or with it; and the
     written table that they come from."""
     first = settle(  # written, so that both sides of the join are shuffled and a hot key can be split
-        found.groupBy("h", "g").agg(F.min("r").alias("lo"), F.count(F.lit(1)).alias("n")).where("n > 1").select("h", "g", "lo"), name=name
+        found.groupBy("h", "g").agg(F.min("r").alias("lo"), F.count(F.lit(1)).alias("n")).where("n > 1").select("h", "g", "lo"), name=name, batch=BATCH
     )
     both = found.join(first.hint("merge"), ["h", "g"])
     if not first_too:
@@ -373,7 +374,7 @@ def _without(docs: DataFrame, lost: DataFrame, cuts, *, rank: str, text: str, re
                     columns[gone] = pa.array(spans, part.schema.field(gone).type)
                 yield pa.RecordBatch.from_arrays(columns, names=names)
 
-    return both.mapInArrow(run, docs.schema)
+    return both.mapInArrow(tidied(run), docs.schema)
 
 
 def dedup(
@@ -391,16 +392,17 @@ def dedup(
     rank = spare(docs, "rank", removed)
     ranked = docs.select(*kept, F.expr(f"cast(array() as {_NONE})").alias(removed), _rank(docs, key, text).alias(rank))
     pair = lambda df: df.select(F.col(rank).alias("r"), F.col(text).alias("t"))
-    marks, first = _repeats(pair(ranked).mapInArrow(_units(pattern), _FOUND), name="first")
+    marks, first = _repeats(pair(ranked).mapInArrow(tidied(_units(pattern)), _FOUND), name="first")
     rough = settle(
-        _without(ranked, marks, _unit_cuts(pattern, min_words), rank=rank, text=text, removed=removed), name="rough", codec="zstd"
+        _without(ranked, marks, _unit_cuts(pattern, min_words), rank=rank, text=text, removed=removed), name="rough", codec="zstd", batch=BATCH
     )
     discard(first)
-    named = settle(pair(rough).mapInArrow(_places, _FOUND), name="places")
+    named = settle(pair(rough).mapInArrow(tidied(_places), _FOUND), name="places", batch=BATCH)
     twice, grams = _repeats(named, name="grams", first_too=True)
     windows = settle(
-        pair(rough).join(twice.withColumnRenamed("r", "p"), F.col("r") == F.col("p")).select("r", "t", "places").mapInArrow(_windows, _FOUND),
+        pair(rough).join(twice.withColumnRenamed("r", "p"), F.col("r") == F.col("p")).select("r", "t", "places").mapInArrow(tidied(_windows), _FOUND),
         name="windows",
+        batch=BATCH,
     )
     discard(named, grams)
     lost, _ = _repeats(windows, name="spans")

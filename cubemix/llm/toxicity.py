@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import discard, settle
+from cubemix.llm.common import discard, settle, tidied
 
 SAMPLE = 4000  # labelled rows per class, and rows without a label
 THRESHOLD = 0.7
@@ -229,7 +229,7 @@ def _entry_counts(batches):
 def learn_entries(taught: DataFrame, *, most: int = MOST) -> list[str]:
     """Entries that are far commoner among toxic texts (taught: toxic, text), by smoothed log odds times the root of
     the support; the surest first."""
-    counts = taught.select("toxic", "text").mapInArrow(_entry_counts, "entry string, ones long, zeros long")
+    counts = taught.select("toxic", "text").mapInArrow(tidied(_entry_counts), "entry string, ones long, zeros long")
     counts = counts.groupBy("entry").agg(F.sum("ones").alias("ones"), F.sum("zeros").alias("zeros"))
     counts = settle(counts, name="entries")
     n = counts.where("entry IS NULL").first()
@@ -307,13 +307,13 @@ def train(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str
         return model
     model = _with_entries(learn_entries(taught))
     voters = len(model.names) + 3
-    votes = settle(held.mapInArrow(_patterns(model), "k long, bits long"), name="votes")
+    votes = settle(held.mapInArrow(tidied(_patterns(model)), "k long, bits long"), name="votes")
     known = votes.where("k IS NOT NULL").join(teach, "k", "left").select("bits", "toxic")
     known = known.unionByName(votes.where("k IS NULL").select("bits", F.lit(None).cast("int").alias("toxic")))
     patterns = known.groupBy("bits", "toxic").agg(F.count(F.lit(1)).alias("n")).orderBy("bits", "toxic").collect()  # at most 3 * 2**voters
     posterior = _posteriors(patterns, voters)
     silent = picked([(k, None) for k in least(votes.where("k IS NOT NULL").select("k").distinct().join(teach, "k", "left_anti"))])
-    rows = taught.unionByName(silent).mapInArrow(_features(model), "toxic int, bits long, row binary").collect()  # at most 3 * sample
+    rows = taught.unionByName(silent).mapInArrow(tidied(_features(model)), "toxic int, bits long, row binary").collect()  # at most 3 * sample
     rows.sort(key=lambda r: (r.bits, -1 if r.toxic is None else r.toxic, bytes(r.row)))
     discard(taught, silent, votes)
     seen = np.array([np.frombuffer(r.row, dtype=np.float32) for r in rows]).astype(np.float64)
@@ -337,7 +337,7 @@ def score(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str
                 )
 
     return docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(
-        run, "doc_id long, score double"
+        tidied(run), "doc_id long, score double"
     )
 
 
@@ -353,7 +353,7 @@ def reject(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str
                 keep = model.scores(piece.column(at).to_pylist()) < THRESHOLD
                 yield piece.filter(pa.array(keep))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidied(run), docs.schema)
 
 
 def op10_toxicity(spark, sf_dir):
