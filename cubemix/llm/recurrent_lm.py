@@ -27,7 +27,7 @@ equal scores; a null doc_id counts as a training row; other columns do not take
 from __future__ import annotations
 
 import copy
-from collections import Counter
+import heapq
 from dataclasses import dataclass
 
 import numpy as np
@@ -38,7 +38,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubemix.llm.common import one_thread, settle
+from cubemix.llm.common import hold_memory, one_thread, settle, tidied
 
 FOLDS, HELD_OUT = 5, 1
 HEAD = 100_000
@@ -54,8 +54,12 @@ ROUNDS = 3
 WIDE = 256  # streams of a task
 CHUNK = 1_000_000  # tokens that a task holds at a time
 BLOCK = 4096  # entries of the network that are averaged together
-GROUP = 768  # documents that are scored side by side
-ROWS = 4096  # states whose class chances are worked out together
+GROUP = 768  # documents in a slice; lanes of documents that are scored side by side
+ROWS = 2048  # states whose class chances are worked out together
+SIDE = 4_000_000  # tokens that wait to be scored side by side; a slice of GROUP documents may go beyond
+SLICES = 12  # slices that wait, at most
+HELD = 64_000_000  # bytes of words that a task counts at a time; a slice may go beyond
+SHORT = 12  # rows of a stretch that are added up along with other stretches
 
 END, OTHER = 0, 1
 
@@ -88,10 +92,15 @@ def _bounded(states: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> bool:
     return float(np.abs(bias).max(initial=0)) + reach * float(np.abs(weights).sum(axis=0).max(initial=0)) < 60
 
 
-def _scores(states: np.ndarray, weights: np.ndarray, bias: np.ndarray, bounded: bool) -> np.ndarray:
-    """Less the largest of each row, unless they are bounded."""
+def _with_one(states: np.ndarray) -> np.ndarray:
+    """The states and a column of ones, which meets the bias in a product."""
+    return np.concatenate([states, np.ones((len(states), 1), dtype=states.dtype)], axis=1)
+
+
+def _scores(states: np.ndarray, weights: np.ndarray, bounded: bool) -> np.ndarray:
+    """Less the largest of each row, unless they are bounded.  The last column of the states is one, the last row of
+    the weights the bias."""
     out = states @ weights
-    out += bias
     if not bounded:
         out -= out.max(axis=1, keepdims=True)
     return out
@@ -101,20 +110,54 @@ def _sums(rows: np.ndarray) -> np.ndarray:
     return rows @ np.ones(rows.shape[1], dtype=rows.dtype)
 
 
-def _softmax(states: np.ndarray, weights: np.ndarray, bias: np.ndarray, bounded: bool) -> np.ndarray:
-    out = _scores(states, weights, bias, bounded)
+def _log_softmax_at(states: np.ndarray, weights: np.ndarray, picked: np.ndarray, bounded: bool) -> np.ndarray:
+    out = _scores(states, weights, bounded)
+    mine = out[np.arange(len(picked)), picked]
     np.exp(out, out=out)
-    out *= (1 / _sums(out))[:, None]
-    return out
+    return mine - np.log(_sums(out))
 
 
-def _log_softmax_at(
-    states: np.ndarray, weights: np.ndarray, bias: np.ndarray, picked: np.ndarray, bounded: bool
-) -> np.ndarray:
-    out = _scores(states, weights, bias, bounded)
-    mine = out[np.arange(len(picked)), picked]
+def _softmax_gradient(
+    states: np.ndarray, weights: np.ndarray, picked: np.ndarray, bounded: bool
+) -> tuple[np.ndarray, np.ndarray]:
+    """Of minus the log chances of ``picked``, by weights with bias and by states.  The narrow states are divided by the sums of
+    the exponentials, instead of the wide chances."""
+    out = _scores(states, weights, bounded)
     np.exp(out, out=out)
-    return mine - np.log(_sums(out))
+    sums = _sums(out)
+    out[np.arange(len(picked)), picked] -= sums
+    part = (1 / sums)[:, None]
+    by_states = out @ weights[:-1].T
+    by_states *= part
+    return (states * part).T @ out, by_states
+
+
+def _order(keys: np.ndarray, count: int) -> np.ndarray:
+    """A stable order of keys below ``count``; short integers are sorted digit by digit."""
+    return np.argsort(keys.astype(np.uint16) if count <= 1 << 16 else keys, kind="stable")
+
+
+def _stretch_sums(rows: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """Sums of the stretches of rows that begin at ``starts``, each of one row or more."""
+    sizes = np.diff(starts, append=len(rows))
+    out = rows[starts]
+    for i in np.flatnonzero(sizes > SHORT):
+        out[i] = np.ones(sizes[i], dtype=rows.dtype) @ rows[starts[i] : starts[i] + sizes[i]]
+    few = np.flatnonzero((sizes > 1) & (sizes <= SHORT))
+    for k in range(1, SHORT):
+        few = few[sizes[few] > k]
+        out[few] += rows[starts[few] + k]
+    return out
+
+
+def _lanes(sizes: list[int], most: int) -> list[list[int]]:
+    """Documents dealt into ``most`` lanes at most, the longest first, each to the shortest lane; longest lane first."""
+    lanes = [(0, i, []) for i in range(min(most, len(sizes)))]
+    for i in sorted(range(len(sizes)), key=lambda i: -sizes[i]):
+        length, k, lane = lanes[0]
+        lane.append(i)
+        heapq.heapreplace(lanes, (length + sizes[i], k, lane))
+    return [lane for *_, lane in sorted(lanes, key=lambda x: (-x[0], x[1]))]
 
 
 def _enter(by_gate: np.ndarray, tokens: np.ndarray) -> np.ndarray:
@@ -180,13 +223,16 @@ class Network:
         n = self.back.shape[0]
         return tuple(np.ascontiguousarray(p.reshape(-1, 3, n).transpose(1, 0, 2)) for p in (self.enter, self.back))
 
+    def _output(self) -> list[tuple[np.ndarray, np.ndarray]]:
+        return [(self.to_class, self.class_bias), (self.to_word, self.word_bias)]
+
     def step(self, token: np.ndarray, h: np.ndarray) -> np.ndarray:
         enter, back = self.by_gate()
         return _turn(_enter(enter, token), h @ back, h)
 
     def _by_class(self, cls: np.ndarray):
         """The order of tokens by class, and (class's first word, its end, rows in that order) where it has words to tell."""
-        order = np.argsort(cls, kind="stable")
+        order = _order(cls, len(self.starts))
         bounds = np.searchsorted(cls[order], np.arange(len(self.starts)))
         ends = zip(self.starts[:-1], self.starts[1:], bounds[:-1], bounds[1:])
         return order, [(a, b, slice(lo, hi)) for a, b, lo, hi in ends if b - a > 1 and hi > lo]
@@ -195,45 +241,49 @@ class Network:
         """Natural log of the chance of each target after each state."""
         cls = self.class_of[targets]
         out = np.empty(len(targets), dtype=states.dtype)
-        bounded = _bounded(states, self.to_class, self.class_bias)
+        in_class, in_words = (_bounded(states, w, b) for w, b in self._output())
+        to_class, to_word = (np.vstack(x) for x in self._output())
+        states = _with_one(states)
         for at in range(0, len(targets), ROWS):
             part = slice(at, at + ROWS)
-            out[part] = _log_softmax_at(states[part], self.to_class, self.class_bias, cls[part], bounded)
+            out[part] = _log_softmax_at(states[part], to_class, cls[part], in_class)
         order, classes = self._by_class(cls)
-        states, targets, within = states[order], targets[order], np.zeros(len(targets), dtype=states.dtype)
-        bounded = _bounded(states, self.to_word, self.word_bias)
+        states, targets, within = states.take(order, axis=0), targets[order], np.zeros(len(targets), dtype=states.dtype)
         for a, b, rows in classes:
-            within[rows] = _log_softmax_at(
-                states[rows], self.to_word[:, a:b], self.word_bias[a:b], targets[rows] - a, bounded
-            )
+            within[rows] = _log_softmax_at(states[rows], to_word[:, a:b], targets[rows] - a, in_words)
         out[order] += within
         return out
 
     def score(self, docs: list[np.ndarray]) -> np.ndarray:
-        """Natural log chance of each document (token ids with the end token last)."""
+        """Natural log chance of each document (token ids with the end token last and nowhere else).  Lanes of documents are read
+        side by side; after an end token a lane goes on with its next document, from the state zero."""
         out = np.zeros(len(docs))
-        order = sorted(range(len(docs)), key=lambda i: -len(docs[i]))
+        if not docs:
+            return out
+        lanes = _lanes([len(doc) for doc in docs], GROUP)
+        picked = [i for lane in lanes for i in lane]
+        flat = np.concatenate([docs[i] for i in picked])
+        doc_sizes = np.array([len(docs[i]) for i in picked])
+        sizes = np.array([sum(len(docs[i]) for i in lane) for lane in lanes])
+        firsts, gains = np.cumsum(sizes) - sizes, np.empty(len(flat))
         enter, back = self.by_gate()
-        for at in range(0, len(order), GROUP):
-            picked = order[at : at + GROUP]
-            sizes = np.array([len(docs[i]) for i in picked])
-            flat, firsts = np.concatenate([docs[i] for i in picked]), np.cumsum(sizes) - sizes
-            h = np.zeros((len(picked), self.back.shape[0]), dtype=np.float32)
-            last = np.full(len(picked), END, dtype=np.int64)
-            for t0 in range(0, int(sizes[0]), WINDOW):
-                live = int(np.searchsorted(-sizes, -t0, side="left"))  # sizes descend: those beyond t0
-                h, last = h[:live], last[:live]
-                width = min(WINDOW, int(sizes[0]) - t0)
-                places = t0 + np.arange(width)[:, None]
-                real = places < sizes[None, :live]
-                block = flat[firsts[None, :live] + np.minimum(places, sizes[None, :live] - 1)]
-                states = np.empty((width, live, h.shape[1]), dtype=np.float32)
-                for t in range(width):
-                    h = states[t] = _turn(_enter(enter, last), h @ back, h)
-                    last = block[t]
-                gain = np.zeros((width, live))
-                gain[real] = self.log_chances(states[real], block[real])
-                out[picked[:live]] += gain.sum(axis=0)
+        h = np.zeros((len(lanes), self.back.shape[0]), dtype=np.float32)
+        last = np.full(len(lanes), END, dtype=np.int64)
+        for t0 in range(0, int(sizes[0]), WINDOW):
+            live = int(np.searchsorted(-sizes, -t0, side="left"))  # sizes descend: those beyond t0
+            h, last = h[:live], last[:live]
+            width = min(WINDOW, int(sizes[0]) - t0)
+            places = t0 + np.arange(width)[:, None]
+            real = places < sizes[None, :live]
+            at = firsts[None, :live] + np.minimum(places, sizes[None, :live] - 1)
+            block = flat[at]
+            states = np.empty((width, live, h.shape[1]), dtype=np.float32)
+            for t in range(width):
+                h[last == END] = 0
+                h = states[t] = _turn(_enter(enter, last), h @ back, h)
+                last = block[t]
+            gains[at[real]] = self.log_chances(states[real], block[real])
+        out[picked] = np.add.reduceat(gains, np.cumsum(doc_sizes) - doc_sizes)
         return out
 
     def learn(
@@ -304,33 +354,31 @@ class Network:
         grads[1] += befores.reshape(m, n).T @ turned.reshape(m, -1)
         turned[:, :, 2 * n :] = d_new  # a token's own part does not pass the reset gate
         read = read.reshape(-1)
-        order = np.argsort(read, kind="stable")
-        ids, starts = np.unique(read[order], return_index=True)
-        grads[0] = np.add.reduceat(turned.reshape(m, -1)[order], starts, axis=0)
+        order = _order(read, len(self.enter))
+        read = read[order]
+        starts = np.flatnonzero(np.diff(read, prepend=-1))
+        ids = read[starts]
+        grads[0] = _stretch_sums(turned.reshape(m, -1).take(order, axis=0), starts)
         moments.move(params, grads, ids, m, rate)
         return h, block[:, -1], gain
 
     def _output_gradient(self, states, targets, grads) -> np.ndarray:
         cls = self.class_of[targets]
         d = np.empty_like(states)
-        bounded = _bounded(states, self.to_class, self.class_bias)
+        in_class, in_words = (_bounded(states, w, b) for w, b in self._output())
+        to_class, to_word = (np.vstack(x) for x in self._output())
+        states = _with_one(states)
         for at in range(0, len(targets), ROWS):
-            mine = states[at : at + ROWS]
-            p = _softmax(mine, self.to_class, self.class_bias, bounded)
-            p[np.arange(len(mine)), cls[at : at + ROWS]] -= 1
-            grads[2] += mine.T @ p
-            grads[3] += np.ones(len(p), dtype=p.dtype) @ p
-            np.matmul(p, self.to_class.T, out=d[at : at + ROWS])
+            part = slice(at, at + ROWS)
+            by_weights, d[part] = _softmax_gradient(states[part], to_class, cls[part], in_class)
+            grads[2] += by_weights[:-1]
+            grads[3] += by_weights[-1]
         order, classes = self._by_class(cls)
-        states, targets, within = states[order], targets[order], np.zeros_like(states)
-        bounded = _bounded(states, self.to_word, self.word_bias)
+        states, targets, within = states.take(order, axis=0), targets[order], np.zeros_like(d)
         for a, b, rows in classes:
-            mine = states[rows]
-            q = _softmax(mine, self.to_word[:, a:b], self.word_bias[a:b], bounded)
-            q[np.arange(len(mine)), targets[rows] - a] -= 1
-            grads[4][:, a:b] += mine.T @ q
-            grads[5][a:b] += np.ones(len(q), dtype=q.dtype) @ q
-            np.matmul(q, self.to_word[:, a:b].T, out=within[rows])
+            by_weights, within[rows] = _softmax_gradient(states[rows], to_word[:, a:b], targets[rows] - a, in_words)
+            grads[4][:, a:b] += by_weights[:-1]
+            grads[5][a:b] += by_weights[-1]
         d[order] += within
         return d
 
@@ -351,21 +399,20 @@ class Moments:
         """One step against the gradients of the summed loss of m tokens.  The first gradient has the rows of the
         tokens ``read`` alone; rows that were not read, and their moments, stay as they are."""
         self.turn += 1
-        norm = np.sqrt(sum(float((g * g).sum()) for g in grads)) / m
+        norm = np.sqrt(sum(float(np.vdot(g, g)) for g in grads)) / m
         scale = min(1.0, 1.0 / max(norm, 1e-9)) / m
         pace = rate * np.sqrt(1 - 0.99**self.turn) / (1 - 0.9**self.turn)
         for i, (p, g, a, b) in enumerate(zip(params, grads, self.first, self.second)):
-            g *= scale
+            g *= 0.1 * scale  # its square has the 0.01 of the second moment
             if i == 0:
-                a[read] = first = a[read] + 0.1 * (g - a[read])
-                b[read] = second = b[read] + 0.01 * (g * g - b[read])
+                a[read] = first = 0.9 * a[read] + g
+                b[read] = second = 0.99 * b[read] + g * g
                 p[read] -= pace * first / (np.sqrt(second) + 1e-7)
                 continue
             a *= 0.9
-            a += 0.1 * g
+            a += g
             g *= g
             b *= 0.99
-            g *= 0.01
             b += g
             np.sqrt(b, out=g)
             g += 1e-7
@@ -375,22 +422,23 @@ class Moments:
 
 
 def _count(batches):
-    """word, n: summed within the task; a task holds a bounded number of words at a time."""
-    seen: Counter = Counter()
+    """word, n: summed within the task, over a bounded number of bytes at a time."""
+    held, size = [], 0
 
     def flush():
-        for at in range(0, len(keys := list(seen)), 50_000):
-            part = keys[at : at + 50_000]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(part, pa.binary()), pa.array([seen[w] for w in part], pa.int64())], names=["word", "n"]
-            )
-        seen.clear()
+        if held:
+            sums = pc.value_counts(pa.chunked_array(held))
+            held.clear()
+            for at in range(0, len(sums), 50_000):
+                yield pa.RecordBatch.from_arrays(sums.slice(at, 50_000).flatten(), names=["word", "n"])
 
     for batch in batches:
-        for text in batch.column(0):
-            seen.update(words(text.as_py()))
-            if len(seen) > 500_000:
+        for at in range(0, batch.num_rows, GROUP):
+            held.append(cut(batch.column(0).slice(at, GROUP))[0])
+            size += held[-1].nbytes
+            if size >= HELD:
                 yield from flush()
+                size = 0
     yield from flush()
 
 
@@ -437,7 +485,7 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
     """The trained model, and the table word, n of all training counts."""
     rows = plain.where(fold("doc_id") != HELD_OUT)
     counts = settle(
-        rows.select("text").mapInArrow(_count, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")),
+        rows.select("text").mapInArrow(tidied(_count), "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")),
         name="counts",
     )
     sums = counts.agg(F.sum("n"), F.count(F.lit(1))).first()
@@ -465,7 +513,7 @@ def train(plain: DataFrame, *, teach: int = TEACH, head: int = HEAD, vocabulary:
         .select(order, "doc_id", "text").orderBy("h", "doc_id", "text").limit(teach).collect()
     )
     if picked:
-        network.learn(np.concatenate([trained.ids(words(r.text)) for r in picked]))
+        network.learn(np.concatenate([trained.ids(words(r.text)) for r in picked]), measure=False)
     for k in range(ROUNDS):
         learn_round(rows, trained, k)
     return trained, counts
@@ -479,6 +527,7 @@ def learn_round(rows: DataFrame, trained: Trained, k: int, rounds: int = ROUNDS)
 
     def move(batches):
         one_thread()
+        hold_memory()
         model = shared.value
         network, held, size, done = copy.deepcopy(model.network), [], 0, 0
         moments = Moments.fresh(network)
@@ -525,7 +574,7 @@ def learn_round(rows: DataFrame, trained: Trained, k: int, rounds: int = ROUNDS)
 
     turn = F.pmod(F.xxhash64("doc_id", "text"), F.lit(rounds))
     copies = settle(
-        rows.where(turn == k).select("text").mapInArrow(move, "block int, task int, n long, entries binary"), name="copies"
+        rows.where(turn == k).select("text").mapInArrow(tidied(move), "block int, task int, n long, entries binary"), name="copies"
     )
     blocks = copies.groupBy("block").applyInArrow(mean, "block int, n long, entries binary").collect()
     shared.unpersist()
@@ -566,38 +615,53 @@ def score(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **bounds)
     def near(batches):
         """Per row, what the head words and the model give."""
         one_thread()
+        hold_memory()
         model = shared.value
         log_end = float(np.log10(model.ends + 0.5))
+        held, parts, size = [], [], 0
+
+        def flush():
+            natural = model.network.score(parts) / np.log(10)
+            parts.clear()
+            for columns in held:
+                mine, natural = natural[: len(columns[0])], natural[len(columns[0]) :]
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(mine, pa.float64())], names=[*near_names, "model"])
+            held.clear()
+
         for batch in batches:
-            for at in range(0, batch.num_rows, 3 * GROUP):
-                ids, texts = (batch.column(i).slice(at, 3 * GROUP) for i in (0, 1))
+            for at in range(0, batch.num_rows, GROUP):
+                ids, texts = (batch.column(i).slice(at, GROUP) for i in (0, 1))
                 found, sizes = cut(texts)
                 ranks = model.ranks(found, len(model.head))
-                code = np.where(ranks < len(model.tokens), ranks + 2, OTHER)
+                code = np.where(ranks < len(model.tokens), ranks + 2, OTHER).astype(np.int32)
                 rows, rare, others = np.repeat(np.arange(len(sizes)), sizes), ranks < 0, code == OTHER
                 tail = found.filter(pa.array(rare)).dictionary_encode()
                 total = lambda x: np.bincount(rows, x, minlength=len(sizes))
                 base = total(logs[ranks])
-                parts = np.split(code, np.cumsum(sizes)[:-1])
-                natural = model.network.score([np.append(part, END) for part in parts])
                 keys = [_row_hash(*x) for x in zip(ids.to_pylist(), texts.to_pylist())]
                 columns = [
                     ids, keys, sizes + 1, total(~rare).astype(np.int64) + (1 if model.ends else 0), base + log_end,
-                    natural / np.log(10), base - total(model_logs[code]), total(others).astype(np.int64),
+                    base - total(model_logs[code]), total(others).astype(np.int64),
                 ]
                 columns = [c if c is ids else pa.array(c, t) for c, t in zip(columns, near_types)]
-                yield pa.RecordBatch.from_arrays([*columns, *_tails(tail, rows[rare], len(sizes))], names=near_names)
+                held.append([*columns, *_tails(tail, rows[rare], len(sizes))])
+                parts += np.split(np.insert(code, np.cumsum(sizes), END), np.cumsum(sizes + 1)[:-1])
+                size += len(code)
+                if size >= SIDE or len(held) == SLICES:
+                    yield from flush()
+                    size = 0
+        yield from flush()
 
     logs = np.append(trained.logs, 0)  # rank -1 adds nothing
     model_logs = np.concatenate([[0, 0], trained.logs[: len(trained.tokens)]])
-    near_names = ["doc_id", "h", "n_tokens", "known", "base", "model", "other_logs", "others", "rare", "times"]
-    near_types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.int64()]
+    near_names = ["doc_id", "h", "n_tokens", "known", "base", "other_logs", "others", "rare", "times"]
+    near_types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64()]
 
     # words outside the head, and a null word per row of the input
     seen = settle(
         plain.mapInArrow(
-            near,
-            "doc_id long, h long, n_tokens long, known long, base double, model double, other_logs double, others long, rare array<binary>, times array<long>",
+            tidied(near),
+            "doc_id long, h long, n_tokens long, known long, base double, other_logs double, others long, rare array<binary>, times array<long>, model double",
         ),
         name="scored", codec="zstd",
     )

@@ -1,3 +1,6 @@
+import subprocess
+import sys
+
 import pyarrow as pa
 
 from cubemix.llm import common, substring_dedup
@@ -10,6 +13,26 @@ def test_freed_memory_is_given_back_once_the_rows_are_done(monkeypatch):
     assert list(run(iter([1, 2]))) == [2, 3] and calls == [1]
 
 
+def test_held_memory_is_not_mapped_anew():
+    code = """
+import resource, sys
+import numpy as np
+from cubemix.llm import common
+common.hold_memory()
+made = lambda: resource.getrusage(resource.RUSAGE_SELF).ru_minflt
+a = np.ones(250_000, dtype=np.float32)
+before = made()
+for _ in range(200):
+    b = a + a
+    c = b * b
+    del b, c
+print(made() - before)
+"""
+    root = common.__file__.rsplit("/cubemix/", 1)[0]
+    out = subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, text=True, check=True, timeout=120)
+    assert int(out.stdout) < 5000  # 200 pairs of arrays of 245 pages
+
+
 def test_settled_functions_are_handed_bounded_batches(spark):
     sizes = lambda batches: (pa.RecordBatch.from_arrays([pa.array([b.num_rows])], names=["n"]) for b in batches)
     before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")

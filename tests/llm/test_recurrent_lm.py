@@ -45,6 +45,49 @@ def test_score_carries_the_state_over_windows():
         assert abs(total - value) < 1e-3
 
 
+def test_lanes_of_documents_are_full(monkeypatch):
+    net, turns, turn = small(), [], R._turn
+    rng = np.random.default_rng(9)
+    docs = [np.append(rng.integers(1, 9, n), 0) for n in rng.integers(0, 150, 1000)]
+    monkeypatch.setattr(R, "_turn", lambda x, u, h: turns.append(len(h)) or turn(x, u, h))
+    got = net.score(docs)
+    # as many steps as the longest document needs, or all lanes together
+    assert len(turns) <= 1.1 * max(max(map(len, docs)), sum(map(len, docs)) / R.GROUP)
+    assert np.allclose(got, [net.score([doc])[0] for doc in docs], atol=1e-3)
+    assert net.score([]).shape == (0,)
+
+
+def test_lanes_hold_every_document_once():
+    sizes = [5, 1, 9, 1, 1, 3, 2]
+    lanes = R._lanes(sizes, 3)
+    assert sorted(i for lane in lanes for i in lane) == list(range(7))
+    loads = [sum(sizes[i] for i in lane) for lane in lanes]
+    assert loads == sorted(loads, reverse=True) and loads[0] == 9
+
+
+def test_counts_in_bounded_parts(monkeypatch):
+    texts = ["a b a", None, "", "B c", "a " * 2000, "c"]
+    want = Counter(w for t in texts for w in R.words(t))
+    batches = [pa.RecordBatch.from_arrays([pa.array(part, pa.string())], names=["text"]) for part in (texts[:3], [], texts[3:])]
+    for held in (1, 10, 10**9):
+        monkeypatch.setattr(R, "HELD", held)
+        got = Counter()
+        for batch in R._count(batches):
+            assert batch.schema.types == [pa.binary(), pa.int64()]
+            got.update(dict(zip(*(c.to_pylist() for c in batch.columns))))
+        assert got == want
+    assert list(R._count([])) == []
+
+
+def test_sums_of_stretches():
+    sizes = np.array([1, 2, 40, 1, R.SHORT, R.SHORT + 1, 3])
+    rows = np.random.default_rng(2).standard_normal((sizes.sum(), 4))
+    starts = np.cumsum(sizes) - sizes
+    assert np.allclose(R._stretch_sums(rows, starts), np.add.reduceat(rows, starts, axis=0))
+    keys = np.array([3, 0, 3, 70_000, 1, 0])
+    assert R._order(keys, 70_001).tolist() == np.argsort(keys, kind="stable").tolist()
+
+
 def test_gradient_against_differences():
     net = small()
     for name in ("enter", "back", "to_class", "class_bias", "to_word", "word_bias"):
